@@ -1,12 +1,14 @@
-"""What several operators of this subpackage share: shared-folder checkpoints, text hashes and skew-proof lookups."""
+"""What several operators of this subpackage share: text hashes and skew-proof lookups."""
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from treematch.runtime import checkpoint, ensure_checkpoint_dir, ship
+
+__all__ = ["checkpoint", "ensure_checkpoint_dir", "hash128", "load", "lookup", "ship", "unit"]
+
 #: A key is heavy if it holds more than this share of the looked-up rows, so at most HEAVY keys can be.
 HEAVY = 2000
 
@@ -15,19 +17,6 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """The cluster names its shared folder in spark.checkpoint.dir; only a session without one gets a folder of its own."""
-    sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="treematch-"))
-
-
-def checkpoint(df: DataFrame) -> DataFrame:
-    """Cut the lineage with files in the shared folder: they outlive any executor."""
-    ensure_checkpoint_dir(df.sparkSession)
-    return df.checkpoint()
-
-
 def hash128(*cols: Column | str) -> list[Column]:
     """Two independent 64-bit hashes of the columns; together they make collisions negligible at 10^13 keys."""
     return [F.xxhash64(F.lit(seed), *cols) for seed in (101, 7919)]

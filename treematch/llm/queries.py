@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treematch.llm import decontaminate, linededup, sharding
+from treematch.llm import decontaminate, linededup, sharding, tokencount, topk, warc
 from treematch.llm.common import load
 
 
@@ -24,6 +24,22 @@ def op3_shard(spark: SparkSession, sf_dir: str) -> DataFrame:
     return placed.select("doc_id", "size", "text_crc32", F.lit(sharding.LAW).alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
+def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = warc.scratch(spark, "warc")
+    warc.archive(load(spark, sf_dir, "pages"), path)
+    return warc.read_archives(spark, path).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
+def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from treematch import _tokenizer_assets
+
+    return tokencount.count_tokens(load(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
+def op8_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.top_k(load(spark, sf_dir, "embeddings"), F.col("vec_id") % 100 == 0)
+
+
 def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = linededup.dedup_lines(load(spark, sf_dir, "documents"))
     return out.select("doc_id", "n_lines", "n_dropped", F.sha2("kept_text", 256).alias("kept_sha256"))
@@ -32,6 +48,9 @@ def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_decontaminate": op2_decontaminate,
     "op3_shard": op3_shard,
+    "op4_warc": op4_warc,
+    "op6_token_counts": op6_token_counts,
+    "op8_top_k": op8_top_k,
     "op7_line_dedup": op7_line_dedup,
 }
 
@@ -60,5 +79,13 @@ SELECT doc_id, count(*)::BIGINT AS n_lines, (count(*) FILTER (WHERE f.key IS NOT
 FROM k LEFT JOIN f USING (key) GROUP BY doc_id
 """
 
+_TOP = """
+WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(1024 * x::DOUBLE)) AS v FROM embeddings
+  WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+s AS (SELECT q.vec_id AS query_id, c.vec_id, list_inner_product(q.v, c.v)::BIGINT AS score FROM v q JOIN v c ON q.vec_id % 100 = 0 AND q.vec_id <> c.vec_id AND len(q.v) = len(c.v)),
+r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id)::INTEGER AS rank FROM s)
+SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 10
+"""
+
 #: Sharding, archives, scores, token counts, mixing and the pipeline have no SQL form; tests/llm holds them against brute force.
-ORACLES: dict[str, str] = {"op2_decontaminate": _CONTAMINATED, "op7_line_dedup": _LINES}
+ORACLES: dict[str, str] = {"op2_decontaminate": _CONTAMINATED, "op7_line_dedup": _LINES, "op8_top_k": _TOP}
