@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treematch.llm import decontaminate, linededup, sharding, tokencount, topk, warc
+from treematch.llm import decontaminate, linededup, sharding, tokencount, topk, toxicity, warc
 from treematch.llm.common import load
 
 
@@ -45,6 +45,11 @@ def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_lines", "n_dropped", F.sha2("kept_text", 256).alias("kept_sha256"))
 
 
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load(spark, sf_dir, "documents")
+    return toxicity.score_toxicity(docs, toxicity.train(docs, load(spark, sf_dir, "labels")))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_decontaminate": op2_decontaminate,
     "op3_shard": op3_shard,
@@ -52,6 +57,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_token_counts": op6_token_counts,
     "op8_top_k": op8_top_k,
     "op7_line_dedup": op7_line_dedup,
+    "op10_toxicity": op10_toxicity,
 }
 
 _CONTAMINATED = r"""
