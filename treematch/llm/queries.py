@@ -7,10 +7,15 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treematch.llm import decontaminate, linededup, sharding, tokencount, topk, toxicity, warc
+from treematch.llm import decontaminate, linededup, mixing, sharding, tokencount, topk, toxicity, warc
 from treematch.llm.common import load
 
 
+def op1_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    mixed = mixing.mix(load(spark, sf_dir, "documents").select("doc_id", "source", "text"))
+    return mixed.select("doc_id", "source", "mix_block", "mix_slot", "mix_release", "mix_deadline", "mix_position")
+
+
 def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.contamination_report(load(spark, sf_dir, "documents"), load(spark, sf_dir, "benchmark"))
 
@@ -51,6 +56,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_mix": op1_mix,
     "op2_decontaminate": op2_decontaminate,
     "op3_shard": op3_shard,
     "op4_warc": op4_warc,
