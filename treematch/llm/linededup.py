@@ -22,7 +22,9 @@ UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
 def line_key(line: Column) -> Column:
-    return F.translate(F.btrim(line, F.lit(STRIPPED)), UPPER, LOWER)
+    line = F.btrim(line, F.lit(STRIPPED))
+    # lower() folds other letters too, so it may only see lines of ASCII; it is much faster on these
+    return F.when(F.length(line) == F.octet_length(line), F.lower(line)).otherwise(F.translate(line, UPPER, LOWER))
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_docs: int = 10, min_chars: int = 1) -> DataFrame:
@@ -36,7 +38,7 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         key = line_key(line)
         return F.when(F.length(key) >= max(1, min_chars), F.struct(*[h.alias(n) for h, n in zip(hash128(key), ("a", "b"), strict=True)]))
 
-    hashes = base.select("row_a", "row_b", F.transform(lines, hashed).alias("keys"))
+    hashes = checkpoint(base.select("row_a", "row_b", F.transform(lines, hashed).alias("keys")))  # read twice, computed once
     seen = hashes.select("row_a", "row_b", F.explode(F.array_distinct("keys")).alias("k")).filter("k is not null")
     counted = seen.groupBy(F.col("k.a").alias("a"), F.col("k.b").alias("b"))
     # a row hash of 64 bits tells a hash's documents apart; repeated rows are the only ones that share it
