@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treematch.llm import decontaminate, linededup, mixing, sharding, tokencount, topk, toxicity, warc
+from treematch.llm import decontaminate, jaccard, linededup, mixing, sharding, tokencount, topk, toxicity, warc
 from treematch.llm.common import load
 
 
@@ -50,6 +50,11 @@ def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_lines", "n_dropped", F.sha2("kept_text", 256).alias("kept_sha256"))
 
 
+def op9_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = jaccard.near_duplicates(load(spark, sf_dir, "documents"))
+    return out.select("doc_id", "rep_id", "class_id", "copies", "links")
+
+
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents")
     return toxicity.score_toxicity(docs, toxicity.train(docs, load(spark, sf_dir, "labels")))
@@ -63,6 +68,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_token_counts": op6_token_counts,
     "op8_top_k": op8_top_k,
     "op7_line_dedup": op7_line_dedup,
+    "op9_near_duplicates": op9_near_duplicates,
     "op10_toxicity": op10_toxicity,
 }
 
@@ -99,5 +105,19 @@ r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, ve
 SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 10
 """
 
+_NEAR = r"""
+WITH RECURSIVE t AS (SELECT coalesce(text, '') AS text, min(doc_id) AS rep, count(*)::BIGINT AS copies FROM documents GROUP BY ALL),
+w AS (SELECT rep, list_filter(string_split_regex(lower(text), '[^\p{L}\p{N}]+'), lambda t: t <> '') AS ts FROM t),
+g AS (SELECT DISTINCT rep, array_to_string(ts[i:i + 4], ' ') AS g FROM (SELECT rep, ts, unnest(generate_series(1, greatest(len(ts) - 4, 1))) AS i FROM w WHERE len(ts) > 0)),
+n AS (SELECT rep, count(*) AS n FROM g GROUP BY rep),
+c AS (SELECT a.rep AS a, b.rep AS b, count(*) AS c FROM g a JOIN g b ON a.g = b.g AND a.rep <> b.rep GROUP BY ALL),
+e AS (SELECT a, b FROM c JOIN n x ON x.rep = a JOIN n y ON y.rep = b WHERE 10 * c >= 8 * (x.n + y.n - c)),
+r AS (SELECT rep AS a, rep AS b FROM t UNION SELECT r.a, e.b FROM r JOIN e ON r.b = e.a),
+k AS (SELECT a AS rep, min(b) AS class_id FROM r GROUP BY a),
+d AS (SELECT a AS rep, count(*)::BIGINT AS links FROM e GROUP BY a)
+SELECT o.doc_id, t.rep AS rep_id, k.class_id, t.copies, coalesce(d.links, 0)::BIGINT AS links
+FROM documents o JOIN t ON t.text = coalesce(o.text, '') JOIN k ON k.rep = t.rep LEFT JOIN d ON d.rep = t.rep
+"""
+
 #: Sharding, archives, scores, token counts, mixing and the pipeline have no SQL form; tests/llm holds them against brute force.
-ORACLES: dict[str, str] = {"op2_decontaminate": _CONTAMINATED, "op7_line_dedup": _LINES, "op8_top_k": _TOP}
+ORACLES: dict[str, str] = {"op2_decontaminate": _CONTAMINATED, "op7_line_dedup": _LINES, "op8_top_k": _TOP, "op9_near_duplicates": _NEAR}
