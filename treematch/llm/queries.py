@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treematch.llm import decontaminate, jaccard, linededup, mixing, sharding, tokencount, topk, toxicity, warc
+from treematch.llm import decontaminate, jaccard, linededup, mixing, quality, sharding, tokencount, topk, toxicity, warc
 from treematch.llm.common import load
 
 
@@ -35,6 +35,11 @@ def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.read_archives(spark, path).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load(spark, sf_dir, "documents")
+    return quality.score_quality(docs, quality.train(docs, load(spark, sf_dir, "labels")))
+
+
 def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from treematch import _tokenizer_assets
 
@@ -65,6 +70,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_decontaminate": op2_decontaminate,
     "op3_shard": op3_shard,
     "op4_warc": op4_warc,
+    "op5_quality": op5_quality,
     "op6_token_counts": op6_token_counts,
     "op8_top_k": op8_top_k,
     "op7_line_dedup": op7_line_dedup,
