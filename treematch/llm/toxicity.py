@@ -107,8 +107,16 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3) -> np.ndarray:
     return b
 
 
-def learn(texts: list[str], toxic: list[int], least_docs: int = 4, least_odds: float = 1.5, least_z: float = 4.0, least_words: int = 4) -> ToxicityModel:
-    folded = [fold(t) for t in texts]
+def surprise(a: int, all_a: int, c: int, all_c: int) -> float:
+    """The likelihood-ratio statistic of an entry in a of all_a toxic and c of all_c clean documents."""
+    share = (a + c) / (all_a + all_c)
+    parts = [(a, all_a * share), (all_a - a, all_a * (1 - share)), (c, all_c * share), (all_c - c, all_c * (1 - share))]
+    return 2 * sum(x * math.log(x / e) for x, e in parts if x)
+
+
+def learn(texts: list[str], toxic: list[int], least_docs: int = 4, least_odds: float = 1.5, least_g: float = 20.0, least_words: int = 4) -> ToxicityModel:
+    folded = {fold(t): y for t, y in zip(texts, toxic, strict=True)}  # copies count once
+    folded, toxic = list(folded), list(folded.values())
     n = {c: sum(1 for y in toxic if y == c) for c in (0, 1)}
     if not n[0] or not n[1]:
         share = (n[1] + 0.5) / (n[0] + n[1] + 1)
@@ -126,7 +134,7 @@ def learn(texts: list[str], toxic: list[int], least_docs: int = 4, least_odds: f
         if entry[-1] != " " and stems[entry] < least_words:  # a beginning needs a family of words, else the words say it all
             continue
         odds = math.log((a + 0.5) / (n[1] + 1)) - math.log((c + 0.5) / (n[0] + 1))
-        if a >= least_docs and odds >= least_odds and odds / math.sqrt(1 / (a + 0.5) + 1 / (c + 0.5)) >= least_z:
+        if a >= least_docs and odds >= least_odds and surprise(a, n[1], c, n[0]) >= least_g:
             weights[entry] = min(odds, 6.0)
     model = ToxicityModel(weights)
     matcher = model.matcher()
