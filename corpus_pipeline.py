@@ -1,15 +1,63 @@
-"""A corpus pipeline of the operators in treematch.llm; the stages are filled in as the operators land."""
+"""A corpus pipeline of five stages: toxicity, near duplicates, benchmark decontamination, mixing and sharding.
+
+Each stage takes (spark, docs, sf_dir) and returns a DataFrame; all but the last return the columns of `docs`. `run` writes each
+result as Parquet in the shared checkpoint folder and rereads it, so a stage that fails costs itself only. Rules that are
+learned (the toxicity model) are learned from the stage's own input.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from uuid import uuid4
+
 from pyspark.sql import DataFrame, SparkSession
 
-STAGES: list = []
+from treematch.llm import decontaminate, jaccard, mixing, sharding, toxicity
+from treematch.llm.common import ensure_checkpoint_dir, load
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows whose text scores as toxic go."""
+    return toxicity.drop_toxic(docs, toxicity.train(docs, load(spark, sf_dir, "labels")))
+
+
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One row of each class of near duplicates stays: that with the least doc_id."""
+    return jaccard.keep_one(docs)
+
+
+def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows that overlap a benchmark item go."""
+    return decontaminate.decontaminate(docs, load(spark, sf_dir, "benchmark"))
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All rows in mixed order: sources in blocks, by the square roots of their sizes."""
+    return mixing.mixed_order(docs)
+
+
+def shard(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All rows with their shard (0 to 15) and their place in it."""
+    return sharding.shard_documents(docs)
+
+
+STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
+    ("toxicity", drop_toxic),
+    ("near_duplicates", drop_near_duplicates),
+    ("decontamination", drop_contaminated),
+    ("mixing", mix_sources),
+    ("sharding", shard),
+]
+
+#: The learned model and sampled splitters have no SQL form; tests/llm/test_pipeline.py holds run() against brute force.
 ORACLE_SQL: str | None = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for _, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
+    ensure_checkpoint_dir(spark)
+    folder = f"{spark.sparkContext.getCheckpointDir()}/pipeline-{uuid4().hex}"
+    docs = load(spark, sf_dir, "documents")
+    for name, stage in STAGES:
+        stage(spark, docs, sf_dir).write.parquet(f"{folder}/{name}")
+        docs = spark.read.parquet(f"{folder}/{name}")
     return docs
