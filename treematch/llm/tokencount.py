@@ -177,14 +177,15 @@ def count_tokens(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_
 
     def count(batches):
         import pyarrow as pa
+        import pyarrow.compute as pc
 
         own = counter(vocabulary)
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
                 texts = part.column(1)
-                n_bytes = pa.compute.fill_null(pa.compute.binary_length(texts), 0).cast(pa.int64())
+                n_bytes = pc.fill_null(pc.binary_length(texts), 0).cast(pa.int64())
                 n_tokens = pa.array(own.counts(texts.to_pylist()), type=pa.int64())
-                yield pa.RecordBatch.from_arrays([part.column(0), n_bytes, n_tokens, pa.compute.greater(n_tokens, limit)], names=["doc_id", "n_bytes", "n_tokens", "over_limit"])
+                yield pa.RecordBatch.from_arrays([part.column(0), n_bytes, n_tokens, pc.greater(n_tokens, limit)], names=["doc_id", "n_bytes", "n_tokens", "over_limit"])
 
     return base.mapInArrow(count, f"doc_id {kind}, n_bytes long, n_tokens long, over_limit boolean")
