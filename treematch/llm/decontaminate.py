@@ -60,7 +60,7 @@ def contaminated_pairs(
     min_tokens: int = MIN_TOKENS, wave: int = 2_000_000,
 ) -> DataFrame:
     """doc_id, text_hash, item_id, matched (equal tokens in the best window), window, item_tokens: one row for each pair."""
-    bench = bench.select(F.col(item_col).alias("item_id"), tokens(F.col(item_text)).alias("item_toks")).filter(F.size("item_toks") >= min_tokens)
+    bench = bench.select(F.struct(F.col(item_col).alias("id"), F.xxhash64(item_text).alias("h")).alias("item_id"), tokens(F.col(item_text)).alias("item_toks")).filter(F.size("item_toks") >= min_tokens)
     sizes = {n: c for n, c in bench.groupBy(F.least(F.size("item_toks"), F.lit(WINDOW)).alias("n")).agg(F.sum(F.size("item_toks"))).collect()}
     short = {n: tuple(range(short_seed(n))) for n in sorted(sizes) if n < WINDOW}
     masks = list(MASKS) if WINDOW in sizes else []
@@ -70,22 +70,27 @@ def contaminated_pairs(
     text = F.coalesce(F.col(text_col), F.lit(""))
     base = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(text).alias("text_hash"), tokens(text).alias("toks"))
     least = min(m[-1] for m in probes)
-    placed = base.filter(F.size("toks") > least).withColumn("pos", F.explode(F.sequence(F.lit(0), F.size("toks") - 1 - least)))
-    probed = placed.withColumn("seed", F.explode(F.array(*[_hash("toks", F.col("pos"), m) for m in probes])))
+    starts = F.when(F.size("toks") > least, F.sequence(F.lit(0), F.size("toks") - 1 - least))
+    probed = base.withColumn("pos", F.explode(starts)).withColumn("seed", F.explode(F.array(*[_hash("toks", F.col("pos"), m) for m in probes])))
 
     def hits(k: int) -> DataFrame:
+        """One row for each alignment. From the scan to the sort all is one codegen stage, so no row holds a whole text."""
         own = bench if waves == 1 else bench.filter(F.pmod(F.xxhash64("item_id", "item_toks"), F.lit(waves)) == k)
         found = probed.join(F.broadcast(_seeds(own, masks, short)), "seed").withColumn("diag", F.col("pos") - F.col("item_pos"))
-        laid = F.transform("item_toks", lambda t, j: F.when(F.get("toks", F.col("diag") + j) == t, "1").otherwise("0"))
-        return found.select("doc_id", "text_hash", "item_id", "diag", F.array_join(laid, "").alias("laid")).distinct()
+        part = F.slice("toks", F.greatest("diag", F.lit(0)) + 1, F.greatest(F.size("item_toks") + F.least("diag", F.lit(0)), F.lit(0)))
+        found = found.select("doc_id", "text_hash", "item_id", "diag", F.array_join("item_toks", " ").alias("item"), F.array_join(part, " ").alias("part"))
+        return found.groupBy("doc_id", "text_hash", "item_id", "diag").agg(F.max("item").alias("item"), F.max("part").alias("part"))
 
     found = reduce(DataFrame.unionByName, [hits(k) for k in range(waves)])
+    found = found.withColumns({"item": F.split("item", " "), "part": F.split("part", " "), "lead": F.greatest(-F.col("diag"), F.lit(0))})
+    laid = F.transform("item", lambda t, j: F.when(F.get("part", j - F.col("lead")) == t, "1").otherwise("0"))
+    found = found.select("doc_id", "text_hash", "item_id", F.array_join(laid, "").alias("laid"))
     n = F.length("laid")
     window = F.least(n, F.lit(WINDOW))
     equal = F.transform(F.sequence(F.lit(0), n - window), lambda s: F.length(F.replace(F.substring(F.col("laid"), s + 1, window), F.lit("0"), F.lit(""))))
     found = found.select("doc_id", "text_hash", "item_id", n.alias("item_tokens"), window.alias("window"), F.array_max(equal).alias("matched"))
     found = found.filter(F.col("matched") >= F.col("window") - allowed(F.col("window")))
-    return found.groupBy("doc_id", "text_hash", "item_id").agg(*[F.max(c).cast("long").alias(c) for c in ("matched", "window", "item_tokens")])
+    return found.groupBy("doc_id", "text_hash", F.col("item_id.id").alias("item_id")).agg(*[F.max(c).cast("long").alias(c) for c in ("matched", "window", "item_tokens")])
 
 
 def contamination_report(docs: DataFrame, bench: DataFrame, **names: str) -> DataFrame:
