@@ -38,7 +38,7 @@ def lookup(left: DataFrame, table: DataFrame, keys: list[str], weight: str, spre
     light = table.filter(F.col(weight) * HEAVY <= total).select(*[F.col(k).alias(f"__r_{k}") for k in keys], F.col(value).alias("__lv"))
     hot = F.col("__hot").isNotNull()
     out = left.join(F.broadcast(heavy), keys, "left").withColumns(
-        {f"__l_{k}": F.when(~hot, F.col(k)) if i == 0 else F.when(hot, spread.cast(table.schema[k].dataType)).otherwise(F.col(k)) for i, k in enumerate(keys)}
+        {f"__l_{k}": F.when(~hot, F.col(k)) if i == 0 else F.when(hot, spread.try_cast(table.schema[k].dataType.simpleString())).otherwise(F.col(k)) for i, k in enumerate(keys)}
     )
     on = [F.col(f"__l_{k}") == F.col(f"__r_{k}") for k in keys]
     out = out.join(light, on, "left").withColumn(value, F.coalesce("__hv", "__lv"))

@@ -228,7 +228,7 @@ def sketched(docs: DataFrame, size: int, bands: int, rows: int) -> DataFrame:
 
 def candidate_edges(reps: DataFrame, count: int, plan: list[tuple[int, int]]) -> DataFrame:
     """Spanning edges (a, b) of the candidates that survive pruning in each bucket."""
-    banded = reps.select("node", F.posexplode("bands").alias("band", "key"))
+    banded = reps.select("node", F.posexplode("bands").alias("band", "key")).withColumn("band", F.col("band").cast("long"))
     buckets = checkpoint(banded.groupBy("key", "band").agg(F.count("*").alias("n")).filter("n > 1"))
     shared = lookup(banded, buckets, ["key", "band"], "n", F.xxhash64("node"), "n").filter("n is not null")
     dealt = tiled(shared, ["key", "band"], "n", CHUNK).join(reps.select("node", "sig"), "node").select("key", "band", "lo", "hi", "node", "side", "sig")
