@@ -20,7 +20,7 @@ and kept by the filter; an empty table gives an empty result.
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+from collections.abc import Callable
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -28,10 +28,11 @@ from pyspark.sql import functions as F
 
 from treematch.llm.common import checkpoint, hash128, lookup, ship
 from treematch.llm.decontaminate import tokens
+from treematch.runtime import runs
 
 SIZE, THRESHOLD, TOLERANCE = 5, 0.8, 1e-7
 BANDS, ROWS = 42, 6
-CHUNK, BLOCK, SALTS = 256, 42, 8
+BUCKET_CHUNK, CHUNK, BLOCK, SALTS, SLICE = 1024, 256, 42, 8, 65536
 #: Fixed value: an odd 64-bit multiplier (2^64 over the golden ratio) that mixes hashes.
 MIX = np.uint64(0x9E3779B97F4A7C15)
 
@@ -91,6 +92,12 @@ def least_agreements(count: int, step: int, threshold: float, tolerance: float)
     return out
 
 
+def survivors(sigs: np.ndarray, a: np.ndarray, b: np.ndarray, plan: list[tuple[int, int]]) -> np.ndarray:
+    """Which pairs (a, b) of signatures stay; a slice of pairs at a time bounds the memory."""
+    parts = [at + prune(sigs[a[at : at + SLICE]], sigs[b[at : at + SLICE]], plan) for at in range(0, len(a), SLICE)]
+    return np.concatenate(parts) if parts else np.zeros(0, dtype=np.int64)
+
+
 def prune(left: np.ndarray, right: np.ndarray, plan: list[tuple[int, int]]) -> np.ndarray:
     """Which rows of two equally long signature arrays stay, comparing a block of values at a time."""
     alive, same, done = np.arange(len(left)), np.zeros(len(left), dtype=np.int32), 0
@@ -126,30 +133,6 @@ def spanning(a: np.ndarray, b: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarr
     return moved, label[moved]
 
 
-def runs(batches: Iterator, keys: int) -> Iterator[list]:
-    """Consecutive rows with equal first `keys` columns, as lists of column arrays; a run may span batches."""
-    import pyarrow as pa
-
-    held = None
-    for batch in batches:
-        table = pa.Table.from_batches([batch])
-        held = table if held is None else pa.concat_tables([held, table])
-        if held.num_rows == 0:
-            continue
-        cols = [held.column(i).to_numpy() for i in range(keys)]
-        change = np.flatnonzero(np.any([c[1:] != c[:-1] for c in cols], axis=0)) + 1
-        if len(change):
-            yield from _split(held, [0, *change.tolist()])
-            held = held.slice(int(change[-1]))
-    if held is not None and held.num_rows:
-        yield [held]
-
-
-def _split(table, bounds: list[int]) -> Iterator[list]:
-    for a, b in zip(bounds, bounds[1:], strict=False):
-        yield [table.slice(a, b - a)]
-
-
 def matrix_of(column, width: int) -> np.ndarray:
     """A binary column of equally long values as a matrix of bytes."""
     return np.frombuffer(b"".join(column.to_pylist()), dtype=np.uint8).reshape(-1, width)
@@ -231,13 +214,13 @@ def candidate_edges(reps: DataFrame, count: int, plan: list[tuple[int, int]]) ->
     banded = reps.select("node", F.posexplode("bands").alias("band", "key")).withColumn("band", F.col("band").cast("long"))
     buckets = checkpoint(banded.groupBy("key", "band").agg(F.count("*").alias("n")).filter("n > 1"))
     shared = lookup(banded, buckets, ["key", "band"], "n", F.xxhash64("node"), "n").filter("n is not null")
-    dealt = tiled(shared, ["key", "band"], "n", CHUNK).join(reps.select("node", "sig"), "node").select("key", "band", "lo", "hi", "node", "side", "sig")
+    dealt = tiled(shared, ["key", "band"], "n", BUCKET_CHUNK).join(reps.select("node", "sig"), "node").select("key", "band", "lo", "hi", "node", "side", "sig")
 
     def compare(batches):
         import pyarrow as pa
 
         def flush(nodes: np.ndarray, sigs: np.ndarray, a: np.ndarray, b: np.ndarray):
-            stay = prune(sigs[a], sigs[b], plan)
+            stay = survivors(sigs, a, b, plan)
             x, y = spanning(a[stay], b[stay], len(nodes))
             return pa.RecordBatch.from_arrays([pa.array(nodes[x]), pa.array(nodes[y])], names=["a", "b"])
 
@@ -308,7 +291,7 @@ def verified(docs: DataFrame, reps: DataFrame, comps: DataFrame, size: int, coun
             run = run.take(first)
             x, y = tile_pairs(run.column(4).to_numpy(), run.column(1)[0].as_py() != run.column(2)[0].as_py())
             sigs = matrix_of(run.column(5), count)
-            stay = np.concatenate([at + prune(sigs[x[at : at + 65536]], sigs[y[at : at + 65536]], plan) for at in range(0, len(x), 65536)])
+            stay = survivors(sigs, x, y, plan)
             x, y = x[stay], y[stay]
             if not len(x):
                 continue
