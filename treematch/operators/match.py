@@ -204,8 +204,8 @@ def twig_anti(idx: TreeIndex, q: QueryTree, of: str, **options) -> DataFrame:
     return idx.lists([of]).select("doc_id", "begin", "node_key").join(found, ["doc_id", "begin"], "left_anti")
 
 
-def match_moves(idx: TreeIndex, q: QueryTree, *, extract: str | Sequence[str] | None = None, algo: str = "virtual", policy: str = "top_down", ancestor_seek: bool = False, reduce: bool = False) -> DataFrame:
-    """Per document and pattern node: physical and virtual moves, opens, backward moves, skipped postings, peak stack.
+def match_moves(idx: TreeIndex, q: QueryTree, *, extract: str | Sequence[str] | None = None, algos: Sequence[str] = ("virtual",), policy: str = "top_down", ancestor_seek: bool = False, reduce: bool = False) -> DataFrame:
+    """Per document, algorithm and pattern node: physical and virtual moves, opens, backward moves, skipped postings, peak stack.
 
     The cursors run over whole lists unless `reduce`; counts come out as rows, so a task that runs again counts once.
     """
@@ -213,18 +213,23 @@ def match_moves(idx: TreeIndex, q: QueryTree, *, extract: str | Sequence[str] |
     rows = idx.on_segments(idx.lists(tree.tokens))
     rows = _reduced_postings(rows, tree) if reduce else rows
     ship(rows.sparkSession)
-    options = {"policy": policy, "gaps": gaps_of(idx, tree, policy)} | ({"ancestor_seek": ancestor_seek} if algo == "virtual" else {})
+    options = {"policy": policy, "gaps": gaps_of(idx, tree, policy), "enumerated": False}
 
     def count(batches) -> Iterator:
         import pyarrow as pa
 
+        schema = pa.schema([("doc_id", pa.int64()), ("algo", pa.string()), ("node", pa.string()), *[(k, pa.int64()) for k in MOVES]])
         for (run,) in runs(batches, 2):
-            found, state = match(tree, _split_lists(run, tree), algo, **options)
-            tuples = sum(1 for _ in found)
-            rows = [{"doc_id": run.column(0)[0].as_py(), "node": n, "matches": tuples} | {k: getattr(m, k) for k in MOVES} for n, m in state.moves().items()]
-            yield pa.RecordBatch.from_pylist(rows, schema=pa.schema([("doc_id", pa.int64()), ("node", pa.string()), ("matches", pa.int64()), *[(k, pa.int64()) for k in MOVES]]))
-
-    return _by_document(_coded(rows, tree)).mapInArrow(count, "doc_id long, node string, matches long, " + ", ".join(f"{k} long" for k in MOVES))
+            doc, lists = run.column(0)[0].as_py(), _split_lists(run, tree)
+            rows = []
+            for algo in algos:
+                found, state = match(tree, lists, algo, **options, **({"ancestor_seek": ancestor_seek} if algo == "virtual" else {}))
+                for _ in found:
+                    pass
+                rows += [{"doc_id": doc, "algo": algo, "node": n} | {k: getattr(m, k) for k in MOVES} for n, m in state.moves().items()]
+            yield pa.RecordBatch.from_pylist(rows, schema=schema)
+
+    return _by_document(_coded(rows, tree)).mapInArrow(count, "doc_id long, algo string, node string, " + ", ".join(f"{k} long" for k in MOVES))
 
 
 def explain_match(idx: TreeIndex, q: QueryTree, **options) -> DataFrame:

@@ -2,7 +2,7 @@
 
 from treematch.sources.corpora import CORPORA, corpus
 from treematch.sources.keyed import Level, Value, encode_levels
-from treematch.sources.markup import nodes_from_html, nodes_from_xml
+from treematch.sources.markup import nodes_from_html, nodes_from_json, nodes_from_xml
 from treematch.sources.tables import load
 
-__all__ = ["CORPORA", "Level", "Value", "corpus", "encode_levels", "load", "nodes_from_html", "nodes_from_xml"]
+__all__ = ["CORPORA", "Level", "Value", "corpus", "encode_levels", "load", "nodes_from_html", "nodes_from_json", "nodes_from_xml"]
