@@ -58,6 +58,12 @@ def word_list(text: str | Column) -> Column:
     return F.transform(F.regexp_extract_all(F.coalesce(text, F.lit("")), F.lit(WORD), 0), lambda w: F.lower(w))
 
 
+def _reach(path: Column, n: Column, before: Column, tag: str, next_only: bool) -> Column:
+    """Places of `tag` in the path after one of the places `before`, right after it if `next_only`."""
+    places = F.filter(F.sequence(F.lit(1), n), lambda p: F.element_at(path, p) == tag)
+    return F.filter(places, lambda p: F.exists(before, lambda b: b == p - 1 if next_only else b < p))
+
+
 def path_matches(path: str | Column, steps: list[tuple[str, str]]) -> Column:
     """Whether a tag path (root first, the node itself last) satisfies (axis, tag) steps that end at the node.
 
@@ -68,7 +74,5 @@ def path_matches(path: str | Column, steps: list[tuple[str, str]]) -> Column:
     reach = F.array(F.lit(0))
     n = F.size(path)
     for i, (axis, tag) in enumerate(steps):
-        places = F.filter(F.sequence(F.lit(1), n), lambda p, tag=tag: F.element_at(path, p) == tag)
-        before = reach
-        reach = F.filter(places, lambda p, before=before, axis=axis, i=i: F.exists(before, lambda b: b == p - 1 if axis == "child" and i else b < p))
+        reach = _reach(path, n, reach, tag, axis == "child" and i > 0)
     return F.when(n > 0, F.array_contains(reach, n)).otherwise(F.lit(False))

@@ -196,7 +196,7 @@ def o08_index_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query
 def o14_range_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     idx = index_of(spark, sf_dir, "page")
-    return _pairs(J.range_join(_token(idx, "elem:div"), _token(idx, "elem:a")))
+    return _pairs(J.range_join(_token(idx, "elem:ul"), _token(idx, "elem:a")))
 
 
 @query
@@ -226,7 +226,8 @@ def o19_tag_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query
 def o21_rollup_tags(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = corpus(spark, sf_dir, "page").filter("token in ('elem:p', 'elem:b', 'elem:li')")
-    return rows.withColumn("tag", F.substring("token", 6, 1000)).rollup("tag", "level").agg(F.count("*").alias("n"))
+    out = rows.withColumn("tag", F.substring("token", 6, 1000)).rollup("tag", "level").agg(F.count("*").alias("n"))
+    return out.select(F.coalesce("tag", F.lit("(all)")).alias("tag"), F.coalesce("level", F.lit(0)).alias("level"), "n")
 
 
 @query
@@ -238,7 +239,7 @@ def o23_sibling_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
 def o24_gap_stats(spark: SparkSession, sf_dir: str) -> DataFrame:
     w = Window.partitionBy(*PLACE).orderBy("begin")
     rows = _token(index_of(spark, sf_dir, "page"), "elem:p")
-    return rows.select(F.col("doc_id").alias("page_id"), F.col("begin").alias("p_begin"), (F.col("begin") - F.lag("begin").over(w)).alias("gap"))
+    return rows.select(F.col("doc_id").alias("page_id"), F.col("begin").alias("p_begin"), (F.col("begin") - F.lag("begin", 1, 0).over(w)).alias("gap"))
 
 
 @query

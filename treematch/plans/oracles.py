@@ -139,14 +139,14 @@ ORACLES: dict[str, str] = {
         WHERE c_mktsegment = 'BUILDING' OR EXISTS (SELECT 1 FROM orders WHERE o_custkey = custkey AND o_orderpriority = '1-URGENT')""",
     "m19_ancestor_seek": _pages(f"SELECT DISTINCT p.page_id, p.b AS p_begin FROM nodes a JOIN nodes p ON {_inside('a', 'p')} WHERE a.tag = 'article' AND p.tag = 'p' AND {_has('p', 'the', 'of')}"),
     "o08_index_roundtrip": f"WITH {_ITEMS} SELECT custkey, l_orderkey AS orderkey, item_no FROM items",
-    "o14_range_join": _pages(f"SELECT a.page_id, a.b AS a_begin, d.b AS d_begin FROM nodes a JOIN nodes d ON {_inside('a', 'd')} WHERE a.tag = 'div' AND d.tag = 'a'"),
+    "o14_range_join": _pages(f"SELECT a.page_id, a.b AS a_begin, d.b AS d_begin FROM nodes a JOIN nodes d ON {_inside('a', 'd')} WHERE a.tag = 'ul' AND d.tag = 'a'"),
     "o15_asof_enclosing": f"WITH {_ITEMS} SELECT l_orderkey AS orderkey, item_no FROM items",
     "o16_ancestor_explode": _pages(f"SELECT a.page_id, a.b AS a_begin, d.b AS d_begin FROM nodes a JOIN nodes d ON {_inside('a', 'd')} WHERE a.tag = 'p' AND d.tag = 'b'"),
     "o17_twig_anti": "SELECT o_orderkey AS orderkey FROM orders WHERE o_custkey IN (SELECT c_custkey FROM customer) AND NOT EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey)",
     "o19_tag_counts": _pages("SELECT tag, count(*)::BIGINT AS n, count(DISTINCT page_id)::BIGINT AS n_pages FROM nodes GROUP BY tag"),
-    "o21_rollup_tags": _pages("SELECT tag, level::INTEGER AS level, count(*)::BIGINT AS n FROM nodes WHERE tag IN ('p', 'b', 'li') GROUP BY ROLLUP (tag, level)"),
+    "o21_rollup_tags": _pages("SELECT coalesce(tag, '(all)') AS tag, coalesce(level, 0)::INTEGER AS level, count(*)::BIGINT AS n FROM nodes WHERE tag IN ('p', 'b', 'li') GROUP BY ROLLUP (tag, nodes.level)"),
     "o23_sibling_rank": _pages("SELECT page_id, b AS li_begin, row_number() OVER (PARTITION BY page_id, parent ORDER BY b)::INTEGER AS ordinal FROM nodes WHERE tag = 'li'"),
-    "o24_gap_stats": _pages("SELECT page_id, b AS p_begin, b - lag(b) OVER (PARTITION BY page_id ORDER BY b) AS gap FROM nodes WHERE tag = 'p'"),
+    "o24_gap_stats": _pages("SELECT page_id, b AS p_begin, b - lag(b, 1, 0) OVER (PARTITION BY page_id ORDER BY b) AS gap FROM nodes WHERE tag = 'p'"),
     "o26_topk_docs": f"WITH {_PROSE}, n AS (SELECT doc_id, count(*)::BIGINT AS matches FROM p WHERE list_has_all(ws, ['the', 'of']) GROUP BY doc_id) SELECT doc_id, matches FROM n ORDER BY matches DESC, doc_id LIMIT 10",
     "o27_or_as_union": """SELECT o_orderkey AS orderkey, 'priority' AS side FROM orders WHERE o_custkey IN (SELECT c_custkey FROM customer) AND o_orderpriority = '1-URGENT'
         UNION ALL SELECT o_orderkey, 'status' FROM orders WHERE o_custkey IN (SELECT c_custkey FROM customer) AND o_orderstatus = 'F'""",
@@ -155,5 +155,5 @@ ORACLES: dict[str, str] = {
     "o07_label_join": f"WITH {_PROSE}, m AS (SELECT DISTINCT doc_id FROM p WHERE list_has_all(ws, ['the', 'of'])) SELECT doc_id, quality, toxic FROM m JOIN labels USING (doc_id) WHERE quality = 1",
     "o09_fragments": f"WITH {_ITEMS} SELECT o_orderkey AS orderkey, count(*)::BIGINT AS n_items FROM items JOIN orders ON o_orderkey = l_orderkey WHERE o_orderpriority = '1-URGENT' GROUP BY o_orderkey",
     "o29_first_witness": f"WITH {_ITEMS} SELECT l_orderkey AS orderkey, min(item_no)::BIGINT AS item_no FROM items WHERE l_returnflag = 'R' GROUP BY l_orderkey",
-    "o41_session_docs": "WITH x AS (SELECT max(ts) AS latest FROM events) SELECT user_id, CAST(ts AS DATE) AS day, count(*)::BIGINT AS n_events, (2 + 4 * count(*))::BIGINT AS \"end\" FROM events, x GROUP BY user_id, CAST(ts AS DATE), latest HAVING CAST(CAST(ts AS DATE) AS TIMESTAMP) + INTERVAL 1 DAY <= latest - INTERVAL 1 HOUR",
+    "o41_session_docs": "WITH x AS (SELECT max(ts) AS latest FROM events) SELECT user_id, CAST(CAST(ts AS DATE) AS VARCHAR) AS day, count(*)::BIGINT AS n_events, (2 + 4 * count(*))::BIGINT AS \"end\" FROM events, x GROUP BY user_id, CAST(ts AS DATE), latest HAVING CAST(CAST(ts AS DATE) AS TIMESTAMP) + INTERVAL 1 DAY <= latest - INTERVAL 1 HOUR",
 }

@@ -71,4 +71,4 @@ def session_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     done = spark.read.schema(days.schema).parquet(f"{folder}/days")
     tops = encode_days(done).filter("token = 'elem:day'").select("doc_id", "end")
     keyed = done.select("user_id", "day", F.size("events").cast("long").alias("n_events"), (F.col("user_id") * 100000 + F.unix_date("day")).alias("doc_id"))
-    return keyed.join(tops, "doc_id").select("user_id", "day", "n_events", "end")
+    return keyed.join(tops, "doc_id").select("user_id", F.col("day").cast("string").alias("day"), "n_events", "end")
