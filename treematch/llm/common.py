@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from treematch.runtime import checkpoint, ensure_checkpoint_dir, ship
 
-__all__ = ["checkpoint", "ensure_checkpoint_dir", "hash128", "load", "lookup", "ship", "unit"]
+__all__ = ["aside", "checkpoint", "ensure_checkpoint_dir", "hash128", "load", "lookup", "ship", "unit"]
 
 #: A key is heavy if it holds more than this share of the looked-up rows, so at most HEAVY keys can be.
 HEAVY = 2000
@@ -17,6 +17,15 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def aside(df: DataFrame) -> tuple[DataFrame, dict[str, str]]:
+    """`df` under neutral column names, and the new name of each old one: an operator's own columns then clash with none.
+
+    `toDF(*df.columns)` on what is left of these columns gives the old names back.
+    """
+    names = {c: f"col_{i}" for i, c in enumerate(df.columns)}
+    return df.toDF(*names.values()), names
+
+
 def hash128(*cols: Column | str) -> list[Column]:
     """Two independent 64-bit hashes of the columns; together they make collisions negligible at 10^13 keys."""
     return [F.xxhash64(F.lit(seed), *cols) for seed in (101, 7919)]

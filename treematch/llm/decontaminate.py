@@ -22,6 +22,8 @@ from math import ceil
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from treematch.llm.common import aside
+
 #: Window length, substitutions allowed in it, and the hashed positions of each mask.
 WINDOW, SUBSTITUTIONS = 13, 2
 MASKS = ((0, 1, 3, 7, 9, 10), (0, 1, 2, 4, 5, 6))
@@ -100,6 +102,7 @@ def contamination_report(docs: DataFrame, bench: DataFrame, **names: str) -> Dat
 
 def decontaminate(docs: DataFrame, bench: DataFrame, id_col: str = "doc_id", text_col: str = "text", **names: str) -> DataFrame:
     """`docs` without the rows whose text is contaminated, all columns kept."""
-    gone = contaminated_pairs(docs, bench, id_col, text_col, **names).select(F.col("text_hash").alias("__gone"), F.col("doc_id").alias("__id")).distinct()
-    same = (F.xxhash64(F.coalesce(docs[text_col], F.lit(""))) == F.col("__gone")) & docs[id_col].eqNullSafe(F.col("__id"))
-    return docs.join(gone, same, "left_anti")
+    gone = contaminated_pairs(docs, bench, id_col, text_col, **names).select(F.col("text_hash").alias("gone"), F.col("doc_id").alias("gone_id")).distinct()
+    rows, own = aside(docs)
+    same = (F.xxhash64(F.coalesce(F.col(own[text_col]), F.lit(""))) == F.col("gone")) & F.col(own[id_col]).eqNullSafe(F.col("gone_id"))
+    return rows.join(gone, same, "left_anti").toDF(*docs.columns)

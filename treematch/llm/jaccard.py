@@ -26,7 +26,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treematch.llm.common import checkpoint, hash128, lookup, ship
+from treematch.llm.common import aside, checkpoint, hash128, lookup, ship
 from treematch.llm.decontaminate import tokens
 from treematch.runtime import runs
 
@@ -341,10 +341,13 @@ def near_duplicates(
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """One row of each class: that with the class's least id (and, among rows that share it, the least text hash)."""
     rows = near_duplicates(docs, id_col, text_col, **options)
-    hashes = dict(zip(("__a", "__b"), hash128(F.coalesce(F.col(text_col), F.lit(""))), strict=True))
     first = rows.filter(F.col("doc_id").eqNullSafe(F.col("class_id"))).groupBy("class_id", "doc_id").agg(F.min(F.struct("text_a", "text_b")).alias("t"))
-    first = checkpoint(first.select(F.col("doc_id").alias("__id"), F.col("t.text_a").alias("__ta"), F.col("t.text_b").alias("__tb")))
-    kept = docs.withColumns(hashes).join(first, F.col(id_col).eqNullSafe(F.col("__id")) & (F.col("__a") == F.col("__ta")) & (F.col("__b") == F.col("__tb")), "left_semi")
-    if kept.groupBy(id_col, "__a", "__b").count().filter("count > 1").limit(1).count():  # rows repeated with their id
-        kept = kept.dropDuplicates([id_col, "__a", "__b"])
-    return kept.drop("__a", "__b")
+    first = checkpoint(first.select(F.col("doc_id").alias("first_id"), F.col("t.text_a").alias("first_a"), F.col("t.text_b").alias("first_b")))
+    whole, own = aside(docs)
+    whole = whole.withColumns(dict(zip(("own_a", "own_b"), hash128(F.coalesce(F.col(own[text_col]), F.lit(""))), strict=True)))
+    key = [own[id_col], "own_a", "own_b"]
+    same = F.col(key[0]).eqNullSafe(F.col("first_id")) & (F.col("own_a") == F.col("first_a")) & (F.col("own_b") == F.col("first_b"))
+    kept = whole.join(first, same, "left_semi")
+    if kept.groupBy(*key).count().filter("count > 1").limit(1).count():  # rows repeated with their id
+        kept = kept.dropDuplicates(key)
+    return kept.drop("own_a", "own_b").toDF(*docs.columns)

@@ -22,7 +22,7 @@ from collections.abc import Mapping
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from treematch.llm.common import unit
+from treematch.llm.common import aside, unit
 
 NULL = "\u0000null"
 PLAN = "source string, w long, phases array<struct<first: long, slot: long, period: long, short: long, places: array<long>>>"
@@ -93,9 +93,10 @@ def mix(
 
     Without targets a source weighs the square root of its rows. Release and deadline are counted in slots like mix_slot.
     """
-    source = F.coalesce(F.col(source_col).cast("string"), F.lit(NULL))
+    rows, own = aside(docs)
     made = ["mix_source", "mix_block", "mix_slot", "mix_release", "mix_deadline", "mix_position"]
-    rows = docs.drop(*made).withColumns({"mix_source": source, "__h": F.xxhash64(F.lit(23), id_col), "__t": F.xxhash64(F.lit(29), text_col)})
+    source = F.coalesce(F.col(own[source_col]).cast("string"), F.lit(NULL))
+    rows = rows.withColumns({"mix_source": source, "__h": F.xxhash64(F.lit(23), own[id_col]), "__t": F.xxhash64(F.lit(29), own[text_col])})
     rows = rows.withColumn("__b", F.floor(unit(F.col("__h")) * buckets).cast("int"))
     counted = rows.groupBy("mix_source", "__b").agg(F.count("*").alias("__n"))
     counts = {s: n for s, n in counted.groupBy("mix_source").agg(F.sum("__n")).collect()}
@@ -124,9 +125,12 @@ def mix(
             "mix_position": slot * block + F.col("__rank") % block - p["short"],
         }
     )
-    return numbered.select(*[c for c in docs.columns if c not in made], F.when(F.col("mix_source") != NULL, F.col("mix_source")).alias("mix_source"), *made[1:])
+    kept = [F.col(n).alias(c) for c, n in own.items() if c not in made]
+    return numbered.select(*kept, F.when(F.col("mix_source") != NULL, F.col("mix_source")).alias("mix_source"), *made[1:])
 
 
 def mixed_order(docs: DataFrame, targets: Mapping[str, float] | None = None, **options) -> DataFrame:
     """The rows of `docs`, its columns only, in mixed order."""
-    return mix(docs, targets, **options).orderBy("mix_position").select(*docs.columns)
+    rows, own = aside(docs)
+    names = {k: own[options.pop(k, v)] for k, v in (("source_col", "source"), ("id_col", "doc_id"), ("text_col", "text"))}
+    return mix(rows, targets, **names, **options).orderBy("mix_position").select(*rows.columns).toDF(*docs.columns)

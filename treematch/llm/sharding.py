@@ -18,7 +18,7 @@ from itertools import accumulate
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from treematch.llm.common import checkpoint, unit
+from treematch.llm.common import aside, checkpoint, unit
 
 LAW = "bytes"
 TOP = (1 << 63) - 1
@@ -94,4 +94,6 @@ def place(docs: DataFrame, shards: int = 16, fine: int = 256, draws: int = 16) -
 
 def shard_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shards: int = 16) -> DataFrame:
     """All columns of `docs` with shard and slot; columns of those names in the input are replaced."""
-    return place(docs.drop("shard", "slot").withColumns(keyed(docs, id_col, text_col)), shards)
+    rows, own = aside(docs)
+    placed = place(rows.withColumns(keyed(rows, own[id_col], own[text_col])), shards)
+    return placed.select(*[F.col(n).alias(c) for c, n in own.items() if c not in ("shard", "slot")], "shard", "slot")

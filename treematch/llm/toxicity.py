@@ -26,7 +26,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from treematch.llm.common import ship
+from treematch.llm.common import aside, ship
 
 #: Look-alikes of Latin letters in the Greek and Cyrillic alphabets, and signs that stand for letters.
 LOOKALIKES = {"α": "a", "β": "b", "ε": "e", "ι": "i", "κ": "k", "ν": "v", "ο": "o", "ρ": "p", "τ": "t", "υ": "u", "χ": "x", "а": "a", "в": "b", "е": "e", "з": "3", "і": "i", "ї": "i", "ј": "j", "к": "k", "м": "m", "н": "h", "о": "o", "р": "p", "с": "c", "т": "t", "у": "y", "х": "x", "ѕ": "s", "ԁ": "d", "ɡ": "g", "ı": "i", "ł": "l", "ӏ": "l"}
@@ -192,4 +192,5 @@ def score_toxicity(docs: DataFrame, model: ToxicityModel, id_col: str = "doc_id"
 
 def drop_toxic(docs: DataFrame, model: ToxicityModel, text_col: str = "text", threshold: float = 0.5) -> DataFrame:
     """`docs` without the rows that score `threshold` or more, all columns kept."""
-    return _scores(docs, model, text_col, docs.columns).filter(F.col("__score") < threshold).drop("__score")
+    rows, own = aside(docs)
+    return _scores(rows, model, own[text_col], rows.columns).filter(F.col("__score") < threshold).drop("__score").toDF(*docs.columns)
