@@ -28,6 +28,22 @@ def range_join(outer: DataFrame, inner: DataFrame, a: str = "a", d: str = "d") -
     return x.join(y, PLACE).filter(inside)
 
 
+def interval_overlap_join(left: DataFrame, right: DataFrame, width: int = 256) -> DataFrame:
+    """Pairs (doc_id, a, b) of intervals that overlap: an equi join on position blocks; a pair is kept in the block where the overlap starts.
+
+    `left` and `right` have doc_id, begin, end; rows are repeated once for each block they touch.
+    """
+
+    def blocked(rows: DataFrame, name: str) -> DataFrame:
+        block = F.explode(F.sequence(F.floor(F.col("begin") / width), F.floor(F.col("end") / width)))
+        return rows.select("doc_id", F.struct("begin", "end").alias(name), block.alias("block"))
+
+    both = blocked(left, "a").join(blocked(right, "b"), ["doc_id", "block"])
+    meets = (F.col("a.begin") <= F.col("b.end")) & (F.col("b.begin") <= F.col("a.end"))
+    start = F.floor(F.greatest("a.begin", "b.begin") / width)
+    return both.filter(meets & (start == F.col("block"))).drop("block")
+
+
 def parent_join(outer: DataFrame, inner: DataFrame, a: str = "a", d: str = "d") -> DataFrame:
     """All (a, d) with d a child of a: an equi join on the parent's begin."""
     x = outer.select(*PLACE, F.col("begin").alias("parent_begin"), F.struct(*NODE).alias(a))

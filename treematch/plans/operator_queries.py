@@ -15,6 +15,7 @@ from treematch.parse import parse_path
 from treematch.plans.workloads import index_of, pattern, run_pattern
 from treematch.runtime import ensure_checkpoint_dir
 from treematch.sources import corpus, load, nodes_from_json
+from treematch.streaming.incremental import incremental_documents
 from treematch.streaming.sessions import session_documents
 from treematch.tree import Or, QueryTree, node
 
@@ -217,6 +218,16 @@ def o17_twig_anti(spark: SparkSession, sf_dir: str) -> DataFrame:
     return twig_anti(idx, parse_path("//order[.//item]"), "elem:order").select(F.col("node_key").cast("long").alias("orderkey"))
 
 
+@query
+def o18_interval_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Paragraphs against stretches of 100 positions."""
+    rows = _token(index_of(spark, sf_dir, "page"), "elem:p").select("doc_id", "begin", "end")
+    last = rows.groupBy("doc_id").agg(F.max("end").alias("last"))
+    stretches = last.select("doc_id", F.explode(F.sequence(F.lit(0).cast("long"), F.col("last"), F.lit(100).cast("long"))).alias("begin")).withColumn("end", F.col("begin") + 99)
+    found = J.interval_overlap_join(rows, stretches)
+    return found.select(F.col("doc_id").alias("page_id"), F.col("a.begin").alias("p_begin"), F.col("b.begin").alias("stretch"))
+
+
 @query
 def o19_tag_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = corpus(spark, sf_dir, "page").filter("kind = 'elem'")
@@ -230,6 +241,14 @@ def o21_rollup_tags(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select(F.coalesce("tag", F.lit("(all)")).alias("tag"), F.coalesce("level", F.lit(0)).alias("level"), "n")
 
 
+@query
+def o22_approx_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Whether the sketch of distinct words is within a tenth of the exact number."""
+    words = corpus(spark, sf_dir, "dialog").filter("kind = 'word'")
+    both = words.agg(F.count_distinct("token").alias("exact"), F.approx_count_distinct("token", 0.02).alias("approx"))
+    return both.select("exact", (F.abs(F.col("approx") - F.col("exact")) <= F.col("exact") / 10).alias("close"))
+
+
 @query
 def o23_sibling_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
     return J.sibling_rank(corpus(spark, sf_dir, "page"), "elem:li").select(F.col("doc_id").alias("page_id"), F.col("begin").alias("li_begin"), "ordinal")
@@ -301,6 +320,12 @@ def o41_session_docs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return session_documents(spark, sf_dir)
 
 
+@query
+def o42_incremental_encoding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Positions that a stateful stream over the events gives out."""
+    return incremental_documents(spark, sf_dir)
+
+
 @query
 def c08_strategies_agree(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Tuples of each pattern that not all three strategies find: none."""
