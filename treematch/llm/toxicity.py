@@ -3,8 +3,8 @@
 Folding: compatibility forms, lower case, letters of other scripts that look like Latin ones, and digits or signs that stand
 for letters (signs only before a letter of the same word, so that trailing marks stay marks). The folded text is words between single spaces, so lexicon entries are anchored:
 whole words, or proper beginnings of longer words (which catches families of derived words). Each matched word counts its
-heaviest entry unless an exception phrase (the word with its left or right neighbour) clears it. Sums of weights,
-by length and absolute, go through a logistic curve.
+heaviest entry unless an exception phrase (the word with its left or right neighbour) clears it. The sum of weights,
+by length and absolute, and whether an entry at the cap is among them go through a logistic curve.
 
 Lexicon, exceptions and curve are learned from a bounded sample of labelled rows (`sample` documents of the smallest id
 hashes, never the held-out ones); every document is then scored over its whole text, in Arrow batches, without a shuffle.
@@ -36,6 +36,8 @@ _OTHER = re.compile("[­ıłɑ-ჿ -⁯℀-\U0010ffff]")
 _SIGN = re.compile(r"[01345789@$!|](?=[01345789@$!|]*[^\W\d_])|(?<=[^\W\d_])[01345789]|(?<=[^\W\d_][01345789])[01345789]")
 _GAP = re.compile(r"[\W\d_]+")
 SHORTEST, LONGEST = 3, 8
+#: Log odds are cut here; an entry that reaches it stands in practically no clean document.
+CERTAIN = 6.0
 
 
 def fold(text: str | None) -> str:
@@ -85,16 +87,16 @@ class ToxicityModel:
         return out
 
     def features(self, text: str, matcher) -> tuple[float, float, float]:
-        total = sum(w for _, w in self.hits(text, matcher))
+        found = [w for _, w in self.hits(text, matcher)]
         words = max(1, text.count(" ") - 1)
-        return 100 * total / (words + 20), math.log1p(total), float(total > 0)
+        return 100 * sum(found) / (words + 20), math.log1p(sum(found)), float(max(found, default=0.0) >= CERTAIN)
 
     def score(self, text: str, matcher) -> float:
         z = self.curve[0] + sum(c * x for c, x in zip(self.curve[1:], self.features(text, matcher), strict=True))
         return 1 / (1 + math.exp(-max(-500.0, min(500.0, z))))
 
 
-def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3) -> np.ndarray:
+def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-4) -> np.ndarray:
     """Newton's method with step halving left out: the ridge keeps it stable."""
     x = np.hstack([np.ones((len(x), 1)), x])
     b = np.zeros(x.shape[1])
@@ -135,7 +137,7 @@ def learn(texts: list[str], toxic: list[int], least_docs: int = 4, least_odds: f
             continue
         odds = math.log((a + 0.5) / (n[1] + 1)) - math.log((c + 0.5) / (n[0] + 1))
         if a >= least_docs and odds >= least_odds and surprise(a, n[1], c, n[0]) >= least_g:
-            weights[entry] = min(odds, 6.0)
+            weights[entry] = min(odds, CERTAIN)
     model = ToxicityModel(weights)
     matcher = model.matcher()
     phrases: dict[int, Counter] = {0: Counter(), 1: Counter()}
