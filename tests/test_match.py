@@ -66,6 +66,19 @@ def test_reduction_has_one_exchange(spark):
     assert "Cartesian" not in plan
 
 
+def test_matching_has_one_exchange_after_the_scan(spark):
+    idx, tree = TreeIndex(corpus(spark, SF, "page")), parse_path("//article//p//b", "all")
+    plan = plan_of(twig_match(idx, tree, count_only=True))
+    assert plan.count("Exchange") == 1
+    assert plan_of(twig_match(idx, tree, strategy="kernel", count_only=True)).count("Exchange") == 1
+
+
+def test_spine_survives_the_disk(spark, tmp_path):
+    rows = corpus(spark, SF, "nation")
+    tree = parse_path("//nation//customer//order", "all")
+    assert twig_match(TreeIndex(rows).write(str(tmp_path / "n"), shards=2), tree).count() == twig_match(TreeIndex(rows), tree).count() == 1500
+
+
 def test_index_on_disk(spark, tmp_path):
     rows = corpus(spark, SF, "dialog")
     idx = TreeIndex(rows).write(str(tmp_path / "index"), shards=3)

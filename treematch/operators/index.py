@@ -9,7 +9,7 @@ from uuid import uuid4
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from treematch.sources.tables import POSTING, SPINE
+from treematch.sources.tables import POSTING, SPINE, has_spine, mark_spine
 
 
 @dataclass(frozen=True)
@@ -46,9 +46,11 @@ class TreeIndex:
 
     def append(self, more: DataFrame, shards: int = 16) -> TreeIndex:
         """Add whole documents; a document that is there already must not come again."""
+        marked = has_spine(self.postings) or has_spine(more)
         if self.path is None:
-            return TreeIndex(self.postings.select(*POSTING).unionByName(more.select(*POSTING)))
-        self._write(more, self.path, shards, "append")
+            both = self.postings.select(*POSTING).unionByName(more.select(*POSTING))
+            return TreeIndex(mark_spine(both) if marked else both)
+        self._write(mark_spine(more) if marked else more, self.path, shards, "append")
         return TreeIndex.read(self.spark, self.path)
 
     def compact(self, target: str | None = None, shards: int = 16) -> TreeIndex:
@@ -78,6 +80,8 @@ class TreeIndex:
 
     def on_segments(self, rows: DataFrame) -> DataFrame:
         """Spine postings copied to every segment of their document that has other rows; they are few (nodes above all segments)."""
+        if not has_spine(rows):
+            return rows
         spine, rest = rows.filter(F.col("segment") == SPINE), rows.filter(F.col("segment") != SPINE)
         places = rest.select("doc_id", "segment").distinct()
         return rest.unionByName(spine.drop("segment").join(places, "doc_id").select(*rest.columns))

@@ -61,11 +61,12 @@ def _split_lists(run, tree: QueryTree) -> dict[str, Postings]:
     return out
 
 
-def _by_document(rows: DataFrame) -> DataFrame:
-    return rows.repartition(*PLACE).sortWithinPartitions(*PLACE, "begin")
+def _by_document(rows: DataFrame, placed: bool = False) -> DataFrame:
+    """A document's rows together and in order; `placed` rows come out of windows over documents, so an exchange would repeat theirs."""
+    return (rows if placed else rows.repartition(*PLACE)).sortWithinPartitions(*PLACE, "begin")
 
 
-def _kernel(rows: DataFrame, tree: QueryTree, algo: str, options: Mapping, count_only: bool) -> DataFrame:
+def _kernel(rows: DataFrame, tree: QueryTree, algo: str, options: Mapping, count_only: bool, placed: bool) -> DataFrame:
     ship(rows.sparkSession)
     names = [f.name for f in tree.returned]
     schema = "doc_id long" + (", matches long" if count_only else "".join(f", `{n}` {NODE}" for n in names))
@@ -88,7 +89,7 @@ def _kernel(rows: DataFrame, tree: QueryTree, algo: str, options: Mapping, count
             if held:
                 yield _emit(pa, run, doc, names, held)
 
-    out = _by_document(_coded(rows, tree)).mapInArrow(run_all, schema)
+    out = _by_document(_coded(rows, tree), placed).mapInArrow(run_all, schema)
     return out.filter("matches > 0") if count_only else out
 
 
@@ -188,7 +189,7 @@ def twig_match(
     options = {"policy": policy, "gaps": gaps_of(idx, tree, policy), "lean": stacking == "lean"} if algo != "brute" else {}
     if algo == "virtual":
         options |= {"ancestor_seek": ancestor_seek, "lazy_or": lazy_or}
-    out = _kernel(rows, tree, algo, options, count_only)
+    out = _kernel(rows, tree, algo, options, count_only, strategy == "hybrid" and len(tree.nodes) > 1)
     return out if count_only else out.distinct()  # segments of one document may find the same spine nodes
 
 

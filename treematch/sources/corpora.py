@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from treematch.functions.positions import word_list
 from treematch.sources.keyed import Level, Value, encode_levels, to_postings
 from treematch.sources.markup import nodes_from_html
-from treematch.sources.tables import POSTING, SPINE, load
+from treematch.sources.tables import POSTING, SPINE, load, mark_spine
 
 #: Fixed value: the columns that order the items of an order; the first two do not tell items apart.
 ITEM_ORDER = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice")
@@ -58,7 +58,7 @@ def nation_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.lit("elem:nation").alias("token"), F.lit("elem").alias("kind"), F.col("nation").alias("doc_id"), F.lit(SPINE).cast("long").alias("segment"), one.alias("begin"),
         (F.coalesce("inner", F.lit(0)) + 2).cast("long").alias("end"), F.lit(1).alias("level"), F.lit(0).cast("long").alias("parent_begin"), F.col("nation").cast("string").alias("node_key"),
     )
-    return moved.select(*POSTING).unionByName(top)
+    return mark_spine(moved.select(*POSTING).unionByName(top))
 
 
 def _line_levels(doc: str, rows: DataFrame, above: tuple[str, ...], key: Column) -> Level:
