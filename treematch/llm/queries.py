@@ -103,6 +103,13 @@ SELECT doc_id, count(*)::BIGINT AS n_lines, (count(*) FILTER (WHERE f.key IS NOT
 FROM k LEFT JOIN f USING (key) GROUP BY doc_id
 """
 
+_ARCHIVE = """
+WITH d AS (SELECT page_id, coalesce(html, '') AS h, sha1(coalesce(html, '')) AS x, max(page_id) OVER (PARTITION BY coalesce(html, '')) AS first FROM pages)
+SELECT page_id, strlen(h)::BIGINT AS payload_bytes, array_to_string(list_transform(range(0, 32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567',
+  (1 + ((('0x' || substr(x, 1 + 5 * (i // 4), 5))::BIGINT >> (15 - 5 * (i % 4))) & 31))::BIGINT, 1)), '') AS payload_digest,
+  CASE WHEN page_id = first THEN 'response' ELSE 'revisit' END AS record_type, CASE WHEN page_id <> first THEN first END AS refers_to FROM d
+"""
+
 _TOP = """
 WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(1024 * x::DOUBLE)) AS v FROM embeddings
   WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
@@ -125,5 +132,5 @@ SELECT o.doc_id, t.rep AS rep_id, k.class_id, t.copies, coalesce(d.links, 0)::BI
 FROM documents o JOIN t ON t.text = coalesce(o.text, '') JOIN k ON k.rep = t.rep LEFT JOIN d ON d.rep = t.rep
 """
 
-#: Sharding, archives, scores, token counts, mixing and the pipeline have no SQL form; tests/llm holds them against brute force.
-ORACLES: dict[str, str] = {"op2_decontaminate": _CONTAMINATED, "op7_line_dedup": _LINES, "op8_top_k": _TOP, "op9_near_duplicates": _NEAR}
+#: Sharding, scores, token counts, mixing and the pipeline have no SQL form; tests/llm holds them against brute force.
+ORACLES: dict[str, str] = {"op4_warc": _ARCHIVE, "op2_decontaminate": _CONTAMINATED, "op7_line_dedup": _LINES, "op8_top_k": _TOP, "op9_near_duplicates": _NEAR}
