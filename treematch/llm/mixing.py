@@ -7,7 +7,8 @@ repeats every W slots, so only one period is simulated, on the driver, and a row
 arithmetic on the executors. When a source ends, a new phase starts in which the others share its slots in proportion.
 
 Nothing is dropped or repeated. Rows are numbered without gathering a source in one task: hash buckets of each source
-are counted, the counts are summed up to offsets, and rows are numbered inside their bucket.
+are counted, the counts are summed up to offsets, and rows are numbered inside their bucket. The plan is broadcast; it and the simulation
+grow with the square of the number of sources (not with rows), which suits up to some thousands of sources.
 
 Defined cases: a null source is a source of its own; sources without a weight, or of weight 0, follow when all others have
 ended, in equal shares; ties of deadlines go to the source that sorts first; repeated rows each take a place; null ids and
