@@ -116,16 +116,16 @@ def moves_of(idx: TreeIndex, label: str, tree: QueryTree, extract: str | Sequenc
     return total.select(F.lit(label).alias("query"), "algo", F.lit(policy).alias("policy"), F.lit(returned).alias("k_returned"), *COUNTS)
 
 
-def c01_moves_by_algo(spark: SparkSession, sf_dir: str) -> DataFrame:
+def c01_moves_by_algo(spark: SparkSession, sf_dir: str, algos: Sequence[str] = ALGOS) -> DataFrame:
     """Moves of the virtual-move join, edge repair and the other holistic baselines, all nodes returned."""
     parts = []
     for name in MOVE_QUERIES:
         source, tree = pattern(name)
-        parts.append(moves_of(index_of(spark, sf_dir, source), name, tree, algos=ALGOS))
+        parts.append(moves_of(index_of(spark, sf_dir, source), name, tree, algos=algos))
     for flat in (False, True):  # the generated set, with and without tags nested in themselves
         idx = TreeIndex(chain_tree(spark, recursion=not flat))
         for path in ("//a//b", "//a//b//c", "//a//b//c//d"):
-            parts.append(moves_of(idx, f"generated{' flat' if flat else ''} {path}", parse_path(path), algos=ALGOS))
+            parts.append(moves_of(idx, f"generated{' flat' if flat else ''} {path}", parse_path(path), algos=algos))
     return reduce(DataFrame.unionByName, parts)
 
 
@@ -146,7 +146,7 @@ def c05_moves_by_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def c04_saving(spark: SparkSession, sf_dir: str) -> DataFrame:
     """1 - virtual/edge repair of physical moves, for each query."""
-    wide = c01_moves_by_algo(spark, sf_dir).filter("algo in ('virtual', 'edge_repair')").groupBy("query").pivot("algo", ["virtual", "edge_repair"]).agg(F.sum("physical"))
+    wide = c01_moves_by_algo(spark, sf_dir, ("virtual", "edge_repair")).groupBy("query").pivot("algo", ["virtual", "edge_repair"]).agg(F.sum("physical"))
     return wide.select("query", F.col("virtual").alias("virtual_moves"), F.col("edge_repair").alias("repair_moves"), F.round(1 - F.col("virtual") / F.col("edge_repair"), 4).alias("saving"))
 
 
