@@ -408,6 +408,19 @@ def test_near_duplicates_equal_brute_force(spark, odd, chunk, monkeypatch):
     assert len(kept) == len({c for _, c, _ in brute_classes(rows)})
 
 
+def test_classes_without_an_id_of_their_own_stay_apart(spark):
+    rng = Random(5)
+    texts = [" ".join(rng.choices([f"w{i}" for i in range(500)], k=60)) for _ in range(5)]
+    near = texts[4].rsplit(" ", 1)[0] + " other"
+    rows = [(None, texts[0]), (None, texts[1]), (None, texts[1]), (7, texts[2]), (7, texts[3]), (None, texts[4]), (None, near)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = [(r.doc_id, r.text) for r in jaccard.keep_one(df).collect()]
+    assert sorted((str(d), t) for d, t in kept if t not in (texts[4], near)) == sorted((str(d), t) for d, t in {rows[0], rows[1], rows[3], rows[4]})
+    assert len(kept) == 5
+    classes = jaccard.near_duplicates(df).groupBy("class_a", "class_b").count()
+    assert sorted(r["count"] for r in classes.collect()) == [1, 1, 1, 2, 2]
+
+
 def test_near_duplicates_odd_rows(odd, empty):
     assert jaccard.near_duplicates(odd).count() == odd.count()
     kept = jaccard.keep_one(odd)

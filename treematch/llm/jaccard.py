@@ -309,15 +309,11 @@ def verified(docs: DataFrame, reps: DataFrame, comps: DataFrame, size: int, coun
     return by_tile(dealt, ["comp", "lo", "hi"], verify, "kind int, a long, b long")
 
 
-def near_duplicates(
+def classified(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SIZE, threshold: float = THRESHOLD, tolerance: float = TOLERANCE,
     bands: int = BANDS, rows: int = ROWS,
-) -> DataFrame:
-    """doc_id, text_a, text_b (hashes of the text), rep_id, class_id, copies, links for each row.
-
-    rep_id is the least id of the row's text, class_id the least id of its class, copies the rows with its text, links the
-    number of other texts at the threshold or above.
-    """
+) -> tuple[DataFrame, DataFrame]:
+    """The rows as doc_id, text, text_a, text_b, and for each distinct text text_a, text_b, copies, found (what `near_duplicates` says of it)."""
     text = F.coalesce(F.col(text_col), F.lit(""))
     base = docs.select(F.col(id_col).alias("doc_id"), text.alias("text"), *[h.alias(n) for h, n in zip(hash128(text), ("text_a", "text_b"), strict=True)])
     count = bands * rows
@@ -329,20 +325,34 @@ def near_duplicates(
     links = found.filter("kind = 1").groupBy(F.col("a").alias("node")).agg(F.sum("b").alias("links"))
     own = reps.select("node", "text_a", "text_b", "rep", "copies").join(classes, "node", "left").join(links, "node", "left")
     own = own.withColumn("comp", F.coalesce("comp", "node"))
-    first = own.filter("links is not null").groupBy("comp").agg(F.min("rep").alias("class_id"))
+    # the head of a class: its least id, a null id after all others, and the least text hash that has it
+    head = F.struct(F.isnull("rep").alias("none"), F.col("rep").alias("id"), F.col("text_a").alias("a"), F.col("text_b").alias("b"))
+    first = own.filter("links is not null").groupBy("comp").agg(F.min(head).alias("head"))
     first = first.withColumn("__s", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-    own = own.withColumn("__s", F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int")).join(first, ["comp", "__s"], "left")
-    final = F.struct(F.col("rep").alias("rep_id"), F.coalesce("class_id", "rep").alias("class_id"), "copies", F.coalesce("links", F.lit(0)).cast("long").alias("links"))
-    table = checkpoint(own.select("text_a", "text_b", "copies", final.alias("found")))
+    own = own.withColumn("__s", F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int")).join(first, ["comp", "__s"], "left").withColumn("head", F.coalesce("head", head))
+    final = F.struct(
+        F.col("rep").alias("rep_id"), F.col("head.id").alias("class_id"), F.col("head.a").alias("class_a"), F.col("head.b").alias("class_b"), "copies",
+        F.coalesce("links", F.lit(0)).cast("long").alias("links"),
+    )
+    return base, checkpoint(own.select("text_a", "text_b", "copies", final.alias("found")))
+
+
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+    """doc_id, text_a, text_b (hashes of the text), rep_id, class_id, class_a, class_b, copies, links for each row.
+
+    rep_id is the least id of the row's text, class_id the least id of its class, copies the rows with its text, links the
+    number of other texts at the threshold or above. class_a and class_b, the hashes of the class's head text, are the key of the
+    class: class_id is null if all its ids are, and texts of several classes may share an id.
+    """
+    base, table = classified(docs, id_col, text_col, **options)
     out = lookup(base.select("doc_id", "text_a", "text_b"), table, ["text_a", "text_b"], "copies", F.xxhash64("doc_id"), "found")
-    return out.select("doc_id", "text_a", "text_b", "found.rep_id", "found.class_id", "found.copies", "found.links")
+    return out.select("doc_id", "text_a", "text_b", *[f"found.{n}" for n in ("rep_id", "class_id", "class_a", "class_b", "copies", "links")])
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """One row of each class: that with the class's least id (and, among rows that share it, the least text hash)."""
-    rows = near_duplicates(docs, id_col, text_col, **options)
-    first = rows.filter(F.col("doc_id").eqNullSafe(F.col("class_id"))).groupBy("class_id", "doc_id").agg(F.min(F.struct("text_a", "text_b")).alias("t"))
-    first = checkpoint(first.select(F.col("doc_id").alias("first_id"), F.col("t.text_a").alias("first_a"), F.col("t.text_b").alias("first_b")))
+    table = classified(docs, id_col, text_col, **options)[1]
+    first = table.filter("text_a = found.class_a AND text_b = found.class_b").select(F.col("found.rep_id").alias("first_id"), F.col("text_a").alias("first_a"), F.col("text_b").alias("first_b"))
     whole, own = aside(docs)
     whole = whole.withColumns(dict(zip(("own_a", "own_b"), hash128(F.coalesce(F.col(own[text_col]), F.lit(""))), strict=True)))
     key = [own[id_col], "own_a", "own_b"]
