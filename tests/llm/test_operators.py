@@ -84,6 +84,28 @@ def test_mix_whole_table(spark, docs, odd, empty):
     assert mixing.mixed_order(empty).count() == 0
 
 
+def test_mix_stays_within_a_block_of_targets_as_given(spark):
+    """Small and uneven shares over many blocks, against the targets themselves."""
+    targets = {"a": 0.9, "b": 0.0995, "c": 0.0005}
+    df = spark.range(20000).selectExpr("id AS doc_id", "CASE WHEN id < 17990 THEN 'a' WHEN id < 19985 THEN 'b' ELSE 'c' END AS source", "'t' AS text")
+    out = pandas(mixing.mix(df, targets, block=1)).sort_values("mix_slot")
+    order = out.source.tolist()
+    ends = min(max(i for i, x in enumerate(order) if x == s) for s in targets)
+    assert ends > 19000
+    for s, share in targets.items():
+        seen = np.cumsum(np.array(order[: ends + 1]) == s)
+        assert np.abs(seen - share * np.arange(1, ends + 2)).max() < 1
+
+
+def test_schedule_stays_within_a_block_of_square_roots():
+    counts = {"big": 4_000_000} | {f"s{i:02}": 400_000 + 1000 * i for i in range(19)}
+    roots = {s: n**0.5 for s, n in counts.items()}
+    order = [s for s, *_ in itertools.islice(mixing.schedule(counts, mixing.exact_weights(roots), 32), 250_000)]
+    for s in counts:
+        seen = np.cumsum(np.array([x == s for x in order]))
+        assert np.abs(seen - roots[s] / sum(roots.values()) * np.arange(1, len(order) + 1)).max() < 1
+
+
 # 2: decontamination
 
 
