@@ -1,9 +1,11 @@
 from __future__ import annotations
 
+import pytest
 from pyspark.sql import functions as F
 
 from treematch.streaming import closed_days, encode_incrementally, late_rows
-from treematch.streaming.sessions import event_stream
+from treematch.streaming.incremental import incremental_documents
+from treematch.streaming.sessions import backfill, event_stream, session_documents
 
 SF = "/root/testdata/sf0.001"
 
@@ -45,3 +47,16 @@ def test_late_events_are_dropped_and_counted(spark, tmp_path):
     assert late_rows(run) > 0
     on_time = drain(closed_days(event_stream(spark, SF)), str(tmp_path / "out2"), str(tmp_path / "mark2"))
     assert late_rows(on_time) == 0
+
+
+def test_queries_are_whole_on_files_in_any_order(spark, tmp_path):
+    events = spark.read.parquet(f"{SF}/events.parquet")
+    events.repartition(4, "event_id").write.parquet(f"{tmp_path}/events.parquet")
+    for run in (incremental_documents, session_documents):
+        assert sorted(map(tuple, run(spark, str(tmp_path)).collect())) == sorted(map(tuple, run(spark, SF).collect()))
+    assert incremental_documents(spark, str(tmp_path)).count() == events.count()
+
+
+def test_backfill_fails_on_late_rows(spark, tmp_path):
+    with pytest.raises(RuntimeError, match="behind the watermark"):
+        backfill(closed_days(shuffled(spark, tmp_path / "in", F.col("ts").desc())), str(tmp_path / "out"))

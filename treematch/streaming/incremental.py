@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from treematch.runtime import ensure_checkpoint_dir
-from treematch.streaming.sessions import DELAY, event_stream
+from treematch.streaming.sessions import DELAY, backfill, event_stream
 
 OUT = "user_id long, day date, token string, begin long, end long, level int, parent_begin long, node_key string"
 
@@ -43,16 +43,10 @@ def encode_incrementally(events: DataFrame, delay: str = DELAY) -> DataFrame:
     return rows.groupBy("user_id", "day").applyInPandasWithState(step, OUT, "seen long", "append", "EventTimeTimeout")
 
 
-def late_rows(run) -> int:
-    """Rows that a running or finished query has dropped because they came behind the watermark."""
-    return sum(s.get("numRowsDroppedByWatermark", 0) for p in run.recentProgress for s in p["stateOperators"])
-
-
 def incremental_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     """user_id, day, event_id and position of every event, from a run over all events that are there now."""
     ensure_checkpoint_dir(spark)
     folder = f"{spark.sparkContext.getCheckpointDir()}/incremental-{uuid4().hex}"
-    nodes = encode_incrementally(event_stream(spark, sf_dir))
-    nodes.writeStream.outputMode("append").option("checkpointLocation", f"{folder}/progress").trigger(availableNow=True).format("parquet").start(f"{folder}/nodes").awaitTermination()
-    out = spark.read.schema(nodes.schema).parquet(f"{folder}/nodes").filter("token = 'elem:event'")
+    # in one trigger: files need not be in the order of their times
+    out = backfill(encode_incrementally(event_stream(spark, sf_dir, None)), folder).filter("token = 'elem:event'")
     return out.select("user_id", F.col("day").cast("string").alias("day"), F.col("node_key").cast("long").alias("event_id"), "begin")

@@ -20,11 +20,26 @@ from treematch.tree import QueryTree
 DELAY, DAY = "1 hour", "1 day"
 
 
-def event_stream(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -> DataFrame:
-    """The events table as a stream of files."""
+def event_stream(spark: SparkSession, sf_dir: str, files_per_trigger: int | None = 1) -> DataFrame:
+    """The events table as a stream of files; with None, all files that are there come in one trigger."""
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(f"{sf_dir}/events.parquet*")
-    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
+    reader = spark.readStream.schema(schema)
+    reader = reader if files_per_trigger is None else reader.option("maxFilesPerTrigger", files_per_trigger)
+    return reader.parquet(f"{sf_dir}/events.parquet*").withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def late_rows(run) -> int:
+    """Rows that a running or finished query has dropped because they came behind the watermark."""
+    return sum(s.get("numRowsDroppedByWatermark", 0) for p in run.recentProgress for s in p["stateOperators"])
+
+
+def backfill(rows: DataFrame, folder: str) -> DataFrame:
+    """What a run over all that is there now puts out, reread; it fails if the watermark dropped rows."""
+    run = rows.writeStream.outputMode("append").option("checkpointLocation", f"{folder}/progress").trigger(availableNow=True).format("parquet").start(f"{folder}/rows")
+    run.awaitTermination()
+    if late := late_rows(run):
+        raise RuntimeError(f"{late} rows came behind the watermark")
+    return rows.sparkSession.read.schema(rows.schema).parquet(f"{folder}/rows")
 
 
 def closed_days(events: DataFrame, delay: str = DELAY) -> DataFrame:
@@ -65,10 +80,8 @@ def session_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     """user_id, day, n_events and the day node's end for each day closed by a run over all events that are there now."""
     ensure_checkpoint_dir(spark)
     folder = f"{spark.sparkContext.getCheckpointDir()}/sessions-{uuid4().hex}"
-    days = closed_days(event_stream(spark, sf_dir))
-    run = days.writeStream.outputMode("append").option("checkpointLocation", f"{folder}/progress").trigger(availableNow=True).format("parquet").start(f"{folder}/days")
-    run.awaitTermination()
-    done = spark.read.schema(days.schema).parquet(f"{folder}/days")
+    # in one trigger: files need not be in the order of their times
+    done = backfill(closed_days(event_stream(spark, sf_dir, None)), folder)
     tops = encode_days(done).filter("token = 'elem:day'").select("doc_id", "end")
     keyed = done.select("user_id", "day", F.size("events").cast("long").alias("n_events"), (F.col("user_id") * 100000 + F.unix_date("day")).alias("doc_id"))
     return keyed.join(tops, "doc_id").select("user_id", F.col("day").cast("string").alias("day"), "n_events", "end")
