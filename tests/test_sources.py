@@ -3,6 +3,7 @@ from __future__ import annotations
 import pytest
 
 from treematch.operators.joins import laminar_check, with_paths
+from treematch.plans import operator_queries
 from treematch.sources import corpus, nodes_from_html, nodes_from_json, nodes_from_xml
 from treematch.sources.markup import parse_html, parse_json, parse_xml
 
@@ -64,3 +65,12 @@ def test_paths_and_check(spark):
     assert some.path[-1] == "li"
     assert len(some.dewey) == len(some.path) == some.level == len(some.ancestors) + 1
     assert some.ancestors[-1] == some.parent_begin
+
+
+def test_long_tag_names_are_whole(spark, tmp_path):
+    names = ["t" * 1200 + end for end in "ab"]
+    html = "<html><body>" + "".join(f"<{n}>x</{n}>" for n in names) + "</body></html>"
+    spark.createDataFrame([(1, "u", html)], "page_id long, url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    assert set(names) <= {r.tag for r in operator_queries.m04_encode_pages(spark, str(tmp_path)).collect()}
+    counts = {r.tag: r.n for r in operator_queries.o19_tag_counts(spark, str(tmp_path)).collect()}
+    assert [counts.get(n) for n in names] == [1, 1]

@@ -49,7 +49,7 @@ def m04_encode_trade(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query
 def m04_encode_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return corpus(spark, sf_dir, "page").filter("kind = 'elem'").select(F.col("doc_id").alias("page_id"), F.substring("token", 6, 1000).alias("tag"), "begin", "end", "level", "parent_begin")
+    return corpus(spark, sf_dir, "page").filter("kind = 'elem'").select(F.col("doc_id").alias("page_id"), F.expr("substring(token, 6)").alias("tag"), "begin", "end", "level", "parent_begin")
 
 
 @query
@@ -231,13 +231,13 @@ def o18_interval_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query
 def o19_tag_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = corpus(spark, sf_dir, "page").filter("kind = 'elem'")
-    return rows.groupBy(F.substring("token", 6, 1000).alias("tag")).agg(F.count("*").alias("n"), F.count_distinct("doc_id").alias("n_pages"))
+    return rows.groupBy(F.expr("substring(token, 6)").alias("tag")).agg(F.count("*").alias("n"), F.count_distinct("doc_id").alias("n_pages"))
 
 
 @query
 def o21_rollup_tags(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = corpus(spark, sf_dir, "page").filter("token in ('elem:p', 'elem:b', 'elem:li')")
-    out = rows.withColumn("tag", F.substring("token", 6, 1000)).rollup("tag", "level").agg(F.count("*").alias("n"))
+    out = rows.withColumn("tag", F.expr("substring(token, 6)")).rollup("tag", "level").agg(F.count("*").alias("n"))
     return out.select(F.coalesce("tag", F.lit("(all)")).alias("tag"), F.coalesce("level", F.lit(0)).alias("level"), "n")
 
 
