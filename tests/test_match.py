@@ -115,3 +115,9 @@ def test_stream_equals_batch(spark, tmp_path):
     days = closed_days(events).filter(F.col("day").cast("timestamp") + F.expr("interval 1 day") <= F.lit(latest) - F.expr("interval 1 hour"))
     batch = twig_match(TreeIndex(encode_days(days)), tree)
     assert tuples(spark.read.parquet(out)) == tuples(batch)
+
+
+def test_cost_tables_compare_every_level_and_keyword_workload():
+    from treematch.plans import workloads
+
+    assert {n for n in workloads.PATTERNS if n.startswith(("w04", "w05", "w06"))} <= set(workloads.MOVE_QUERIES)

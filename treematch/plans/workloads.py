@@ -103,7 +103,9 @@ def w10_recursive_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pp.union(bpb).withColumnRenamed("doc_id", "page_id")
 
 
-MOVE_QUERIES = ("w04_levels2", "w04_levels3", "w02_twig_trade", "w03_chain_trade", "w05_keywords2_pages", "w06_keywords5_pages")
+MOVE_QUERIES = (
+    "w04_levels2", "w04_levels3", "w04_levels4", "w02_twig_trade", "w03_chain_trade", "w05_keywords2_prose", "w05_keywords2_pages", "w06_keywords5_pages", "w06_keywords5_dialog",
+)
 ALGOS = ("virtual", "edge_repair", "local_seek", "local_step")
 COUNTS = ("physical", "virtual", "opens", "back", "skipped")
 
