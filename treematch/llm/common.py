@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from treematch.runtime import checkpoint, ensure_checkpoint_dir, ship
 
-__all__ = ["aside", "checkpoint", "ensure_checkpoint_dir", "hash128", "load", "lookup", "ship", "unit"]
+__all__ = ["aside", "checkpoint", "ensure_checkpoint_dir", "hash128", "load", "lookup", "parts", "ship", "unit"]
 
 #: A key is heavy if it holds more than this share of the looked-up rows, so at most HEAVY keys can be.
 HEAVY = 2000
@@ -31,6 +34,17 @@ def hash128(*cols: Column | str) -> list[Column]:
     return [F.xxhash64(F.lit(seed), *cols) for seed in (101, 7919)]
 
 
+def parts(sizes: np.ndarray, rows: int, total: int) -> Iterator[tuple[int, int]]:
+    """(start, length) of consecutive stretches of at most `rows` rows, and of at most `total` in size unless a single row is larger."""
+    ends = np.cumsum(sizes, dtype=np.int64)
+    at = 0
+    while at < len(ends):
+        before = ends[at - 1] if at else 0
+        to = max(at + 1, min(at + rows, int(np.searchsorted(ends, before + total, side="right"))))
+        yield at, to - at
+        at = to
+
+
 def unit(h: Column) -> Column:
     """A 64-bit hash as a double in [0, 1)."""
     return F.shiftrightunsigned(h, 11) / F.lit(float(1 << 53))

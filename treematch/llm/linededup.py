@@ -6,7 +6,8 @@ Only hashes and positions are shuffled for the count; texts move once, to meet t
 
 Defined cases: a null or empty text is one empty line; a key under `min_chars` code points (the empty key at least) is never
 dropped; a document is a distinct (id, text), so identical rows count once and all get the same result; null ids are ids of
-their own; other columns of the input are ignored; an empty table gives an empty result.
+their own; other columns of the input are ignored; an empty table gives an empty result. A text of very many lines costs time and
+memory in proportion to its lines; its lines are rows of the shuffle, but the text and its dropped positions meet in one row.
 """
 
 from __future__ import annotations
@@ -39,17 +40,27 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         return F.when(F.length(key) >= max(1, min_chars), F.struct(*[h.alias(n) for h, n in zip(hash128(key), ("a", "b"), strict=True)]))
 
     hashes = checkpoint(base.select("row_a", "row_b", F.transform(lines, hashed).alias("keys")))  # read twice, computed once
-    seen = hashes.select("row_a", "row_b", F.explode(F.array_distinct("keys")).alias("k")).filter("k is not null")
-    counted = seen.groupBy(F.col("k.a").alias("a"), F.col("k.b").alias("b"))
+    # lists of plain longs are told apart by hash sets, in time that follows their length; both keep first occurrences in order,
+    # so they pair up again, unless two keys of one text agree in 64 bits
+    first_a, first_b = F.array_distinct("keys.a"), F.array_distinct("keys.b")
+    own = F.when(F.size(first_a) == F.size(first_b), F.arrays_zip(first_a.alias("a"), first_b.alias("b"))).otherwise(F.array_distinct("keys"))
+    seen = hashes.select("row_a", "row_b", F.inline(own).alias("a", "b")).filter("a is not null")
+    counted = seen.groupBy("a", "b")
     # a row hash of 64 bits tells a hash's documents apart; repeated rows are the only ones that share it
-    repeated = base.groupBy("row_a", "row_b").count().filter("count > 1").limit(1).count() > 0
+    again = base.groupBy("row_a", "row_b").agg(F.count("*").alias("copies"))
+    repeated = again.filter("copies > 1").limit(1).count() > 0
     counted = counted.agg(F.count_distinct("row_a", "row_b").alias("n")) if repeated else counted.agg(F.count("*").alias("n"))
     frequent = checkpoint(counted.filter(F.col("n") >= min_docs).withColumn("drop", F.lit(True)))
     placed = hashes.select("row_a", "row_b", F.posexplode("keys").alias("pos", "k")).filter("k is not null")
     placed = placed.select("row_a", "row_b", "pos", F.col("k.a").alias("a"), F.col("k.b").alias("b"))
     dropped = lookup(placed, frequent, ["a", "b"], "n", F.xxhash64("row_a", "pos"), "drop").filter("drop")
     dropped = dropped.groupBy("row_a", "row_b").agg(F.collect_set("pos").alias("gone"))
-    out = base.join(dropped, ["row_a", "row_b"], "left").withColumn("lines", lines)
+    if repeated:  # a row repeated very often must not meet its positions in one task
+        dropped = checkpoint(dropped.join(again, ["row_a", "row_b"]))
+        out = lookup(base.withColumn("at", F.monotonically_increasing_id()), dropped, ["row_a", "row_b"], "copies", F.xxhash64("at"), "gone").drop("at")
+    else:
+        out = base.join(dropped, ["row_a", "row_b"], "left")
+    out = out.withColumn("lines", lines)
     stay = F.when(F.col("gone").isNull(), F.col("text")).otherwise(
         F.array_join(F.transform(F.array_except(F.sequence(F.lit(0), F.size("lines") - 1), F.col("gone")), lambda i: F.get("lines", i)), "\n")
     )
