@@ -7,11 +7,13 @@ heaviest entry unless an exception phrase (the word with its left or right neigh
 by length and absolute, and whether an entry at the cap is among them go through a logistic curve.
 
 Lexicon, exceptions and curve are learned from a bounded sample of labelled rows (`sample` documents of the smallest id
-hashes, never the held-out ones); every document is then scored over its whole text, in Arrow batches, without a shuffle.
+hashes, never the held-out ones, and at most `sample_bytes` of text); every document is then scored over its whole text, in
+Arrow batches, without a shuffle.
 
 Defined cases: null and empty texts score like texts without a match; labels that are null are not learned from; a training
 set with one class only gives its share as the score; repeated rows score alike; null ids pass through (and are never held
-out); other columns are ignored by `score_toxicity` and kept by `drop_toxic`; an empty table gives an empty result.
+out); other columns are ignored by `score_toxicity` and kept by `drop_toxic`; an empty table gives an empty result. A very long text is folded and matched whole, in memory that
+follows its length.
 """
 
 from __future__ import annotations
@@ -26,7 +28,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from treematch.llm.common import aside, ship
+from treematch.llm.common import aside, checkpoint, ship
 
 #: Look-alikes of Latin letters in the Greek and Cyrillic alphabets, and signs that stand for letters.
 LOOKALIKES = {"α": "a", "β": "b", "ε": "e", "ι": "i", "κ": "k", "ν": "v", "ο": "o", "ρ": "p", "τ": "t", "υ": "u", "χ": "x", "а": "a", "в": "b", "е": "e", "з": "3", "і": "i", "ї": "i", "ј": "j", "к": "k", "м": "m", "н": "h", "о": "o", "р": "p", "с": "c", "т": "t", "у": "y", "х": "x", "ѕ": "s", "ԁ": "d", "ɡ": "g", "ı": "i", "ł": "l", "ӏ": "l"}
@@ -155,13 +157,29 @@ def held_out(id_col: Column, mod: int, rest: int) -> Column:
     return F.coalesce(F.crc32(id_col.cast("string").cast("binary")) % mod == rest, F.lit(False))
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, mod: int, rest: int, sample: int, id_col: str = "doc_id", text_col: str = "text") -> list[tuple[str, int]]:
-    """Text and label of at most `sample` documents outside the held-out fold: ids are drawn first, by hash, then their texts."""
+def labelled_sample(
+    docs: DataFrame, labels: DataFrame, label: str, mod: int, rest: int, sample: int, id_col: str = "doc_id", text_col: str = "text", sample_bytes: int = 64 << 20,
+) -> list[tuple[str, int]]:
+    """Text and label of at most `sample` documents outside the held-out fold, at most `sample_bytes` of text in all.
+
+    Ids are drawn first, by hash, then their texts, one an id (the least by hash). In the order of ids a text that no longer fits
+    is left out whole.
+    """
     ids = labels.select(F.col(id_col).alias("__id"), F.col(label).alias("__y")).filter("__y is not null").filter(~held_out(F.col("__id"), mod, rest))
     ids = ids.filter("__id is not null").orderBy(F.xxhash64("__id"), "__id", "__y").limit(sample)
-    rows = docs.select(F.col(id_col).alias("__id"), F.col(text_col).alias("__text")).join(F.broadcast(ids), "__id")
-    found = rows.select("__id", F.col("__y").cast("int"), F.coalesce("__text", F.lit(""))).collect()
-    return [(t, y) for _, y, t in sorted(found)]
+    rows = docs.select(F.col(id_col).alias("__id"), F.coalesce(F.col(text_col), F.lit("")).alias("__text")).join(F.broadcast(ids), "__id")
+    rows = rows.groupBy("__id").agg(F.min("__y").cast("int").alias("__y"), F.min_by("__text", F.xxhash64("__text")).alias("__text"))
+    rows = checkpoint(rows)
+    sizes = sorted(tuple(r) for r in rows.select("__id", F.octet_length("__text")).collect())
+    room, chosen = sample_bytes, []
+    for i, size in sizes:
+        if size <= room:
+            room -= size
+            chosen.append(i)
+    if len(chosen) < len(sizes):
+        kept = docs.sparkSession.createDataFrame([(i,) for i in chosen], rows.select("__id").schema)
+        rows = rows.join(F.broadcast(kept), "__id")
+    return [(t, y) for _, y, t in sorted(tuple(r) for r in rows.select("__id", "__y", "__text").collect())]
 
 
 def train(docs: DataFrame, labels: DataFrame, sample: int = 6000, id_col: str = "doc_id", text_col: str = "text") -> ToxicityModel:
