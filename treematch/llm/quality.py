@@ -12,7 +12,8 @@ documents of the smallest id hashes, never held-out ones); every document is sco
 
 Defined cases: null and empty texts are one empty line; labels that are null are not learned from; a training set with one class
 only gives its share as the score; repeated rows score alike; null ids pass through (and are never held out); other columns
-are ignored; an empty table gives an empty result.
+are ignored; an empty table gives an empty result. A very long text is scored whole: features are held for a chunk of its lines, and two
+doubles for each line.
 """
 
 from __future__ import annotations
@@ -24,6 +25,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from treematch.llm.common import parts as slices
 from treematch.llm.common import ship
 from treematch.llm.toxicity import held_out, labelled_sample
 
@@ -36,44 +38,113 @@ for _i, _chars in enumerate(CLASSES):
     _CLASS[[ord(c) for c in _chars]] = _i
 OWN = 3 * (len(CLASSES) + 1) + 8
 WIDTH = 3 * OWN + 3
+#: Lines whose features are held at once, lines of a chain that advances by itself, and characters scored at once.
+LINES, LONGEST, CHARS = 16384, 4096, 1 << 22
 
 
-def line_features(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Features of every line, the first line of each text (with the end), and line lengths in bytes plus one."""
-    lines = [t.split("\n") for t in texts]
-    first = np.concatenate([[0], np.cumsum([len(x) for x in lines])]).astype(np.int64)
-    data = np.frombuffer("\n".join(texts).encode() + b"\n", dtype=np.uint8)
+def own_features(lines: list[str], again: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Features of each line by itself, and line lengths in bytes plus one; `again` marks lines that the text had before."""
+    data = np.frombuffer("\n".join(lines).encode() + b"\n", dtype=np.uint8)
     ends = np.flatnonzero(data == 10)
     starts = np.concatenate([[0], ends[:-1] + 1])
     size = (ends - starts).astype(np.float64)
     kinds = _CLASS[data]
     counts = np.stack([np.add.reduceat(kinds == k, starts, dtype=np.int64) for k in range(len(CLASSES) + 1)], axis=1).astype(np.float64)
     share = counts / np.maximum(size, 1)[:, None]
-    words = np.zeros(len(size))
-    unique = np.ones(len(size))
-    again = np.zeros(len(size))
-    at = 0
-    for doc in lines:
-        seen: set[str] = set()
-        for line in doc:
-            own = line.split()
-            words[at] = len(own)
-            if own:
-                unique[at] = len(set(own)) / len(own)
-                again[at] = line in seen
-                seen.add(line)
-            at += 1
+    split = [line.split() for line in lines]
+    words = np.array([len(x) for x in split], dtype=np.float64)
+    unique = np.array([len(set(x)) / len(x) if x else 1.0 for x in split])
     # the square root stretches small shares; a repeated word weighs by the line's length
     fixed = [np.log1p(size), np.log1p(words), size == 0, unique, np.where(words >= 8, 1 - unique, 0), (words >= 8) & (unique < 0.5), again, size / np.maximum(words, 1) / 10]
-    own = np.hstack([share, np.sqrt(share), share > 0.15, np.stack(fixed, axis=1).astype(np.float64)])
-    head = np.zeros(len(size), dtype=bool)
+    return np.hstack([share, np.sqrt(share), share > 0.15, np.stack(fixed, axis=1).astype(np.float64)]), size + 1
+
+
+def lines_of(texts: list[str]) -> tuple[list[str], np.ndarray, np.ndarray]:
+    """All lines, the first line of each text (with the end), and whether a line that isn't blank stood in its text before."""
+    each = [t.split("\n") for t in texts]
+    again = []
+    for doc in each:
+        seen: set[int] = set()
+        for line in doc:
+            h = hash(line)
+            again.append(h in seen and not (line == "" or line.isspace()))
+            seen.add(h)
+    first = np.concatenate([[0], np.cumsum([len(x) for x in each])]).astype(np.int64)
+    return [line for doc in each for line in doc], first, np.array(again, dtype=bool)
+
+
+def edges(n: int, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    head, tail = np.zeros(n, dtype=bool), np.zeros(n, dtype=bool)
     head[first[:-1]] = True
-    tail = np.zeros(len(size), dtype=bool)
     tail[first[1:] - 1] = True
+    return head, tail
+
+
+def line_features(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Features of every line and its neighbours, the first line of each text (with the end), and line lengths in bytes plus one."""
+    lines, first, again = lines_of(texts)
+    own, size = own_features(lines, again)
+    head, tail = edges(len(lines), first)
     before, after = np.zeros_like(own), np.zeros_like(own)
     before[1:], after[:-1] = own[:-1], own[1:]
     before[head], after[tail] = 0, 0
-    return np.hstack([own, before, after, head[:, None], tail[:, None], np.ones((len(size), 1))]), first, size + 1
+    return np.hstack([own, before, after, head[:, None], tail[:, None], np.ones((len(size), 1))]), first, size
+
+
+def line_scores(texts: list[str], weights: np.ndarray, shift: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """`line_features` times `weights` plus `shift`, with a chunk of lines' features in memory at a time."""
+    lines, first, again = lines_of(texts)
+    n = len(lines)
+    parts, sizes = np.zeros((n, 3)), np.zeros(n)
+    by_side = weights[: 3 * OWN].reshape(3, OWN).T
+    for at, count in slices(np.array([len(x) for x in lines], dtype=np.int64) + 1, LINES, LINES * 64):
+        own, sizes[at : at + count] = own_features(lines[at : at + count], again[at : at + count])
+        parts[at : at + count] = own @ by_side
+    head, tail = edges(n, first)
+    unary = parts[:, 0] + np.where(head, weights[-3], 0) + np.where(tail, weights[-2], 0) + weights[-1] + shift
+    unary[1:] += np.where(head[1:], 0, parts[:-1, 1])  # the line before
+    unary[:-1] += np.where(tail[:-1], 0, parts[1:, 2])
+    return unary, first, sizes
+
+
+def _step(pair: list[list[float]], x: float) -> float:
+    """Log odds of bad at the next line, its own score aside, from log odds x at this one."""
+    up = [max(pair[0][j], pair[1][j] + x) for j in (0, 1)]
+    return up[1] - up[0] + math.log((math.exp(pair[0][1] - up[1]) + math.exp(pair[1][1] + x - up[1])) / (math.exp(pair[0][0] - up[0]) + math.exp(pair[1][0] + x - up[0])))
+
+
+def marginals(unary: np.ndarray, first: np.ndarray, pair: np.ndarray) -> np.ndarray:
+    """Marginals of bad as `forward_backward` has them, from recursions on log odds: two doubles a line.
+
+    Chains of up to `LONGEST` lines advance together, longer ones by themselves.
+    """
+    sizes = np.diff(first)
+    ahead, back = unary.copy(), np.zeros(len(unary))
+    order = np.argsort(-sizes, kind="stable")
+    long = int(np.searchsorted(-sizes[order], -LONGEST, side="left"))
+    there, here = pair.tolist(), pair.T.tolist()
+    for i in order[:long]:
+        own = unary[first[i] : first[i + 1]].tolist()
+        out = [own[0]]
+        for u in own[1:]:
+            out.append(u + _step(there, out[-1]))
+        ahead[first[i] : first[i + 1]] = out
+        out = [0.0]
+        for u in own[:0:-1]:
+            out.append(_step(here, u + out[-1]))
+        back[first[i] : first[i + 1]] = out[::-1]
+    start, size = first[:-1][order[long:]], sizes[order[long:]]
+    longest = int(size[0]) if len(size) else 0
+    active = [int(np.searchsorted(-size, -t, side="left")) for t in range(longest + 1)]  # chains longer than t
+    for t in range(1, longest):
+        own = start[: active[t]] + t
+        x = ahead[own - 1]
+        ahead[own] = unary[own] + np.logaddexp(pair[0, 1], pair[1, 1] + x) - np.logaddexp(pair[0, 0], pair[1, 0] + x)
+    for t in range(longest - 2, -1, -1):
+        own = start[: active[t + 1]] + t
+        x = unary[own + 1] + back[own + 1]
+        back[own] = np.logaddexp(pair[1, 0], pair[1, 1] + x) - np.logaddexp(pair[0, 0], pair[0, 1] + x)
+    return 1 / (1 + np.exp(-np.clip(ahead + back, -700, 700)))
 
 
 def forward_backward(unary: np.ndarray, first: np.ndarray, pair: np.ndarray) -> tuple[np.ndarray, np.ndarray, float]:
@@ -120,8 +191,9 @@ class QualityModel:
 
     def raw(self, texts: list[str]) -> np.ndarray:
         """Log odds of the length-weighted mean marginal of good lines."""
-        x, first, size = line_features(texts)
-        bad, _, _ = forward_backward(((x - self.mean) / self.spread) @ self.weights, first, self.pair)
+        scaled = self.weights / self.spread
+        unary, first, size = line_scores(texts, scaled, -float(self.mean @ scaled))
+        bad = marginals(unary, first, self.pair)
         good = np.add.reduceat((1 - bad) * size, first[:-1]) / np.add.reduceat(size, first[:-1])
         good = np.clip(good, 1e-6, 1 - 1e-6)
         return np.log(good / (1 - good))
@@ -192,10 +264,12 @@ def score_quality(docs: DataFrame, model: QualityModel, id_col: str = "doc_id",
 
     def score(batches):
         import pyarrow as pa
+        import pyarrow.compute as pc
 
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
+            sizes = pc.binary_length(batch.column(1)).to_numpy()
+            for at, count in slices(sizes, 256, CHARS):
+                part = batch.slice(at, count)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(model.score(part.column(1).to_pylist()))], names=["doc_id", "score"])
 
     out = base.mapInArrow(score, f"doc_id {kind}, score double")
