@@ -3,14 +3,15 @@
 Texts are cut into pre-tokens; the distinct new ones of a chunk lie end to end in one numpy array of symbols with the bounds
 of each sequence beside it. In every round each sequence finds its lowest-ranked adjacent pair and merges all of that pair's
 occurrences at once; sequences without a known pair leave. What is left of a sequence is its token count. Counts of
-pre-tokens are kept for later chunks in a table of bounded size, and a single pre-token beyond `LONG` bytes, for which rounds
-over whole sequences would be quadratic, is merged with a heap in the same order.
+pre-tokens are kept for later chunks in a table of bounded size. A single pre-token beyond `LONG` bytes goes through the same
+rounds by itself, with the places of each pair kept by rank, so that a round touches only what it merges.
 
 The vocabulary file is a parameter: a JSON file of the `tokenizers` library with a byte-level BPE model. Its special tokens
 are found in the text first and count one each, as that library does by default; no other tokens are added.
 
 Defined cases: a null text counts as empty (0 bytes, 0 tokens); null ids and repeated rows pass through; very long texts are
-cut into pre-tokens a slice at a time; other columns are ignored; an empty table gives an empty result.
+cut into pre-tokens a slice at a time; a pre-token without any break takes some 40 bytes of memory a byte; other columns are ignored;
+an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -51,7 +52,7 @@ class BytePairCounter:
         order = np.argsort(keys, kind="stable")
         self.keys, self.ranks = keys[order], order
         self.made = np.array([vocab[a + b] for a, b in merges], dtype=np.int64)
-        self.rank_of = {int(k): r for r, k in reversed(list(enumerate(keys)))}
+        self.sides = [(vocab[a], vocab[b]) for a, b in merges]
         special = [t["content"] for t in model.get("added_tokens", [])]
         self.special = regex.compile("|".join(map(regex.escape, sorted(special, key=len, reverse=True)))) if special else None
         self.pattern = regex.compile(PATTERN)
@@ -88,31 +89,56 @@ class BytePairCounter:
         return left
 
     def merged_long(self, piece: bytes) -> int:
-        """The same order of merges over a linked list and a heap, for one long sequence."""
-        symbols = self.base[np.frombuffer(piece, dtype=np.uint8)].tolist()
-        n = len(symbols)
-        after, before = [*range(1, n), -1], [-1, *range(n - 1)]
-        alive = [True] * n
-        heap: list[tuple[int, int, int, int]] = []
-
-        def offer(i: int) -> None:
-            if i >= 0 and after[i] >= 0 and (r := self.rank_of.get(symbols[i] << 32 | symbols[after[i]])) is not None:
-                heapq.heappush(heap, (r, i, symbols[i], symbols[after[i]]))
-
-        for i in range(n - 1):
-            offer(i)
+        """Surviving symbols of one long sequence: a linked list in arrays, and the places of each pair by rank.
+
+        A merge makes only pairs of later ranks, so every rank's places are complete when its round comes.
+        """
+        n, none = len(piece), len(self.ranks)
+        symbols = self.base[np.frombuffer(piece, dtype=np.uint8)].astype(np.int32)
+        after, before = np.arange(1, n + 1, dtype=np.int32), np.arange(-1, n - 1, dtype=np.int32)
+        places: dict[int, list[np.ndarray]] = {}
+        waiting: list[int] = []
+
+        def offer(at: np.ndarray) -> None:
+            """File the pairs that begin at `at` under their ranks."""
+            for i in range(0, len(at), 1 << 20):
+                left = at[i : i + (1 << 20)]
+                left = left[(left >= 0) & (after[left] < n)]
+                key = symbols[left].astype(np.int64) << 32 | symbols[after[left]]
+                found = np.minimum(np.searchsorted(self.keys, key), none - 1)
+                hit = self.keys[found] == key
+                rank, left = self.ranks[found[hit]], left[hit].astype(np.int32)
+                order = np.argsort(rank, kind="stable")
+                rank, left = rank[order], left[order]
+                cuts = np.flatnonzero(np.r_[True, rank[1:] != rank[:-1]][: len(rank)])
+                for r, part in zip(rank[cuts].tolist(), np.split(left, cuts[1:]), strict=True) if len(cuts) else ():
+                    if r not in places:
+                        places[r] = []
+                        heapq.heappush(waiting, r)
+                    places[r].append(part)
+
+        for i in range(0, n - 1, 1 << 20):
+            offer(np.arange(i, min(n - 1, i + (1 << 20)), dtype=np.int32))
         count = n
-        while heap:
-            r, i, a, b = heapq.heappop(heap)
-            j = after[i] if alive[i] else -1
-            if j < 0 or symbols[i] != a or symbols[j] != b:
+        while waiting:
+            r = heapq.heappop(waiting)
+            a, b = self.sides[r]
+            at = np.unique(np.concatenate(places.pop(r)))
+            at = at[(symbols[at] == a) & (after[at] < n)]  # a swallowed place has no symbol
+            at = at[symbols[after[at]] == b]
+            if a == b and len(at):  # in a run of overlapping occurrences every second one merges, from the left
+                fresh = np.r_[True, after[at[:-1]] != at[1:]]
+                begin = np.maximum.accumulate(np.where(fresh, np.arange(len(at)), 0))
+                at = at[(np.arange(len(at)) - begin) % 2 == 0]
+            if not len(at):
                 continue
-            symbols[i], alive[j], after[i] = int(self.made[r]), False, after[j]
-            if after[j] >= 0:
-                before[after[j]] = i
-            count -= 1
-            offer(before[i])
-            offer(i)
+            gone = after[at]
+            symbols[at], symbols[gone] = self.made[r], -1
+            after[at] = after[gone]
+            inner = after[at] < n
+            before[after[at][inner]] = at[inner]
+            count -= len(at)
+            offer(np.concatenate([before[at], at]))
         return count
 
     def learn(self, new: Iterable[str]) -> None:
