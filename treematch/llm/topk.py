@@ -1,11 +1,12 @@
 """Exact top-k search by inner product: tiled matrix products of queries and shards of candidates.
 
-Queries go out in waves of bounded size. Each task multiplies its candidates, a shard at a time, with the wave's queries, a
-block at a time; every tile yields its k best for each query by partial selection, which are merged into the task's running
-lists. The tasks' lists meet in a tree: first in a fixed number of branches, then in one list for each query.
+Candidates are dealt into groups of bounded bytes, and every query goes once to each group; so a group's task holds its candidates
+and multiplies them, a shard at a time, with a block of queries at a time. Every tile yields its k best for each query by partial
+selection, merged into the block's running lists. The groups' lists meet in a tree: first in a fixed number of branches, then in
+one list for each query. Nothing passes through the driver but two counts.
 
 Components are scaled and floored to integers, so scores are exact: tiles are computed in double precision where all sums stay
-under 2^53, else in integers of 64 bits. Ties go to the smaller id. Memory for a task: one shard, one wave, one tile.
+under 2^53, else in integers of 64 bits. Ties go to the smaller id. Memory for a task: one group (`group_bytes`), one block, one tile.
 
 Defined cases: vectors that are null, empty, hold a null or a non-finite component, or have a null id take no part; only
 vectors of equal length have a score; rows with the query's own id are no candidates; repeated query rows are answered each
@@ -14,16 +15,15 @@ under their id; repeated candidates each count; a query without candidates has n
 
 from __future__ import annotations
 
-from functools import reduce
 from math import ceil
 
 import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from treematch.llm.common import ship
+from treematch.llm.common import checkpoint, ship
 
-SHARD, BLOCK = 8192, 1024
+SHARD, BLOCK, FAN = 8192, 1024, 64
 
 
 def integer_vectors(rows: DataFrame, id_col: str, vec_col: str, scale: int) -> DataFrame:
@@ -56,8 +56,8 @@ def merge_lists(scores: np.ndarray, ids: np.ndarray, k: int) -> tuple[np.ndarray
     return np.take_along_axis(scores, at, axis=1), np.take_along_axis(ids, at, axis=1)
 
 
-class WaveSearch:
-    """The running lists of one wave's queries of one length."""
+class BlockSearch:
+    """The running lists of one block of queries of one length."""
 
     def __init__(self, ids: np.ndarray, vectors: np.ndarray, k: int) -> None:
         self.ids, self.vectors, self.k = ids, vectors, k
@@ -89,64 +89,59 @@ class WaveSearch:
         return q[held], self.found[held], self.scores[held].astype(np.int64)
 
 
-def _search(candidates: DataFrame, wave: list[tuple[int, list[int]]], k: int) -> DataFrame:
-    """query_row (its place in the wave), query_id, vec_id, score, task: each task's best."""
-    spark = candidates.sparkSession
-    ship(spark)
-    lengths = {len(v) for _, v in wave}
-    groups = {n: ([i for i, (_, v) in enumerate(wave) if len(v) == n]) for n in lengths}
-    sent = spark.sparkContext.broadcast(
-        {n: (np.array(at), np.array([wave[i][0] for i in at], dtype=np.int64), np.array([wave[i][1] for i in at], dtype=np.int64)) for n, at in groups.items()}
-    )
+def _tiles(placed: DataFrame, k: int) -> DataFrame:
+    """query_row, query_id, vec_id, score: each group's best. `placed` has group, query_row (-1 for candidates), vec_id, v."""
+    ship(placed.sparkSession)
 
     def task(batches):
         import pyarrow as pa
-        from pyspark import TaskContext
-
-        wave = {n: (at, WaveSearch(ids, vectors, k)) for n, (at, ids, vectors) in sent.value.items()}
-        held: dict[int, list] = {n: [] for n in wave}
-
-        def flush(n: int) -> None:
-            ids, vectors = (np.concatenate(x) for x in zip(*held[n], strict=True))
-            held[n] = []
-            for at in range(0, len(ids), SHARD):
-                wave[n][1].shard(ids[at : at + SHARD], vectors[at : at + SHARD])
 
+        group, held = None, {}
+        shards: dict[int, list[tuple[np.ndarray, np.ndarray]]] = {}
         for batch in batches:
-            ids, vectors = batch.column(0).to_numpy(), batch.column(1)
+            groups, rows, ids = (batch.column(i).to_numpy() for i in range(3))
+            vectors = batch.column(3)
             sizes = vectors.value_lengths().to_numpy()
             flat, ends = vectors.flatten().to_numpy(), np.cumsum(sizes)
-            for n in np.unique(sizes):
-                if n in wave:
-                    own = np.flatnonzero(sizes == n)
-                    held[n].append((ids[own], flat[(ends[own] - n)[:, None] + np.arange(n)]))
-                    if sum(len(x) for x, _ in held[n]) >= SHARD:
-                        flush(n)
-        for n in wave:
-            if held[n]:
-                flush(n)
-            at, search = wave[n]
-            q, found, scores = search.rows()
-            me = np.full(len(q), TaskContext.get().partitionId(), dtype=np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (at[q].astype(np.int64), search.ids[q], found, scores, me)], names=["query_row", "query_id", "vec_id", "score", "task"])
-
-    return candidates.mapInArrow(task, "query_row long, query_id long, vec_id long, score long, task long")
-
-
-def top_k(rows: DataFrame, is_query: Column, k: int = 10, id_col: str = "vec_id", vec_col: str = "embedding", scale: int = 1024, wave_rows: int = 32768) -> DataFrame:
+            cuts = np.flatnonzero(np.r_[True, (groups[1:] != groups[:-1]) | ((rows[1:] < 0) != (rows[:-1] < 0))]) if len(groups) else []
+            for a, b in zip(cuts, [*cuts[1:], len(groups)], strict=True):
+                if groups[a] != group:
+                    group, held, shards = groups[a], {}, {}
+                for n in np.unique(sizes[a:b]):
+                    own = a + np.flatnonzero(sizes[a:b] == n)
+                    part = flat[(ends[own] - n)[:, None] + np.arange(n)]
+                    if rows[a] < 0:  # candidates come first
+                        held.setdefault(n, []).append((ids[own], part))
+                        continue
+                    if n in held:
+                        whole = [np.concatenate(x) for x in zip(*held.pop(n), strict=True)]
+                        shards[n] = [(whole[0][i : i + SHARD], whole[1][i : i + SHARD]) for i in range(0, len(whole[0]), SHARD)]
+                    for at in range(0, len(own) if n in shards else 0, BLOCK):
+                        block = own[at : at + BLOCK]
+                        search = BlockSearch(ids[block], part[at : at + BLOCK], k)
+                        for shard in shards[n]:
+                            search.shard(*shard)
+                        q, found, scores = search.rows()
+                        yield pa.RecordBatch.from_arrays([pa.array(x) for x in (rows[block][q], search.ids[q], found, scores)], names=["query_row", "query_id", "vec_id", "score"])
+
+    lists = placed.mapInArrow(task, "query_row long, query_id long, vec_id long, score long")
+    return lists.withColumn("branch", F.pmod(F.spark_partition_id(), F.lit(FAN)))
+
+
+def top_k(rows: DataFrame, is_query: Column, k: int = 10, id_col: str = "vec_id", vec_col: str = "embedding", scale: int = 1024, group_bytes: int = 64 << 20, group_rows: int = 16 * SHARD) -> DataFrame:
     """query_id, rank (from 1), vec_id, score: each query's k best among all other rows of `rows`."""
     vectors = integer_vectors(rows, id_col, vec_col, scale)
-    queries = integer_vectors(rows.filter(is_query), id_col, vec_col, scale)
-    waves = max(1, ceil(queries.count() / (wave_rows / 2)))  # by hash, so half full on average
-    parts = []
-    for w in range(waves):
-        wave = [(i, v) for i, v in queries.filter(F.pmod(F.xxhash64("vec_id"), F.lit(waves)) == w).collect()]
-        parts.append(_search(vectors, sorted(wave), k).withColumn("wave", F.lit(w)))
-    lists = reduce(DataFrame.unionByName, parts)
-    fan = 64  # branches of the tree
+    n, values = vectors.agg(F.count("*"), F.coalesce(F.sum(F.size("v")), F.lit(0))).first()
+    groups = max(1, ceil(8 * values / group_bytes), ceil(n / group_rows))
+    # a row's number pins a query through the shuffle: ids may repeat
+    queries = checkpoint(integer_vectors(rows.filter(is_query), id_col, vec_col, scale).withColumn("query_row", F.monotonically_increasing_id()))
+    own = F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(groups)).cast("int")  # by place, so equal vectors spread
+    placed = vectors.select(own.alias("group"), F.lit(-1).cast("long").alias("query_row"), "vec_id", "v")
+    placed = placed.unionByName(queries.select(F.explode(F.sequence(F.lit(0), F.lit(groups - 1))).alias("group"), "query_row", "vec_id", "v"))
+    lists = _tiles(placed.repartition(groups, "group").sortWithinPartitions("group", "query_row"), k)
     best = F.slice(F.array_sort(F.collect_list(F.struct((-F.col("score")).alias("less"), "vec_id"))), 1, k)
-    keys = ["wave", "query_row", "query_id"]
-    level = lists.groupBy(*keys, F.pmod("task", F.lit(fan)).alias("branch")).agg(best.alias("best")).select(*keys, F.explode("best").alias("b")).select(*keys, "b.*")
-    level = level.withColumn("score", -F.col("less"))
-    out = level.groupBy(*keys).agg(best.alias("best")).select("query_id", F.posexplode("best").alias("pos", "b"))
+    keys = ["query_row", "query_id"]
+    if groups > FAN:  # branches of the tree
+        lists = lists.groupBy(*keys, "branch").agg(best.alias("best")).select(*keys, F.explode("best").alias("b")).select(*keys, (-F.col("b.less")).alias("score"), F.col("b.vec_id").alias("vec_id"))
+    out = lists.groupBy(*keys).agg(best.alias("best")).select("query_id", F.posexplode("best").alias("pos", "b"))
     return out.select("query_id", (F.col("pos") + 1).alias("rank"), F.col("b.vec_id").alias("vec_id"), (-F.col("b.less")).alias("score"))
