@@ -12,7 +12,8 @@ always zero, and the writer's line separator supplies that byte. `records_per_fi
 Defined cases: a null or empty payload has length 0 and the digest of no bytes; records with equal payloads of at least
 `min_bytes` bytes have the one with the largest id as original (rows that share that id and payload are all responses); null
 ids are smallest; a null or odd URL is percent-encoded or replaced by urn:page:<id>; repeated rows give a record each;
-other columns are not archived; an empty table gives an archive without records.
+other columns are not archived; an empty table gives an archive without records. A very long payload is packed and read back whole, one
+record at a time.
 """
 
 from __future__ import annotations
@@ -60,8 +61,8 @@ def record_id(page_id: int | None, digest: str, kind: str) -> str:
 
 
 def record(page_id: int | None, url: str | None, digest: str, size: int, payload: bytes, refers: dict | None, date: str) -> bytes:
-    """`digest` (hex) and `size` are those of the full payload, which a revisit leaves out."""
-    digest = base64.b32encode(bytes.fromhex(digest)).decode()
+    """`digest` (40 hexadecimal digits, or base32) and `size` are those of the full payload, which a revisit leaves out."""
+    digest = base64.b32encode(bytes.fromhex(digest)).decode() if len(digest) == 40 else digest
     http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {size}\r\n\r\n".encode()
     kind = "revisit" if refers else "response"
     block = http if refers else http + payload
@@ -204,8 +205,7 @@ def resolve_revisits(spark: SparkSession, source: str, target: str, min_bytes: i
 
     A chosen original that was a revisit takes the payload from a response of the same digest; only such rows are joined.
     """
-    unhex = F.udf(lambda d: base64.b32decode(d).hex(), "string")
-    found = read_archives(spark, source, payloads=True).withColumns({"digest": unhex("payload_digest"), "size": F.col("payload_bytes")})
+    found = read_archives(spark, source, payloads=True).withColumnsRenamed({"payload_digest": "digest", "payload_bytes": "size"})
     donors = found.filter("record_type = 'response'").select("digest", F.col("payload").alias("given")).dropDuplicates(["digest"])
     rows = resolve(found.select("page_id", "url", "digest", "size", "payload"), min_bytes)
     need = F.col("payload").isNull() & F.col("refers").isNull()
