@@ -12,7 +12,8 @@ Its time grows with the number of blocks (rows over `block`). Turns reach the ro
 
 Defined cases: a null source is a source of its own; sources without a weight, or of weight 0, follow when all others have
 ended, in equal shares; ties of deadlines go to the source that sorts first; repeated rows each take a place; null ids and
-texts are hashed as nulls; other columns are kept by `mixed_order`; an empty table gives an empty result.
+texts are hashed as nulls; other columns are kept by `mixed_order`; an empty table gives an empty result. Texts are hashed whole
+and only moved by `mixed_order`; rows that share source, id and text are numbered in one task.
 """
 
 from __future__ import annotations
@@ -131,7 +132,8 @@ def mix(
     made = ["mix_source", "mix_block", "mix_slot", "mix_release", "mix_deadline", "mix_position"]
     source = F.coalesce(F.col(own[source_col]).cast("string"), F.lit(NULL))
     rows = rows.withColumns({"mix_source": source, "__h": F.xxhash64(F.lit(23), own[id_col]), "__t": F.xxhash64(F.lit(29), own[text_col])})
-    rows = rows.withColumn("__b", F.floor(unit(F.col("__h")) * buckets).cast("int"))
+    # the id and the text, so that rows without an id, or under one, spread over the buckets
+    rows = rows.withColumn("__b", F.floor(unit(F.xxhash64("__h", "__t")) * buckets).cast("int"))
     counted = rows.groupBy("mix_source", "__b").agg(F.count("*").alias("__n"))
     counts = {s: n for s, n in counted.groupBy("mix_source").agg(F.sum("__n")).collect()}
     weights = exact_weights({s: n**0.5 for s, n in counts.items()} if targets is None else {s: w for s, w in targets.items() if s in counts})
