@@ -6,8 +6,8 @@ the posterior probability that its similarity reaches the threshold, given the a
 below `tolerance`. What survives only decides which representatives are looked at together: they are grouped into connected
 components, all pairs of a component go through the same pruning, and the rest are verified exactly on their shingle sets.
 
-Groups of any size: members of a large bucket or component are dealt into chunks, and each pair of chunks is a task of its own
-(a tile), so no task holds a group and no pair becomes a row. Tiles give degrees and spanning edges, whose number follows the
+Groups of any size: members of a large bucket or component are dealt into chunks, by their number and, where texts are compared, by
+their tokens too, and each pair of chunks is a task of its own (a tile), so no task holds a group and no pair becomes a row. Tiles give degrees and spanning edges, whose number follows the
 members; classes are then found by alternating star contractions on the executors. With 42 bands of 6 values a pair
 at the threshold of 0.8 is missed as a candidate with probability 3e-6, above it less; it is then still found if both texts are
 in one component.
@@ -15,7 +15,8 @@ in one component.
 Defined cases: a shingle is `size` consecutive tokens (runs of letters and digits, lower-cased), a text of fewer tokens is
 one shingle, a text without tokens has none and links to nothing; null texts count as empty; equal texts are one class,
 whatever their length; null ids and repeated rows are rows of their class like others; other columns are ignored by the report
-and kept by the filter; an empty table gives an empty result.
+and kept by the filter; an empty table gives an empty result. Very long texts are compared whole; a tile holds about `2 * TOKENS`
+token hashes, or two texts if these are longer.
 """
 
 from __future__ import annotations
@@ -23,16 +24,19 @@ from __future__ import annotations
 from collections.abc import Callable
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from treematch.llm.common import aside, checkpoint, hash128, lookup, ship
+from treematch.llm.common import parts as slices
 from treematch.llm.decontaminate import tokens
 from treematch.runtime import runs
 
 SIZE, THRESHOLD, TOLERANCE = 5, 0.8, 1e-7
 BANDS, ROWS = 42, 6
 BUCKET_CHUNK, CHUNK, BLOCK, SALTS, SLICE = 1024, 256, 42, 8, 65536
+#: Token hashes of a chunk of a tile, and of the texts that are sketched at once.
+TOKENS = 1 << 20
 #: Fixed value: an odd 64-bit multiplier (2^64 over the golden ratio) that mixes hashes.
 MIX = np.uint64(0x9E3779B97F4A7C15)
 
@@ -138,9 +142,9 @@ def matrix_of(column, width: int) -> np.ndarray:
     return np.frombuffer(b"".join(column.to_pylist()), dtype=np.uint8).reshape(-1, width)
 
 
-def tiled(rows: DataFrame, group: list[str], members: str, chunk: int) -> DataFrame:
-    """Rows repeated for the tiles of their group: lo, hi, side are added; `members` holds the group's size."""
-    m = F.ceil(F.col(members) / chunk).cast("int")
+def tiled(rows: DataFrame, m: Column) -> DataFrame:
+    """Rows repeated for the tiles of their group: lo, hi, side are added; `m` is the group's number of chunks."""
+    m = m.cast("int")
     own = F.pmod(F.xxhash64(F.lit(31), "node"), m).cast("int")
     out = rows.withColumn("side", own).withColumn("__j", F.explode(F.sequence(F.lit(0), m - 1)))
     return out.withColumns({"lo": F.least("side", "__j"), "hi": F.greatest("side", "__j")}).drop("__j")
@@ -178,7 +182,7 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 def sketched(docs: DataFrame, size: int, bands: int, rows: int) -> DataFrame:
-    """node, text_a, text_b, rep (least id), copies, sig (low bytes), bands: one row for each distinct text."""
+    """node, text_a, text_b, rep (least id), copies, n_toks, sig (low bytes), bands: one row for each distinct text."""
     ship(docs.sparkSession)
     count = bands * rows
     kind = docs.schema["doc_id"].dataType.simpleString()
@@ -188,8 +192,8 @@ def sketched(docs: DataFrame, size: int, bands: int, rows: int) -> DataFrame:
         import pyarrow as pa
 
         for batch in batches:
-            for at in range(0, batch.num_rows, 500):
-                part = batch.slice(at, 500)
+            for at, n in slices(batch.column(3).value_lengths().to_numpy(zero_copy_only=False), 500, TOKENS):
+                part = batch.slice(at, n)
                 toks = part.column(3)
                 flat, sizes = toks.flatten().to_numpy(zero_copy_only=False).view(np.uint64), toks.value_lengths().to_numpy(zero_copy_only=False)
                 h, offsets = shingle_hashes(flat, np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64), size)
@@ -202,10 +206,11 @@ def sketched(docs: DataFrame, size: int, bands: int, rows: int) -> DataFrame:
                 sig = np.zeros((len(full), count), dtype=np.uint8)
                 sig[full] = (values & 255).astype(np.uint8)
                 lists = pa.ListArray.from_arrays(np.concatenate([[0], np.cumsum(full * bands)]).astype(np.int32), pa.array(keys.view(np.int64).ravel()))
-                yield pa.RecordBatch.from_arrays([*part.columns[:3], pa.array([s.tobytes() for s in sig], type=pa.binary()), lists], names=["doc_id", "text_a", "text_b", "sig", "bands"])
+                columns = [*part.columns[:3], pa.array(sizes.astype(np.int64)), pa.array([s.tobytes() for s in sig], type=pa.binary()), lists]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "text_a", "text_b", "n_toks", "sig", "bands"])
 
-    made = ready.mapInArrow(sketch, f"doc_id {kind}, text_a long, text_b long, sig binary, bands array<long>")
-    made = made.groupBy("text_a", "text_b").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("sig").alias("sig"), F.first("bands").alias("bands"))
+    made = ready.mapInArrow(sketch, f"doc_id {kind}, text_a long, text_b long, n_toks long, sig binary, bands array<long>")
+    made = made.groupBy("text_a", "text_b").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), *[F.first(c).alias(c) for c in ("n_toks", "sig", "bands")])
     return checkpoint(made.withColumn("node", F.monotonically_increasing_id()))
 
 
@@ -214,7 +219,7 @@ def candidate_edges(reps: DataFrame, count: int, plan: list[tuple[int, int]]) ->
     banded = reps.select("node", F.posexplode("bands").alias("band", "key")).withColumn("band", F.col("band").cast("long"))
     buckets = checkpoint(banded.groupBy("key", "band").agg(F.count("*").alias("n")).filter("n > 1"))
     shared = lookup(banded, buckets, ["key", "band"], "n", F.xxhash64("node"), "n").filter("n is not null")
-    dealt = tiled(shared, ["key", "band"], "n", BUCKET_CHUNK).join(reps.select("node", "sig"), "node").select("key", "band", "lo", "hi", "node", "side", "sig")
+    dealt = tiled(shared, F.ceil(F.col("n") / BUCKET_CHUNK)).join(reps.select("node", "sig"), "node").select("key", "band", "lo", "hi", "node", "side", "sig")
 
     def compare(batches):
         import pyarrow as pa
@@ -269,14 +274,16 @@ def exact_pairs(sets: list[np.ndarray], a: np.ndarray, b: np.ndarray, threshold:
 
 def verified(docs: DataFrame, reps: DataFrame, comps: DataFrame, size: int, count: int, plan: list[tuple[int, int]], threshold: float, broadcast_rows: int = 100_000) -> DataFrame:
     """kind 0: (a, b) spanning edges of the links; kind 1: a and its number of links in a tile, b."""
-    sized = comps.groupBy("comp").agg(F.count("*").alias("members"))
-    placed = checkpoint(comps.join(sized, "comp").join(reps.select("node", "text_a", "text_b", "rep", "sig"), "node"))
-    few = placed.count() <= broadcast_rows
-    side = placed.withColumnRenamed("rep", "__rep")
-    side = F.broadcast(side) if few else side
-    texts = docs.join(side, ["text_a", "text_b"]).filter(F.col("doc_id").eqNullSafe(F.col("__rep")))
-    texts = texts.select("comp", "members", "node", "sig", F.transform(tokens(F.col("text")), lambda t: F.xxhash64(t)).alias("toks"))
-    dealt = tiled(texts, ["comp"], "members", CHUNK).select("comp", "lo", "hi", "node", "side", "sig", "toks")
+    own = comps.join(reps.select("node", "text_a", "text_b", "rep", "n_toks", "sig"), "node")
+    sized = own.groupBy("comp").agg(F.greatest(F.ceil(F.count("*") / CHUNK), F.ceil(F.sum("n_toks") / TOKENS)).alias("chunks"))
+    # the row of a text's least id stands for it: copies under other ids have another key and meet nothing
+    row = F.xxhash64(F.lit(37), "text_a", "text_b", "doc_id")
+    side = own.join(sized, "comp").withColumn("doc_id", F.col("rep")).select("comp", "chunks", "node", "sig", F.col("text_a").alias("__a"), F.col("text_b").alias("__b"), row.alias("__row"))
+    side = checkpoint(side)
+    side = F.broadcast(side) if side.count() <= broadcast_rows else side  # at some 0.4 KB a row
+    texts = docs.withColumn("__row", row).join(side, "__row").filter("text_a = __a AND text_b = __b")
+    texts = texts.select("comp", "chunks", "node", "sig", F.transform(tokens(F.col("text")), lambda t: F.xxhash64(t)).alias("toks"))
+    dealt = tiled(texts, F.col("chunks")).select("comp", "lo", "hi", "node", "side", "sig", "toks")
 
     def verify(batches):
         import pyarrow as pa
@@ -311,7 +318,7 @@ def verified(docs: DataFrame, reps: DataFrame, comps: DataFrame, size: int, coun
 
 def classified(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SIZE, threshold: float = THRESHOLD, tolerance: float = TOLERANCE,
-    bands: int = BANDS, rows: int = ROWS,
+    bands: int = BANDS, rows: int = ROWS, broadcast_rows: int = 100_000,
 ) -> tuple[DataFrame, DataFrame]:
     """The rows as doc_id, text, text_a, text_b, and for each distinct text text_a, text_b, copies, found (what `near_duplicates` says of it)."""
     text = F.coalesce(F.col(text_col), F.lit(""))
@@ -320,7 +327,7 @@ def classified(
     plan = least_agreements(count, BLOCK, threshold, tolerance)
     reps = sketched(base, size, bands, rows)
     comps = checkpoint(components(candidate_edges(reps, count, plan)))
-    found = checkpoint(verified(base, reps, comps, size, count, plan, threshold))
+    found = checkpoint(verified(base, reps, comps, size, count, plan, threshold, broadcast_rows))
     classes = components(found.filter("kind = 0").select("a", "b"))
     links = found.filter("kind = 1").groupBy(F.col("a").alias("node")).agg(F.sum("b").alias("links"))
     own = reps.select("node", "text_a", "text_b", "rep", "copies").join(classes, "node", "left").join(links, "node", "left")
