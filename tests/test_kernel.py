@@ -10,7 +10,7 @@ import pytest
 from treematch.kernel.api import match, postings
 from treematch.tree import CHILD, And, Or, PathNode, QueryTree, UnsupportedPattern, node
 
-ALL = ("virtual", "edge_repair", "local_seek", "local_step")
+ALL = ("virtual", "edge_repair", "pair_repair", "local_seek", "local_step")
 
 
 def doc(spec):

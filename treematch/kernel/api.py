@@ -9,7 +9,7 @@ from treematch.kernel.cursor import Postings
 from treematch.kernel.state import KernelState
 from treematch.tree import QueryTree
 
-ALGORITHMS = ("virtual", "edge_repair", "local_seek", "local_step", "brute")
+ALGORITHMS = ("virtual", "edge_repair", "pair_repair", "local_seek", "local_step", "brute")
 
 
 def match(tree: QueryTree, lists: Mapping[str, Postings], algo: str = "virtual", ancestor_seek: bool = False, **options):

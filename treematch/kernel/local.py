@@ -2,7 +2,9 @@
 
 All share stacks, extension tests and enumeration with the virtual-move join, so only movement differs. `edge_repair` takes one
 violated edge of the smallest cursor's subtree and moves its two cursors alternately until the parent encloses the child;
-`local_seek` makes a single such seek and looks again; `local_step` does the same one posting at a time.
+`local_seek` makes a single such seek and looks again; `local_step` does the same one posting at a time. These three let a parent
+jump over what any of its children rules out, and to the end for nothing once a child has ended, which flatters them;
+`pair_repair` is edge repair by the two cursors of the edge alone, every move of which counts.
 """
 
 from __future__ import annotations
@@ -46,15 +48,25 @@ def violated(s: KernelState, q: int) -> list[tuple[int, int]]:
     return out
 
 
-def one_move(s: KernelState, p: int, c: int, step: bool) -> bool:
+def pair_target(s: KernelState, p: int, c: int) -> int:
+    """The position that p has to reach for the sake of c alone, or of the OR formula that c is an alternative in."""
+    k = up = c
+    while s.flat[up].parent != p:
+        up = s.flat[up].parent
+        if s.flat[up].kind == "or":
+            k = up
+    return target(s, k)
+
+
+def one_move(s: KernelState, p: int, c: int, mode: str) -> bool:
     """A single move on the edge, if one is safe."""
-    a, b = s.cursors[p], s.cursors[c]
-    reach = target(s, s.flat[p].kids[0])
-    if reach >= END:
+    a, b, step = s.cursors[p], s.cursors[c], mode == "local_step"
+    reach = pair_target(s, p, c) if mode == "pair_repair" else target(s, s.flat[p].kids[0])
+    if reach >= END and mode != "pair_repair":
         a.begin, a.end = END, END  # nothing can be enclosed any more: no move is needed
         return True
     if a.end < reach:
-        a.step() if step else a.seek(a.end + 1)
+        a.step() if step else a.seek(END if reach >= END else a.end + 1)
         return True
     if b.begin <= a.begin and not s.covered(c):
         b.step() if step else b.seek(s.inside_next(c))
@@ -66,16 +78,16 @@ def move(s: KernelState, q: int, mode: str) -> bool:
     edges = violated(s, q)
     while edges:
         p, c = s_edge = edges[0] if s.policy == "top_down" else edges[-1] if s.policy == "bottom_up" else _pick(s, edges)
-        if not one_move(s, p, c, mode == "local_step"):
+        if not one_move(s, p, c, mode):
             edges.remove(s_edge)
             continue
-        while mode == "edge_repair" and s.cursors[p].begin < END and s.cursors[c].begin < END and not s.contains(p, c) and c in broken(s, p, s.flat[p].kids[0]):
-            if not one_move(s, p, c, False):
+        while mode in ("edge_repair", "pair_repair") and s.cursors[p].begin < END and s.cursors[c].begin < END and not s.contains(p, c) and c in broken(s, p, s.flat[p].kids[0]):
+            if not one_move(s, p, c, mode):
                 break
         return True
     if not s.covered(q):  # the subtree nests but nothing stacked encloses q
         own, bound = s.cursors[q], s.inside_next(q)
-        if bound >= END:
+        if bound >= END and mode != "pair_repair":
             own.begin, own.end = END, END
         elif mode == "local_step":
             own.step()

@@ -2,5 +2,6 @@
 
 from treematch.operators.index import TreeIndex
 from treematch.operators.match import explain_match, match_moves, twig_anti, twig_exists, twig_match
+from treematch.operators.sinks import read_match, write_match
 
-__all__ = ["TreeIndex", "explain_match", "match_moves", "twig_anti", "twig_exists", "twig_match"]
+__all__ = ["TreeIndex", "explain_match", "match_moves", "read_match", "twig_anti", "twig_exists", "twig_match", "write_match"]

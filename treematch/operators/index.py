@@ -9,15 +9,17 @@ from uuid import uuid4
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from treematch.runtime import ship
 from treematch.sources.tables import POSTING, SPINE, has_spine, mark_spine
 
 
 @dataclass(frozen=True)
 class TreeIndex:
-    """A handle on postings; `path` is set once they are on disk."""
+    """A handle on postings; `path` is set once they are on disk, `bucketed` if a scan brings each document together."""
 
     postings: DataFrame
     path: str | None = None
+    bucketed: bool = False
 
     @property
     def spark(self) -> SparkSession:
@@ -40,6 +42,18 @@ class TreeIndex:
         writer = placed.write.mode(mode).partitionBy("shard").option("parquet.bloom.filter.enabled#token", "true")
         writer.option("parquet.bloom.filter.expected.ndv#token", "100000").option("parquet.block.size", str(32 << 20)).parquet(path)
 
+    def store(self, path: str, buckets: int = 16, table: str | None = None) -> TreeIndex:
+        """Bucketed by document (and segment) under `path`, sorted by token within a bucket: matching then needs no exchange at all.
+
+        The table lives in the session's catalog, the files at `path`; a document never spans buckets.
+        """
+        place = ["doc_id", "segment"] if has_spine(self.postings) else ["doc_id"]
+        table = table or f"tree_index_{uuid4().hex}"
+        placed = self.postings.select(*POSTING).repartition(buckets, *place)
+        writer = placed.write.format("parquet").mode("overwrite").option("path", path).option("parquet.bloom.filter.enabled#token", "true").option("parquet.bloom.filter.expected.ndv#token", "100000")
+        writer.bucketBy(buckets, *place).sortBy("token", "doc_id", "begin").saveAsTable(table)
+        return TreeIndex(self.spark.table(table).select(*POSTING), path, len(place) == 1)
+
     @staticmethod
     def read(spark: SparkSession, path: str) -> TreeIndex:
         return TreeIndex(spark.read.parquet(path).select(*POSTING), path)
@@ -68,15 +82,31 @@ class TreeIndex:
         return self.postings.groupBy("doc_id").agg(F.count("*").alias("n_postings"), F.max("level").alias("max_level"), F.max("end").alias("last"))
 
     def with_outer(self) -> DataFrame:
-        """Postings with outer_begin: the begin of the nearest enclosing posting of the same token, or -1.
+        """Postings with outer_begin: the begin of the nearest enclosing posting of the same token, or -1 (an ancestor link).
 
-        The candidates are chained: a posting's nearest encloser is the previous one if that is still open, else one of those
-        around it; a running array of open intervals per token and document finds it in one window pass.
+        Lists are walked once, in order, with a stack as deep as a token nests in itself.
         """
-        w = Window.partitionBy("token", "doc_id", "segment").orderBy("begin").rowsBetween(Window.unboundedPreceding, -1)
-        before = F.collect_list(F.struct("begin", "end")).over(w)
-        around = F.filter(before, lambda p: p["end"] >= F.col("end"))
-        return self.postings.withColumn("outer_begin", F.coalesce(F.array_max(F.transform(around, lambda p: p["begin"])), F.lit(-1).cast("long")))
+        ship(self.spark)
+        place = Window.partitionBy("token", "doc_id", "segment").orderBy("begin")
+        rows = self.postings.select(*POSTING).withColumn("outer_begin", F.row_number().over(place).cast("long"))
+
+        def link(batches):
+            import pyarrow as pa
+
+            open_: list[tuple[int, int]] = []
+            for batch in batches:
+                out = []
+                for nth, begin, end in zip(*(batch.column(n).to_pylist() for n in ("outer_begin", "begin", "end")), strict=True):
+                    if nth == 1:
+                        open_ = []
+                    while open_ and open_[-1][1] < begin:
+                        open_.pop()
+                    out.append(next((b for b, _ in reversed(open_) if b < begin), -1))  # equal pairs of one element share a begin
+                    if not open_ or open_[-1][0] < begin:
+                        open_.append((begin, end))
+                yield batch.set_column(batch.schema.get_field_index("outer_begin"), "outer_begin", pa.array(out, type=pa.int64()))
+
+        return rows.mapInArrow(link, rows.schema)
 
     def on_segments(self, rows: DataFrame) -> DataFrame:
         """Spine postings copied to every segment of their document that has other rows; they are few (nodes above all segments)."""

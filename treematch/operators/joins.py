@@ -4,12 +4,12 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from treematch.kernel.cursor import END, Cursor, Postings
 from treematch.operators.index import TreeIndex
-from treematch.operators.reduce import PLACE
+from treematch.operators.reduce import PLACE, place_of
 from treematch.runtime import runs, ship
 from treematch.tree import CHILD, QueryTree, UnsupportedPattern
 
@@ -21,11 +21,26 @@ def named(rows: DataFrame, name: str, *more: str) -> DataFrame:
     return rows.select(*PLACE, *[F.col(m).alias(f"{name}_{m}") for m in more], F.struct(*NODE).alias(name))
 
 
+#: Positions of a stretch: a node meets only what begins in the stretches it covers.
+STRETCH = 256
+
+
+def within_blocks(outer: DataFrame, inner: DataFrame, a: Column, d: Column, place: list[str]) -> tuple[DataFrame, DataFrame, list[str]]:
+    """Both sides of a containment join and its equi keys: rows of `outer` repeated for each stretch that node `a` covers, `d` in that
+    where it begins. Documents that are cut into segments have these as their stretches already."""
+    if len(place) > 1:
+        return outer, inner, place
+    block = F.explode(F.sequence(F.floor(a["begin"] / STRETCH), F.floor(a["end"] / STRETCH)))
+    return outer.withColumn("__block", block), inner.withColumn("__block", F.floor(d["begin"] / STRETCH)), [*place, "__block"]
+
+
 def range_join(outer: DataFrame, inner: DataFrame, a: str = "a", d: str = "d") -> DataFrame:
-    """All (a, d) with d strictly inside a, by an equi join on the document and a range condition."""
+    """All (a, d) with d strictly inside a, by an equi join on the document and the stretch where d begins, and a range condition."""
+    place = place_of(inner)
     x, y = named(outer, a), named(inner, d)
+    x, y, keys = within_blocks(x if len(place) > 1 else x.drop("segment"), y, F.col(a), F.col(d), place)
     inside = (F.col(f"{a}.begin") < F.col(f"{d}.begin")) & (F.col(f"{d}.end") <= F.col(f"{a}.end"))
-    return x.join(y, PLACE).filter(inside)
+    return x.join(y, keys).filter(inside).select(*PLACE, a, d)
 
 
 def interval_overlap_join(left: DataFrame, right: DataFrame, width: int = 256) -> DataFrame:
@@ -159,6 +174,44 @@ def path_by_leaf(paths: DataFrame, q: QueryTree) -> DataFrame:
     return paths.filter(F.col("token") == q.nodes[-1].token).filter(path_matches("path", steps)).select("doc_id", F.struct(*NODE).alias(q.nodes[-1].name))
 
 
+def _longer(tag: str, child: bool):
+    """From a way along `path` (places, outermost first) all ways with one place of `tag` more."""
+
+    def step(way: Column) -> Column:
+        last = F.coalesce(F.get(way, F.size(way) - 1), F.lit(0))
+        fits = F.filter(F.sequence(F.lit(1), F.size("path")), lambda p: (F.element_at("path", p) == tag) & ((p == last + 1) if child else (p > last)))
+        return F.transform(fits, lambda p: F.concat(way, F.array(p)))
+
+    return step
+
+
+def twig_by_leaf(paths: DataFrame, q: QueryTree) -> DataFrame:
+    """An AND twig over elements by derived cursors: doc_id and the begin of each pattern node, every node returned.
+
+    Only the lists of the pattern's leaves are read (`paths` of `with_paths`). A leaf's path says where its ancestors can be: the ways to lay
+    the steps from the root down to the leaf along it are exploded, and leaves meet on the begins of the ancestors they share.
+    """
+    if any(f.kind == "or" for f in q.flat) or not all(f.token.startswith("elem:") for f in q.nodes):
+        raise UnsupportedPattern("ancestors can be read off the paths of AND patterns over elements")
+
+    def laid(leaf) -> DataFrame:
+        steps = [leaf]
+        while steps[0].path >= 0:
+            steps.insert(0, q.flat[steps[0].path])
+        ways = F.array(F.array().cast("array<int>"))
+        for i, f in enumerate(steps):
+            ways = F.flatten(F.transform(ways, _longer(f.token.removeprefix("elem:"), f.axis == CHILD and i > 0)))
+        rows = paths.filter(F.col("token") == leaf.token).select("doc_id", "path", F.concat("ancestors", F.array("begin")).alias("line"), F.explode(ways).alias("way"))
+        rows = rows.filter(F.element_at("way", -1) == F.size("path"))
+        return rows.select("doc_id", *[F.element_at("line", F.element_at("way", i)).alias(f.name) for i, f in enumerate(steps, 1)])
+
+    out = None
+    for leaf in (f for f in q.nodes if not f.kids):
+        side = laid(leaf)
+        out = side if out is None else out.join(side, ["doc_id", *[c for c in side.columns if c in out.columns and c != "doc_id"]])
+    return out.select("doc_id", *[f.name for f in q.nodes])
+
+
 def ancestor_explode_join(paths: DataFrame, outer: str, inner: str, a: str = "a", d: str = "d") -> DataFrame:
     """All (a, d) by an equi join on exploded ancestors: rows follow the depth, not the product of the lists, recursion or not."""
     inside = paths.filter(F.col("token") == inner).select(*PLACE, F.struct(*NODE).alias(d), F.explode("ancestors").alias("begin"))
@@ -173,17 +226,28 @@ def sibling_rank(postings: DataFrame, token: str) -> DataFrame:
 
 
 def laminar_check(postings: DataFrame) -> DataFrame:
-    """doc_id of documents in which two nodes overlap without nesting: empty for a sound encoding."""
-    w = Window.partitionBy(*PLACE).orderBy("begin", F.col("end").desc()).rowsBetween(Window.unboundedPreceding, -1)
-    before = F.collect_list(F.struct("begin", "end")).over(w)
-    bad = F.exists(before, lambda p: (p["end"] >= F.col("begin")) & (p["end"] < F.col("end")))
-    return postings.filter("kind = 'elem'").filter("end < begin").select("doc_id").union(postings.filter("kind = 'elem'").withColumn("bad", bad).filter("bad").select("doc_id")).distinct()
+    """doc_id of documents in which two nodes overlap without nesting: empty for a sound encoding.
+
+    In a sound document the opening and closing positions, in order, pop a stack: at every position the nodes that have begun less
+    those that have ended are as many as enclose it. So a node is laminar if inside it as many nodes end as begin.
+    """
+    place = place_of(postings)
+    nodes = postings.filter("kind = 'elem'").groupBy(*place, "begin", "end", "level").agg(F.lit(1).alias("one"))
+    marks = nodes.select(*place, F.explode(F.array(F.struct(F.col("begin").alias("at"), F.lit(0).alias("z")), F.struct(F.col("end").alias("at"), F.lit(1).alias("z")))).alias("m"), "begin", "end")
+    order = Window.partitionBy(*place).orderBy("m.at", "m.z").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    weight = F.col("begin").cast("decimal(38,0)") * (F.when(F.col("m.z") == 0, 1).otherwise(-1))
+    walked = marks.select(*place, "begin", "end", F.col("m.z").alias("z"), F.sum(F.when(F.col("m.z") == 0, 1).otherwise(-1)).over(order).alias("depth"), F.sum(weight).over(order).alias("sum"))
+    each = walked.groupBy(*place, "begin", "end").agg(*[F.max(F.when(F.col("z") == z, F.col(c))).alias(f"{c}{z}") for c in ("depth", "sum") for z in (0, 1)])
+    bad = (F.col("end") < F.col("begin")) | (F.col("depth0") != F.col("depth1") + 1) | (F.col("sum0") != F.col("sum1") + F.col("begin"))
+    return each.filter(bad).select("doc_id").distinct()
 
 
 def fragments(match: DataFrame, node: str, postings: DataFrame) -> DataFrame:
     """The matched subtree as nested text: doc_id, begin, fragment, with an element for each posting inside, in document order."""
     own = match.select("doc_id", F.col(f"{node}.begin").alias("b"), F.col(f"{node}.end").alias("e")).distinct()
-    inside = postings.filter("kind in ('elem', 'word')").join(own, "doc_id").filter((F.col("begin") >= F.col("b")) & (F.col("end") <= F.col("e")))
+    own = own.withColumn("__block", F.explode(F.sequence(F.floor(F.col("b") / STRETCH), F.floor(F.col("e") / STRETCH))))
+    inside = postings.filter("kind in ('elem', 'word')").withColumn("__block", F.floor(F.col("begin") / STRETCH)).join(own, ["doc_id", "__block"])
+    inside = inside.filter((F.col("begin") >= F.col("b")) & (F.col("end") <= F.col("e")))
     name = F.substring_index("token", ":", -1)
     opening = F.when(F.col("kind") == "word", name).otherwise(F.concat(F.lit("<"), name, F.lit(">")))
     marks = F.array(F.struct(F.col("begin").alias("at"), F.lit(0).alias("z"), opening.alias("s")), F.struct(F.col("end").alias("at"), F.lit(1).alias("z"), F.when(F.col("kind") == "elem", F.concat(F.lit("</"), name, F.lit(">"))).alias("s")))

@@ -1,7 +1,11 @@
 """Matching a query tree against an index: cursor kernels in Arrow batches, set-level plans, or both.
 
-`hybrid` (the default) reduces the posting lists by windows and runs the kernel on what is left; `kernel` runs the cursors over
-whole lists, which is what the move counts are taken from; `relational` enumerates by joins. All give the same tuples.
+`hybrid` (the default) settles every node that is not returned by windows, in the JVM, and runs the kernel on what is left of the
+pattern and of the lists, if more than one node is; `kernel` runs the cursors over whole lists, which is what the move counts
+are taken from; `relational` enumerates by joins instead. All give the same tuples.
+
+A kernel reads runs of rows that a window over the document has numbered: the window makes Spark bring a document together, in order,
+with an exchange where there is need of one and without where the rows come out of an earlier window or a bucketed index.
 """
 
 from __future__ import annotations
@@ -11,14 +15,16 @@ from dataclasses import replace
 from functools import reduce as fold
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from treematch.kernel.api import ALGORITHMS, match
 from treematch.kernel.cursor import Postings
 from treematch.operators.index import TreeIndex
-from treematch.operators.reduce import PLACE, doc_prefilter, reduced
+from treematch.operators.joins import twig_by_leaf, with_paths, within_blocks
+from treematch.operators.reduce import core_of, doc_prefilter, islands, place_of, reduced, settled
 from treematch.runtime import runs, ship
+from treematch.sources.tables import has_spine
 from treematch.tree import CHILD, PathNode, QueryTree
 
 NODE = "struct<begin: long, end: long, level: int, node_key: string>"
@@ -40,19 +46,23 @@ def gaps_of(idx: TreeIndex, tree: QueryTree, policy: str) -> dict[str, float]:
     return {r.token: float(r.avg_gap or 0) for r in stats.collect()}
 
 
-def _coded(rows: DataFrame, tree: QueryTree) -> DataFrame:
-    """Rows with the token's place in the tree's token list as a small integer."""
-    code = F.array_position(F.array(*[F.lit(t) for t in tree.tokens]), F.col("token")).cast("int") - 1
-    return rows.select(*PLACE, code.alias("code"), "begin", "end", "level", "parent_begin", "node_key")
+ROW = ("begin", "end", "level", "parent_begin", "node_key")
+
+
+def _coded(rows: DataFrame, tree: QueryTree, place: list[str]) -> DataFrame:
+    """Whole lists: the place, a number that makes Spark bring documents together in order, `lists` (a bit for each token of the tree), and the row."""
+    bit = F.coalesce(*[F.when(F.col("token") == t, F.lit(1 << i)) for i, t in enumerate(tree.tokens)]).cast("long")
+    number = F.row_number().over(Window.partitionBy(*place).orderBy("begin", "token"))
+    return rows.select(*place, number.alias("number"), bit.alias("lists"), *ROW)
 
 
 def _split_lists(run, tree: QueryTree) -> dict[str, Postings]:
-    """Posting lists of one document, in document order, from its Arrow rows."""
-    codes = run.column(2).to_numpy()
-    columns = [run.column(i).to_numpy() for i in (3, 4, 5, 6)]
+    """Posting lists of one run of rows, in document order."""
+    bits = run.column("lists").to_numpy()
+    columns = [run.column(c).to_numpy() for c in ROW[:4]]
     out = {}
     for i, token in enumerate(tree.tokens):
-        at = np.flatnonzero(codes == i)
+        at = np.flatnonzero(bits >> i & 1)
         begin = columns[0][at]
         if len(at) > 1 and (np.diff(begin) <= 0).any():  # equal pairs of one element post once
             _, first = np.unique(begin, return_index=True)
@@ -61,12 +71,8 @@ def _split_lists(run, tree: QueryTree) -> dict[str, Postings]:
     return out
 
 
-def _by_document(rows: DataFrame, placed: bool = False) -> DataFrame:
-    """A document's rows together and in order; `placed` rows come out of windows over documents, so an exchange would repeat theirs."""
-    return (rows if placed else rows.repartition(*PLACE)).sortWithinPartitions(*PLACE, "begin")
-
-
-def _kernel(rows: DataFrame, tree: QueryTree, algo: str, options: Mapping, count_only: bool, placed: bool) -> DataFrame:
+def _kernel(rows: DataFrame, tree: QueryTree, algo: str, options: Mapping, count_only: bool, keys: int) -> DataFrame:
+    """`rows` has `keys` leading columns that tell runs apart, the document first, then the columns of `_coded`."""
     ship(rows.sparkSession)
     names = [f.name for f in tree.returned]
     schema = "doc_id long" + (", matches long" if count_only else "".join(f", `{n}` {NODE}" for n in names))
@@ -74,7 +80,7 @@ def _kernel(rows: DataFrame, tree: QueryTree, algo: str, options: Mapping, count
     def run_all(batches) -> Iterator:
         import pyarrow as pa
 
-        for (run,) in runs(batches, 2):
+        for (run,) in runs(batches, keys):
             doc = run.column(0)[0].as_py()
             found, _ = match(tree, _split_lists(run, tree), algo, **options)
             if count_only:
@@ -89,7 +95,7 @@ def _kernel(rows: DataFrame, tree: QueryTree, algo: str, options: Mapping, count
             if held:
                 yield _emit(pa, run, doc, names, held)
 
-    out = _by_document(_coded(rows, tree), placed).mapInArrow(run_all, schema)
+    out = rows.mapInArrow(run_all, schema)
     return out.filter("matches > 0") if count_only else out
 
 
@@ -98,7 +104,7 @@ def _emit(pa, run, doc: int, names: list[str], found: list[tuple]):
     columns = [pa.array([doc] * len(found), type=pa.int64())]
     for i in range(len(names)):
         at = pa.array([t[i] for t in found], type=pa.int64())
-        parts = [run.column(c).combine_chunks().take(at) for c in (3, 4, 5, 7)]
+        parts = [run.column(c).combine_chunks().take(at) for c in ("begin", "end", "level", "node_key")]
         columns.append(pa.StructArray.from_arrays(parts, names=["begin", "end", "level", "node_key"], mask=at.is_null()))
     return pa.RecordBatch.from_arrays(columns, names=["doc_id", *names])
 
@@ -119,8 +125,9 @@ def alternatives(tree: QueryTree) -> list[PathNode]:
     return expand(tree.root)
 
 
-def _relational(rows: DataFrame, tree: QueryTree) -> DataFrame:
-    """Enumeration by joins over the reduced frame: child edges on the parent's begin, descendant edges by range within the document.
+def _relational(rows: DataFrame, tree: QueryTree, place: list[str]) -> DataFrame:
+    """Enumeration by joins over the reduced frame: child edges on the parent's begin, descendant edges by range within the document
+    (and, in documents that are not cut into segments, within a stretch of it).
 
     After the two passes no row dangles, so only returned nodes and the nodes between them are joined.
     """
@@ -129,10 +136,10 @@ def _relational(rows: DataFrame, tree: QueryTree) -> DataFrame:
         parts = []
         for root in alternatives(tree):
             inside = [f.name for f in QueryTree(root).nodes]
-            part = _relational(rows, QueryTree(root, tuple(n for n in names if n in inside)))
+            part = _relational(rows, QueryTree(root, tuple(n for n in names if n in inside)), place)
             parts.append(part.select("doc_id", *[F.col(n) if n in inside else F.lit(None).cast(NODE).alias(n) for n in names]))
         return fold(DataFrame.unionByName, parts).distinct()
-    frame = reduced(rows, tree)
+    frame = reduced(rows, tree, place)
     if not tree.returned:
         return frame.filter("r_0").select("doc_id").distinct()
     wanted = [f for f in tree.nodes if f.returned or f.returned_below]
@@ -142,55 +149,84 @@ def _relational(rows: DataFrame, tree: QueryTree) -> DataFrame:
     out = None
     for f in wanted:
         node = F.struct("begin", "end", "level", "node_key").alias(f.name)
-        side = frame.filter(f"r_{f.index}").select(*PLACE, "parent_begin", node)
+        side = frame.filter(f"r_{f.index}").select(*place, "parent_begin", node)
         if out is None:
             out = side.drop("parent_begin")
             continue
         above = next(g for g in wanted if g.index == f.path) if f.path in kept else wanted[0]
         p, c = F.col(f"{above.name}"), F.col(f"{f.name}")
-        left = out.alias("l")
-        right = side.alias("r")
-        same = (F.col("l.doc_id") == F.col("r.doc_id")) & (F.col("l.segment") == F.col("r.segment"))
         if f.axis == CHILD:
-            same = same & (F.col("r.parent_begin") == p["begin"])
-        else:
-            same = same & (p["begin"] < c["begin"]) & (c["end"] <= p["end"])
-        out = left.join(right, same).select("l.*", c)
+            out = out.withColumn("parent_begin", p["begin"]).join(side, [*place, "parent_begin"]).drop("parent_begin")
+            continue
+        out, side, keys = within_blocks(out, side.drop("parent_begin"), p, c, place)
+        out = out.join(side, keys).filter((p["begin"] < c["begin"]) & (c["end"] <= p["end"])).drop("__block")
     return out.select("doc_id", *[f.name for f in tree.returned]).distinct()
 
 
-def _reduced_postings(rows: DataFrame, tree: QueryTree) -> DataFrame:
-    """Reduced rows as postings again, one for each token a kept row serves."""
-    frame = reduced(rows, tree)
-    tokens = F.array_distinct(F.array_compact(F.array(*[F.when(F.col(f"r_{f.index}"), F.lit(f.token)) for f in tree.nodes])))
-    return frame.withColumn("token", F.explode(tokens)).select(*PLACE, "token", "begin", "end", "level", "parent_begin", "node_key")
+def _hybrid(rows: DataFrame, tree: QueryTree, place: list[str], algo: str, options: Mapping, count_only: bool, bucketed: bool) -> DataFrame:
+    core = core_of(tree)
+    frame = settled(rows, tree, core, place, bucketed)
+    names = {f.name: f.index for f in tree.nodes}
+    root = F.col(f"r_{names[core.tree.root.name]}")
+    if core.settled and not (count_only and not tree.returned):
+        found = frame.filter(root)
+        if not tree.returned:
+            return found.select("doc_id").distinct()
+        if count_only:
+            return found.groupBy(*place).agg(F.count("*").alias("matches")).select("doc_id", "matches")
+        return found.select("doc_id", F.struct("begin", "end", "level", "node_key").alias(core.tree.root.name))
+    own = [F.col(f"r_{names[f.name]}") for f in core.tree.nodes]
+    bits = reduce_or([F.when(c, F.lit(1 << i).cast("long")).otherwise(F.lit(0).cast("long")) for i, c in enumerate(own)])
+    if tree.returned and not count_only:
+        placed = islands(frame, root, place).withColumn("lists", bits).filter("lists > 0").filter("__in")
+        return _kernel(placed.select(*place, "island", "lists", *ROW), core.tree, algo, options, False, len(place) + 1)
+    number = F.row_number().over(Window.partitionBy(*place).orderBy("begin"))
+    placed = frame.withColumn("lists", bits).filter("lists > 0").select(*place, number.alias("number"), "lists", *ROW)
+    return _kernel(placed, core.tree, algo, options, count_only, len(place))
+
+
+def _by_paths(idx: TreeIndex, tree: QueryTree) -> DataFrame:
+    found = twig_by_leaf(with_paths(idx.postings), tree).select("doc_id", *[f.name for f in tree.returned]).distinct()
+    for f in tree.returned:
+        own = idx.lists([f.token]).select("doc_id", F.col("begin").alias(f.name), F.struct("begin", "end", "level", "node_key").alias("__node"))
+        found = found.join(own, ["doc_id", f.name]).drop(f.name).withColumnRenamed("__node", f.name)
+    return found.select("doc_id", *[f.name for f in tree.returned])
+
+
+def reduce_or(bits: list):
+    return fold(lambda a, b: a.bitwiseOR(b), bits)
 
 
 def twig_match(
     idx: TreeIndex, q: QueryTree, *, extract: str | Sequence[str] | None = None, algo: str = "virtual", policy: str = "top_down", ancestor_seek: bool = False,
-    strategy: str = "hybrid", stacking: str = "simple", lazy_or: bool = False, or_output: str | None = None, prefilter: bool = False, count_only: bool = False,
+    strategy: str = "hybrid", stacking: str = "simple", lazy_or: bool = False, or_output: str | None = None, prefilter: bool = False, count_only: bool = False, encoding: str = "interval",
 ) -> DataFrame:
     """doc_id and a struct (begin, end, level, node_key) for each returned node; one row for each distinct tuple.
 
-    With nothing returned, one row for each document that matches. `prefilter` first drops documents that lack a token.
+    With nothing returned, one row for each document that matches. `prefilter` first drops documents that lack a token. With
+    `encoding='dewey'` ancestors are derived from the paths of the pattern's leaves, and lists of other nodes are read for returned ones only.
     """
+    if encoding == "dewey":
+        return _by_paths(idx, with_extract(q, extract))
     if strategy not in STRATEGIES or algo not in ALGORITHMS:
         raise ValueError(f"no strategy {strategy!r} or algorithm {algo!r}")
     tree = with_extract(q, extract)
     tree = replace(tree, or_output=or_output) if or_output else tree
+    place = place_of(idx.postings)
     rows = idx.on_segments(idx.lists(tree.tokens))
     if prefilter:
-        rows = rows.join(doc_prefilter(rows, tree), PLACE, "left_semi")
+        rows = rows.join(doc_prefilter(rows, tree), place, "left_semi")
     if strategy == "relational":
-        out = _relational(rows, tree)
+        out = _relational(rows, tree, place)
         return out.groupBy("doc_id").agg(F.count("*").alias("matches")) if count_only else out
-    if strategy == "hybrid":
-        rows = _reduced_postings(rows, tree)
     options = {"policy": policy, "gaps": gaps_of(idx, tree, policy), "lean": stacking == "lean"} if algo != "brute" else {}
     if algo == "virtual":
         options |= {"ancestor_seek": ancestor_seek, "lazy_or": lazy_or}
-    out = _kernel(rows, tree, algo, options, count_only, strategy == "hybrid" and len(tree.nodes) > 1)
-    return out if count_only else out.distinct()  # segments of one document may find the same spine nodes
+    if strategy == "hybrid":
+        out = _hybrid(rows, tree, place, algo, options, count_only, idx.bucketed)
+    else:
+        out = _kernel(_coded(rows, tree, place), tree, algo, options, count_only, len(place))
+    return out.distinct() if has_spine(idx.postings) and not count_only else out  # segments of one document may find the same spine nodes
 
 
 def twig_exists(idx: TreeIndex, q: QueryTree, **options) -> DataFrame:
@@ -211,8 +247,12 @@ def match_moves(idx: TreeIndex, q: QueryTree, *, extract: str | Sequence[str] |
     The cursors run over whole lists unless `reduce`; counts come out as rows, so a task that runs again counts once.
     """
     tree = with_extract(q, extract)
+    place = place_of(idx.postings)
     rows = idx.on_segments(idx.lists(tree.tokens))
-    rows = _reduced_postings(rows, tree) if reduce else rows
+    if reduce:
+        frame = reduced(rows, tree, place)
+        tokens = F.array_distinct(F.array_compact(F.array(*[F.when(F.col(f"r_{f.index}"), F.lit(f.token)) for f in tree.nodes])))
+        rows = frame.withColumn("token", F.explode(tokens))
     ship(rows.sparkSession)
     options = {"policy": policy, "gaps": gaps_of(idx, tree, policy), "enumerated": False}
 
@@ -220,7 +260,7 @@ def match_moves(idx: TreeIndex, q: QueryTree, *, extract: str | Sequence[str] |
         import pyarrow as pa
 
         schema = pa.schema([("doc_id", pa.int64()), ("algo", pa.string()), ("node", pa.string()), *[(k, pa.int64()) for k in MOVES]])
-        for (run,) in runs(batches, 2):
+        for (run,) in runs(batches, len(place)):
             doc, lists = run.column(0)[0].as_py(), _split_lists(run, tree)
             rows = []
             for algo in algos:
@@ -230,7 +270,7 @@ def match_moves(idx: TreeIndex, q: QueryTree, *, extract: str | Sequence[str] |
                 rows += [{"doc_id": doc, "algo": algo, "node": n} | {k: getattr(m, k) for k in MOVES} for n, m in state.moves().items()]
             yield pa.RecordBatch.from_pylist(rows, schema=schema)
 
-    return _by_document(_coded(rows, tree)).mapInArrow(count, "doc_id long, algo string, node string, " + ", ".join(f"{k} long" for k in MOVES))
+    return _coded(rows, tree, place).mapInArrow(count, "doc_id long, algo string, node string, " + ", ".join(f"{k} long" for k in MOVES))
 
 
 def explain_match(idx: TreeIndex, q: QueryTree, **options) -> DataFrame:
@@ -238,7 +278,7 @@ def explain_match(idx: TreeIndex, q: QueryTree, **options) -> DataFrame:
     tree = with_extract(q, options.pop("extract", None))
     moves = match_moves(idx, tree, **options).groupBy("node").agg(*[F.sum(k).alias(k) for k in MOVES[:-1]], F.max("peak").alias("peak"))
     names = {f.name: f for f in tree.nodes}
-    frame = reduced(idx.on_segments(idx.lists(tree.tokens)), tree)
+    frame = reduced(idx.on_segments(idx.lists(tree.tokens)), tree, place_of(idx.postings))
     kept = frame.agg(*[F.count_if(F.col(f"r_{f.index}")).alias(n) for n, f in names.items()])
     kept = kept.select(F.explode(F.map_from_arrays(F.array(*[F.lit(n) for n in names]), F.array(*[F.col(n) for n in names]))).alias("node", "kept"))
     size = idx.lists(tree.tokens).groupBy("token").agg(F.count("*").alias("postings"))

@@ -68,6 +68,20 @@ def _line_levels(doc: str, rows: DataFrame, above: tuple[str, ...], key: Column)
     return Level("line", lines.withColumn("line_no", F.col("pos") + 1), (*above, "line_no"), key, words)
 
 
+def nodes_from_text(rows: DataFrame, id_col: str, text_col: str, tag: str = "text") -> DataFrame:
+    """text > line > words of any text column; the document is the row's id."""
+    base = rows.select(F.col(id_col).alias("doc"), F.col(text_col).alias("text"))
+    return encode_levels("doc", [Level(tag, base, (), F.col("doc")), _line_levels("doc", base, (), F.col("line_no"))])
+
+
+def attributes(postings: DataFrame) -> DataFrame:
+    """doc_id, begin (of the element) and attrs, a map from names to values (the last of a repeated name, in document order)."""
+    pair = [F.regexp_extract("token", "(?s)^pair:@([^=]+)=(.*)$", g) for g in (1, 2)]
+    rows = postings.filter("token like 'pair:@%'").select("doc_id", F.col("parent_begin").alias("begin"), pair[0].alias("name"), F.struct(F.col("begin").alias("at"), pair[1].alias("value")).alias("v"))
+    last = rows.groupBy("doc_id", "begin", "name").agg(F.max("v")["value"].alias("value"))
+    return last.groupBy("doc_id", "begin").agg(F.map_from_entries(F.collect_list(F.struct("name", "value"))).alias("attrs"))
+
+
 def prose_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     """doc (@lang, @source) > line > words."""
     docs = load(spark, sf_dir, "documents").select(F.col("doc_id").alias("doc"), "text", "lang", "source")
