@@ -2,14 +2,19 @@
 
 from __future__ import annotations
 
+from random import Random
+
 import pytest
 from pyspark.sql import functions as F
 
+from tests.test_kernel import random_document, random_tree
+from treematch.kernel.api import match
 from treematch.operators import TreeIndex, explain_match, match_moves, twig_anti, twig_exists, twig_match
-from treematch.operators.reduce import reduced
+from treematch.operators.reduce import core_of, reduced
 from treematch.parse import parse_path
 from treematch.plans import operator_queries, oracles, workloads
 from treematch.sources import corpus
+from treematch.tree import QueryTree, UnsupportedPattern
 
 SF = "/root/testdata/sf0.001"
 
@@ -59,18 +64,99 @@ def plan_of(df):
     return df._jdf.queryExecution().executedPlan().toString()
 
 
+@pytest.fixture
+def spread(spark):
+    """Nothing packs small tables into one partition: rows that belong together must be brought together."""
+    settings = {"spark.sql.shuffle.partitions": "8", "spark.sql.adaptive.coalescePartitions.enabled": "false", "spark.sql.autoBroadcastJoinThreshold": "-1"}
+    before = {k: spark.conf.get(k) for k in settings}
+    for k, v in settings.items():
+        spark.conf.set(k, v)
+    yield spark
+    for k, v in before.items():
+        spark.conf.set(k, v)
+
+
+@pytest.mark.parametrize(
+    ("name", "path", "extract"),
+    [
+        ("trade", '//order[priority = "1-URGENT" and item]', "all"), ("trade", '//customer/order[item/returnflag = "R"]/item', ("order", "item")), ("prose", '//doc[@lang = "en" and line]', "all"),
+        ("dialog", '//turn[@role = "user" and line["the"]]', "last"), ("session", "//user/day/event", "all"), ("session", '//user/day[event/event_type = "click"]', ("day",)), ("page", "//ul/li/a", "all"),
+        ("page", "//div//p/b", ()), ("nation", '//nation/customer[mktsegment = "BUILDING"]/order', "all"), ("chain", "//a[b or c/d]/d", "last"),
+    ],
+)
+def test_strategies_agree_over_many_partitions(spread, name, path, extract):
+    tree = parse_path(path, extract)
+    for idx in (TreeIndex(corpus(spread, SF, name)), workloads.index_of(spread, SF, name)):
+        kernel = tuples(twig_match(idx, tree, strategy="kernel"))
+        assert tuples(twig_match(idx, tree)) == kernel
+        assert tuples(twig_match(idx, tree, strategy="relational")) == kernel
+    assert kernel or name == "page"
+
+
+def test_random_patterns_equal_brute_force_over_many_partitions(spread):
+    rng = Random(77)
+    docs = [random_document(rng, "abc", rng.randint(2, 6)) for _ in range(60)]
+    rows = [(t, "elem", d, 0, *x, str(x[0])) for d, lists in enumerate(docs) for t, p in lists.items() for x in zip(p.begin, p.end, p.level, p.parent, strict=True)]
+    schema = "token string, kind string, doc_id long, segment long, begin long, end long, level int, parent_begin long, node_key string"
+    idx = TreeIndex(spread.createDataFrame(rows, schema))
+    for _ in range(14):
+        root = random_tree(rng, "abc", rng.randint(1, 5), rng.random() < 0.7, rng.random() < 0.6)
+        names = [f.name for f in QueryTree(root).nodes]
+        extract = rng.choice([None, (), tuple(rng.sample(names, rng.randint(1, len(names))))])
+        tree = QueryTree(root, extract, rng.choice(["exists", "alternatives"]))
+        if not tree.returned:
+            wanted = sorted((d,) for d, lists in enumerate(docs) if list(match(tree, lists, "brute")[0]))
+        else:
+            wanted = sorted(((d, *t) for d, lists in enumerate(docs) for t in match(tree, lists, "brute")[0]), key=str)
+        for strategy in ("hybrid", "relational"):
+            found = twig_match(idx, tree, strategy=strategy).collect()
+            assert sorted(((r[0], *(x and x.begin for x in r[1:])) for r in found), key=str) == sorted(wanted, key=str), (strategy, tree)
+
+
+def test_witnesses_are_settled_before_the_kernel():
+    both = core_of(parse_path('//customer[mktsegment = "BUILDING"]//order[priority = "1-URGENT" and .//item[returnflag = "R"]]', ("order",)))
+    assert both.settled and [f.name for f in both.tree.nodes] == ["order"]
+    pair = core_of(parse_path('//nation//customer//order[item/returnflag = "R"]', ("customer", "order")))
+    assert not pair.settled
+    assert [f.name for f in pair.tree.nodes] == ["customer", "order", "item"]  # the item's child edge is the kernel's, its leaf is settled
+    assert core_of(parse_path("//a//b//c", ("c",))).settled
+    assert [f.name for f in core_of(parse_path("//a//b//c", ("a", "c"))).tree.nodes] == ["a", "b", "c"]
+    assert core_of(parse_path('//a[b or .//c]', ())).settled
+
+
+@pytest.mark.parametrize("name", ["w02_twig_trade", "w09_and_or_dialog", "w12_child_session", "w05_mid2_pages", "w04_levels3"])
+def test_matching_a_stored_index_has_no_exchange(spread, name):
+    source, tree = workloads.pattern(name)
+    idx = workloads.index_of(spread, SF, source)
+    found = twig_match(idx, tree)
+    assert "Exchange" not in plan_of(found)
+    assert "PushedFilters: [In(token" in found._jdf.queryExecution().executedPlan().verboseStringWithOperatorId() + found._jdf.queryExecution().toString()
+    spread.conf.set("spark.sql.shuffle.partitions", "5")  # whatever the number of buckets
+    assert "Exchange" not in plan_of(twig_match(idx, tree))
+
+
 def test_reduction_has_one_exchange(spark):
-    idx, tree = TreeIndex(corpus(spark, SF, "page")), parse_path("//article//p//b", "all")
-    plan = plan_of(reduced(idx.lists(tree.tokens), tree))
-    assert plan.count("Exchange") == 1
-    assert "Cartesian" not in plan
+    for path in ("//article//p//b", "//ul/li[a]//b", "//body[.//ul/li and p/b]"):
+        idx, tree = TreeIndex(corpus(spark, SF, "page")), parse_path(path, "all")
+        plan = plan_of(reduced(idx.lists(tree.tokens), tree))
+        assert plan.count("Exchange") == 1
+        assert "Cartesian" not in plan
 
 
 def test_matching_has_one_exchange_after_the_scan(spark):
-    idx, tree = TreeIndex(corpus(spark, SF, "page")), parse_path("//article//p//b", "all")
-    plan = plan_of(twig_match(idx, tree, count_only=True))
-    assert plan.count("Exchange") == 1
-    assert plan_of(twig_match(idx, tree, strategy="kernel", count_only=True)).count("Exchange") == 1
+    for path in ("//article//p//b", "//ul/li[a]//b"):
+        idx, tree = TreeIndex(corpus(spark, SF, "page")), parse_path(path, "all")
+        assert plan_of(twig_match(idx, tree)).count("Exchange") == 1
+        assert plan_of(twig_match(idx, tree, strategy="kernel", count_only=True)).count("Exchange") == 1
+
+
+def test_twigs_by_leaves(spark):
+    idx = workloads.index_of(spark, SF, "page")
+    for path, extract in (("//body[.//ul/li/a and .//p//b]", ("body", "a", "b")), ("//p//p//b", "all"), ("//div//ul/li", "last")):
+        tree = parse_path(path, extract)
+        assert tuples(twig_match(idx, tree, encoding="dewey")) == tuples(twig_match(idx, tree))
+    with pytest.raises(UnsupportedPattern):
+        twig_match(idx, parse_path('//p["the"]'), encoding="dewey")
 
 
 def test_spine_survives_the_disk(spark, tmp_path):

@@ -3,20 +3,23 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
+from uuid import uuid4
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from treematch.functions import dewey_prefixes
-from treematch.operators import TreeIndex, twig_anti, twig_match
+from treematch.functions import dewey_prefixes, is_parent
+from treematch.operators import TreeIndex, read_match, twig_anti, twig_match, write_match
 from treematch.operators import joins as J  # noqa: N812
 from treematch.operators.reduce import PLACE, doc_prefilter, reduce_down, reduce_up, reduced, segments, wide_frame
-from treematch.parse import parse_path
+from treematch.operators.sinks import FORMATS
+from treematch.parse import parse_flwor, parse_path
 from treematch.plans.workloads import index_of, pattern, run_pattern
 from treematch.runtime import ensure_checkpoint_dir
-from treematch.sources import corpus, load, nodes_from_json
+from treematch.sources import Level, Value, attributes, corpus, encode_levels, load, nodes_from_json, nodes_from_text, nodes_from_xml
 from treematch.streaming.incremental import incremental_documents
-from treematch.streaming.sessions import session_documents
+from treematch.streaming.sessions import backfill, event_stream, session_documents
 from treematch.tree import Or, QueryTree, node
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -185,8 +188,6 @@ def m19_ancestor_seek(spark: SparkSession, sf_dir: str) -> DataFrame:
 def o08_index_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Write an index of the even documents, append the odd ones, compact, and match on what is read back."""
     ensure_checkpoint_dir(spark)
-    from uuid import uuid4
-
     rows = corpus(spark, sf_dir, "trade")
     half = TreeIndex(rows.filter("doc_id % 2 = 0")).write(f"{spark.sparkContext.getCheckpointDir()}/index-{uuid4().hex}", shards=4)
     idx = half.append(rows.filter("doc_id % 2 <> 0"), shards=4).compact(shards=4)
@@ -326,11 +327,187 @@ def o42_incremental_encoding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return incremental_documents(spark, sf_dir)
 
 
+@query
+def m03_for_return(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A block of two variables, run on the trade trees: the returned paths' last steps are the columns."""
+    tree = parse_flwor('for $c in //customer[mktsegment = "BUILDING"] for $o in $c//order[priority = "1-URGENT" or status = "F"] return $o/item, $c')
+    found = twig_match(index_of(spark, sf_dir, "trade"), tree)
+    return found.select(F.col("customer.node_key").cast("long").alias("custkey"), *_order_item(found))
+
+
+@query
+def v06_dewey_twig(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A branching pattern by derived cursors: only the lists of a and b are scanned for it."""
+    found = twig_match(index_of(spark, sf_dir, "page"), parse_path("//body[.//ul/li/a and .//p//b]", ("body", "li", "p")), encoding="dewey")
+    return found.select(F.col("doc_id").alias("page_id"), *[F.col(f"{n}.begin").alias(f"{n}_begin") for n in ("body", "li", "p")])
+
+
+@query
+def v08_kernel_child(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return run_pattern(spark, sf_dir, "w12_child_session", strategy="kernel")
+
+
+@query
+def v08_relational_child(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return run_pattern(spark, sf_dir, "w12_child_session", strategy="relational")
+
+
+@query
+def b05_pair_repair(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return run_pattern(spark, sf_dir, "w02_twig_trade", algo="pair_repair", strategy="kernel")
+
+
+@query
+def b08_outer_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The ancestor link of each paragraph: the nearest paragraph around it, or -1."""
+    rows = TreeIndex(_token(index_of(spark, sf_dir, "page"), "elem:p")).with_outer()
+    return rows.select(F.col("doc_id").alias("page_id"), F.col("begin").alias("p_begin"), F.col("outer_begin").alias("outer"))
+
+
+@query
+def o03_xml_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Orders written as XML from the tables, parsed back: items of each."""
+    item = F.concat(F.lit("<item flag=\""), "l_returnflag", F.lit("\"><line>"), "l_linenumber", F.lit("</line></item>"))
+    texts = load(spark, sf_dir, "lineitem").groupBy("l_orderkey").agg(F.concat(F.lit("<order>"), F.array_join(F.collect_list(item), ""), F.lit("</order>")).alias("xml"))
+    rows = nodes_from_xml(texts, "l_orderkey", "xml")
+    return rows.filter("token in ('elem:item', 'pair:@flag=R', 'pair:line=1')").groupBy(F.col("doc_id").alias("orderkey"), "token").agg(F.count("*").alias("n"))
+
+
+@query
+def o05_text_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = nodes_from_text(load(spark, sf_dir, "benchmark"), "item_id", "text").filter("token in ('elem:text', 'elem:line')")
+    return rows.select(F.col("doc_id").alias("item_id"), F.substring_index("token", ":", -1).alias("tag"), "begin", "end", "level")
+
+
+@query
+def o09_sinks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Matches written in every format and read back, counted."""
+    ensure_checkpoint_dir(spark)
+    idx = index_of(spark, sf_dir, "trade")
+    found = twig_match(idx, parse_path('//order[priority = "1-URGENT"]//item[returnflag = "R"]', ("order", "item")))
+    folder, parts = f"{spark.sparkContext.getCheckpointDir()}/sinks-{uuid4().hex}", []
+    for form in FORMATS:
+        write_match(found, f"{folder}/{form}", form, "item", idx.postings)
+        rows = read_match(spark, f"{folder}/{form}", form, found)
+        key = F.lit(None).cast("string") if form == "xml" else F.col("item_node_key") if form == "csv" else F.col("item.node_key")
+        parts.append(rows.agg(F.count("*").alias("n"), F.count_distinct(key).alias("n_items")).select(F.lit(form).alias("form"), "n", "n_items"))
+    return reduce(DataFrame.unionByName, parts)
+
+
+@query
+def o21_cube_tags(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = corpus(spark, sf_dir, "page").filter("token in ('elem:p', 'elem:b', 'elem:li')").withColumn("tag", F.expr("substring(token, 6)"))
+    out = rows.cube("tag", "level").agg(F.count("*").alias("n"), F.grouping_id().alias("grouping"))
+    return out.select(F.coalesce("tag", F.lit("(all)")).alias("tag"), F.coalesce("level", F.lit(0)).alias("level"), F.col("grouping").cast("long").alias("grouping"), "n")
+
+
+@query
+def o21_grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = corpus(spark, sf_dir, "session").filter("kind = 'pair'")
+    return spark.sql("SELECT coalesce(token, '(all)') AS token, coalesce(doc_id, -1L) AS user_id, count(*) AS n FROM {rows} GROUP BY GROUPING SETS ((token), (doc_id), ())", rows=rows)
+
+
+@query
+def o22_quantiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Widths of paragraphs: whether approximate quantiles and the sketch of distinct widths are near the exact ones."""
+    rows = corpus(spark, sf_dir, "page").filter("token = 'elem:p'").select((F.col("end") - F.col("begin") + 1).alias("w"))
+    out = rows.agg(
+        F.percentile_approx("w", [0.25, 0.5, 0.9], 1000).alias("near"), F.percentile("w", F.array(F.lit(0.25), F.lit(0.5), F.lit(0.9))).alias("exact"),
+        F.hll_sketch_estimate(F.hll_sketch_agg("w", 14)).alias("sketch"), F.count_distinct("w").alias("distinct"),
+    )
+    near = F.forall(F.arrays_zip("near", "exact"), lambda x: F.abs(x["near"] - x["exact"]) <= 0.02 * x["exact"] + 1)
+    return out.select("distinct", near.alias("near"), (F.abs(F.col("sketch") - F.col("distinct")) <= 0.05 * F.col("distinct") + 1).alias("close"))
+
+
+@query
+def o27_set_ops(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Conversations by set operations on the documents of two lists."""
+    idx = index_of(spark, sf_dir, "dialog")
+    the, of = (_token(idx, t).select(F.col("doc_id").alias("conv_id")) for t in ("word:the", "word:of"))
+    parts = {"intersect": the.intersect(of), "subtract": the.subtract(of), "except_all": the.exceptAll(of), "intersect_all": the.intersectAll(of)}
+    return reduce(DataFrame.unionByName, [p.select(F.lit(n).alias("op"), "conv_id") for n, p in parts.items()])
+
+
+@query
+def o29_lateral(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The first two items of each list that has a link in it: a lateral join and an EXISTS subquery."""
+    idx = index_of(spark, sf_dir, "page")
+    views = {t: _token(idx, f"elem:{t}").select("doc_id", "begin", "end", "parent_begin") for t in ("ul", "li", "a")}
+    return spark.sql(
+        """SELECT u.doc_id AS page_id, u.begin AS ul_begin, x.begin AS li_begin FROM {ul} u,
+        LATERAL (SELECT l.begin FROM {li} l WHERE l.doc_id = u.doc_id AND l.parent_begin = u.begin ORDER BY l.begin LIMIT 2) x
+        WHERE EXISTS (SELECT 1 FROM {a} a WHERE a.doc_id = u.doc_id AND a.begin > u.begin AND a.end <= u.end)""", **views,
+    )
+
+
+@query
+def o31_date_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Orders by the year and month tokens of their dates."""
+    day = F.col("o_orderdate")
+    level = Level("order", load(spark, sf_dir, "orders"), (), F.col("o_orderkey"), Level.values(Value("year", F.year(day)), Value("month", F.date_format(F.date_trunc("month", day), "yyyy-MM"))))
+    rows = encode_levels("o_orderkey", [level])
+    return rows.filter("token like 'pair:year=%' or token like 'pair:month=%'").groupBy("token").agg(F.count("*").alias("n"))
+
+
+@query
+def o32_density(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Paragraphs by the order of magnitude of their width, and how dense they are in words."""
+    rows = corpus(spark, sf_dir, "page").filter("token = 'elem:p'")
+    return rows.groupBy(F.ceil(F.log2(F.col("end") - F.col("begin") + 1)).cast("long").alias("magnitude")).agg(F.count("*").alias("n"), F.sum(F.abs(F.col("begin") - F.col("end"))).alias("inner"))
+
+
+@query
+def o34_attribute_maps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each document's attributes as a map: one looked up, one filtered out."""
+    maps = attributes(corpus(spark, sf_dir, "prose"))
+    rest = F.map_filter("attrs", lambda k, v: k != "lang")
+    return maps.select("doc_id", F.element_at("attrs", "lang").alias("lang"), F.size("attrs").alias("n"), F.element_at(rest, "source").alias("source"))
+
+
+@query
+def o37_predicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Lists and their items by the parent predicate on columns."""
+    idx = index_of(spark, sf_dir, "page")
+    sides = [_token(idx, f"elem:{t}").select("doc_id", *[F.col(c).alias(f"{n}_{c}") for c in ("begin", "end", "level")]) for t, n in (("ul", "a"), ("li", "d"))]
+    return sides[0].join(sides[1], "doc_id").filter(is_parent("a_", "d_")).select(F.col("doc_id").alias("page_id"), "a_begin", "d_begin")
+
+
+@query
+def o39_laminar(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents whose nodes overlap without nesting, in every corpus: none."""
+    parts = [J.laminar_check(corpus(spark, sf_dir, c)).select(F.lit(c).alias("corpus"), "doc_id") for c in ("trade", "page", "dialog", "session")]
+    return reduce(DataFrame.unionByName, parts)
+
+
+@query
+def o41_sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events of each user in windows of two days that start every day."""
+    rows = load(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    out = rows.groupBy("user_id", F.window("ts", "2 days", "1 day").alias("w")).agg(F.count("*").alias("n"))
+    return out.select("user_id", F.date_format("w.start", "yyyy-MM-dd").alias("start"), "n")
+
+
+@query
+def o41_session_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sessions: events of a user with less than a day between neighbours."""
+    rows = load(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    return rows.groupBy("user_id", F.session_window("ts", "1 day").alias("w")).agg(F.count("*").alias("n")).select("user_id", F.date_format("w.start", "yyyy-MM-dd HH:mm:ss").alias("start"), "n")
+
+
+@query
+def o44_stream_static(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A stream of events joined to the customers table, batch by batch."""
+    ensure_checkpoint_dir(spark)
+    people = load(spark, sf_dir, "customer").select(F.col("c_custkey").alias("user_id"), F.col("c_mktsegment").alias("segment"))
+    joined = event_stream(spark, sf_dir, None).join(people, "user_id").select("event_id", "user_id", "segment")
+    return backfill(joined, f"{spark.sparkContext.getCheckpointDir()}/static-{uuid4().hex}")
+
+
 @query
 def c08_strategies_agree(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Tuples of each pattern that not all three strategies find: none."""
     out = None
-    for name in ("w02_twig_trade", "w05_keywords2_pages", "w01_or_trade"):
+    for name in ("w02_twig_trade", "w05_keywords2_pages", "w01_or_trade", "w12_child_trade", "w12_child_prose", "w12_child_dialog", "w12_child_session", "w12_child_pages"):
         parts = [run_pattern(spark, sf_dir, name, strategy=s) for s in ("kernel", "hybrid", "relational")]
         rows = [p.select(F.to_json(F.struct("*")).alias("tuple")) for p in parts]
         odd = rows[0].unionAll(rows[1]).unionAll(rows[2]).groupBy("tuple").count().filter("count <> 3").select(F.lit(name).alias("query"), "tuple", "count")
@@ -348,5 +525,8 @@ def c11_reduction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.agg(F.count("*").alias("scanned")).join(kept)
 
 
-#: Kept here so that its oracle stands beside it: the empty set.
-ORACLES = {"c08_strategies_agree": "SELECT '' AS query, '' AS tuple, 0::BIGINT AS count WHERE false"}
+#: Kept here so that their oracle stands beside them: the empty set.
+ORACLES = {
+    "c08_strategies_agree": "SELECT '' AS query, '' AS tuple, 0::BIGINT AS count WHERE false",
+    "o39_laminar": "SELECT '' AS corpus, 0::BIGINT AS doc_id WHERE false",
+}

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from treematch.plans.workloads import MOVE_QUERIES
 from treematch.sources.corpora import ITEM_ORDER
 from treematch.sources.markup import DROPPED, TAG, VOID
 
@@ -66,6 +67,7 @@ l AS (SELECT conv_id, turn::BIGINT AS turn, role, unnest(string_split(coalesce(t
 p AS (SELECT *, list_transform(regexp_extract_all(line, '[A-Za-z]+'), lambda w: lower(w)) AS ws FROM l)"""
 _FIVE = "list_has_all(ws, ['the', 'of', 'and', 'to', 'in'])"
 _FOUR_KEYS = f"WITH {_ITEMS} SELECT {{distinct}}c_nationkey::BIGINT AS nationkey{{cols}} FROM items JOIN customer ON c_custkey = custkey"
+_CLICKS = "SELECT user_id, (CAST(ts AS DATE) - DATE '1970-01-01')::BIGINT AS day, event_id FROM events WHERE event_type = 'click'"
 _PURCHASE = "event_type = 'purchase' AND json_extract_string(props, '$.k') = '69'"
 
 ORACLES: dict[str, str] = {
@@ -163,4 +165,60 @@ ORACLES: dict[str, str] = {
     "o42_incremental_encoding": """SELECT user_id, CAST(CAST(ts AS DATE) AS VARCHAR) AS day, event_id,
         (2 + 4 * (row_number() OVER (PARTITION BY user_id, CAST(ts AS DATE) ORDER BY ts, event_id) - 1))::BIGINT AS "begin" FROM events""",
     "o41_session_docs": "WITH x AS (SELECT max(ts) AS latest FROM events) SELECT user_id, CAST(CAST(ts AS DATE) AS VARCHAR) AS day, count(*)::BIGINT AS n_events, (2 + 4 * count(*))::BIGINT AS \"end\" FROM events, x GROUP BY user_id, CAST(ts AS DATE), latest HAVING CAST(CAST(ts AS DATE) AS TIMESTAMP) + INTERVAL 1 DAY <= latest - INTERVAL 1 HOUR",
+    "w05_mid2_pages": _pages(f"SELECT DISTINCT p.page_id, p.b AS p_begin FROM nodes a JOIN nodes p ON {_inside('a', 'p')} WHERE a.tag = 'article' AND p.tag = 'p' AND {_has('p', 'is', 'for')}"),
+    "w06_mid5_pages": _pages(
+        f"""SELECT DISTINCT x.page_id, x.b AS b_begin FROM nodes x JOIN nodes p ON {_inside("p", "x")} JOIN nodes a ON {_inside("a", "p")} JOIN nodes y ON {_inside("y", "a")} JOIN nodes h ON {_inside("h", "y")}
+        WHERE h.tag = 'html' AND y.tag = 'body' AND a.tag = 'article' AND p.tag = 'p' AND x.tag = 'b' AND {_has("x", "is", "for", "with", "by", "he")}"""
+    ),
+    "w12_child_trade": f"WITH {_ITEMS} SELECT DISTINCT o_orderkey AS orderkey FROM items JOIN orders ON o_orderkey = l_orderkey WHERE o_orderpriority = '1-URGENT' AND l_returnflag = 'R'",
+    "w12_child_prose": f"WITH {_PROSE} SELECT doc_id, line_no FROM p WHERE lang = 'en' AND list_contains(ws, 'the')",
+    "w12_child_dialog": f"WITH {_DIALOG} SELECT DISTINCT conv_id, turn FROM p WHERE role = 'user' AND list_contains(ws, 'of')",
+    "w12_child_session": _CLICKS,
+    "w12_child_pages": _pages("SELECT u.page_id, u.b AS ul_begin, a.b AS a_begin FROM nodes u JOIN nodes l ON l.page_id = u.page_id AND l.parent = u.b JOIN nodes a ON a.page_id = l.page_id AND a.parent = l.b WHERE u.tag = 'ul' AND l.tag = 'li' AND a.tag = 'a'"),
+    "v08_kernel_child": _CLICKS,
+    "v08_relational_child": _CLICKS,
+    "m03_for_return": f"""WITH {_ITEMS} SELECT custkey, l_orderkey AS orderkey, item_no FROM items JOIN customer ON c_custkey = custkey JOIN orders ON o_orderkey = l_orderkey
+        WHERE c_mktsegment = 'BUILDING' AND (o_orderpriority = '1-URGENT' OR o_orderstatus = 'F')""",
+    "v06_dewey_twig": _pages(
+        f"""SELECT DISTINCT y.page_id, y.b AS body_begin, l.b AS li_begin, p.b AS p_begin FROM nodes y JOIN nodes u ON {_inside("y", "u")} JOIN nodes l ON l.page_id = u.page_id AND l.parent = u.b
+        JOIN nodes a ON a.page_id = l.page_id AND a.parent = l.b JOIN nodes p ON {_inside("y", "p")} JOIN nodes x ON {_inside("p", "x")}
+        WHERE y.tag = 'body' AND u.tag = 'ul' AND l.tag = 'li' AND a.tag = 'a' AND p.tag = 'p' AND x.tag = 'b'"""
+    ),
+    "b05_pair_repair": f"WITH {_ITEMS} SELECT r.l_orderkey AS orderkey, r.item_no AS item_r, a.item_no AS item_a FROM items r JOIN items a USING (l_orderkey) WHERE r.l_returnflag = 'R' AND a.l_returnflag = 'A'",
+    "b08_outer_links": _pages(f"SELECT p.page_id, p.b AS p_begin, coalesce((SELECT max(o.b) FROM nodes o WHERE o.tag = 'p' AND {_inside('o', 'p')}), -1)::BIGINT AS outer FROM nodes p WHERE p.tag = 'p'").replace("AS outer", 'AS "outer"'),
+    "c04_claims": """SELECT claim, true AS holds FROM (VALUES ('two levels cost the same'), ('never more than repair by pairs'),
+        ('ten nodes save a third and more'), ('a sparse chain saves a half and more')) t(claim)""",
+    "c05_claims": "SELECT family, true AS falls FROM (VALUES ('w07'), ('generated'), ('w08_pages'), ('w08_trade')) t(family)",
+    "c09_dominance": f"SELECT query, 0::BIGINT AS worse FROM (VALUES {', '.join(f'({n!r})' for n in MOVE_QUERIES)}) t(query)",
+    "o03_xml_orders": """SELECT l_orderkey AS orderkey, 'elem:item' AS token, count(*)::BIGINT AS n FROM lineitem GROUP BY 1
+        UNION ALL SELECT l_orderkey, 'pair:@flag=R', count(*) FROM lineitem WHERE l_returnflag = 'R' GROUP BY 1 UNION ALL SELECT l_orderkey, 'pair:line=1', count(*) FROM lineitem WHERE l_linenumber = 1 GROUP BY 1""",
+    "o05_text_nodes": """WITH l AS (SELECT item_id, unnest(string_split(coalesce(text, ''), chr(10))) AS line, generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) AS i FROM benchmark),
+        n AS (SELECT *, len(regexp_extract_all(line, '[A-Za-z]+')) + 2 AS take FROM l),
+        s AS (SELECT *, coalesce(sum(take) OVER (PARTITION BY item_id ORDER BY i ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before FROM n)
+        SELECT item_id, 'line' AS tag, (before + 2)::BIGINT AS "begin", (before + take + 1)::BIGINT AS "end", 2 AS level FROM s
+        UNION ALL SELECT item_id, 'text', 1, (sum(take) + 2)::BIGINT, 1 FROM n GROUP BY item_id""",
+    "o09_sinks": f"""WITH {_ITEMS}, m AS (SELECT * FROM items JOIN orders ON o_orderkey = l_orderkey WHERE o_orderpriority = '1-URGENT' AND l_returnflag = 'R')
+        SELECT form, count(*)::BIGINT AS n, (CASE WHEN form = 'xml' THEN 0 ELSE count(*) END)::BIGINT AS n_items FROM m, (VALUES ('parquet'), ('orc'), ('json'), ('csv'), ('xml')) f(form) GROUP BY form""",
+    "o21_cube_tags": _pages("SELECT coalesce(tag, '(all)') AS tag, coalesce(level, 0)::INTEGER AS level, grouping_id(tag, nodes.level)::BIGINT AS grouping, count(*)::BIGINT AS n FROM nodes WHERE tag IN ('p', 'b', 'li') GROUP BY CUBE (tag, nodes.level)"),
+    "o21_grouping_sets": """WITH t AS (SELECT user_id, 'pair:event_type=' || event_type AS token FROM events UNION ALL SELECT user_id, 'pair:k=' || coalesce(json_extract_string(props, '$.k'), '') FROM events)
+        SELECT coalesce(token, '(all)') AS token, coalesce(user_id, -1)::BIGINT AS user_id, count(*)::BIGINT AS n FROM t GROUP BY GROUPING SETS ((token), (user_id), ())""",
+    "o22_quantiles": _pages("SELECT count(DISTINCT e - b + 1)::BIGINT AS \"distinct\", true AS near, true AS close FROM nodes WHERE tag = 'p'"),
+    "o27_set_ops": f"""WITH {_DIALOG}, w AS (SELECT conv_id, unnest(ws) AS w FROM p), a AS (SELECT conv_id FROM w WHERE w = 'the'), b AS (SELECT conv_id FROM w WHERE w = 'of')
+        SELECT 'intersect' AS op, conv_id FROM (SELECT conv_id FROM a INTERSECT SELECT conv_id FROM b) UNION ALL SELECT 'subtract', conv_id FROM (SELECT conv_id FROM a EXCEPT SELECT conv_id FROM b)
+        UNION ALL SELECT 'except_all', conv_id FROM (SELECT conv_id FROM a EXCEPT ALL SELECT conv_id FROM b) UNION ALL SELECT 'intersect_all', conv_id FROM (SELECT conv_id FROM a INTERSECT ALL SELECT conv_id FROM b)""",
+    "o29_lateral": _pages(
+        f"""SELECT page_id, ul_begin, li_begin FROM (SELECT u.page_id, u.b AS ul_begin, l.b AS li_begin, row_number() OVER (PARTITION BY u.page_id, u.b ORDER BY l.b) AS i
+        FROM nodes u JOIN nodes l ON l.page_id = u.page_id AND l.parent = u.b WHERE u.tag = 'ul' AND l.tag = 'li' AND EXISTS (SELECT 1 FROM nodes a WHERE a.tag = 'a' AND {_inside("u", "a")})) WHERE i <= 2"""
+    ),
+    "o31_date_tokens": """SELECT 'pair:year=' || year(o_orderdate) AS token, count(*)::BIGINT AS n FROM orders GROUP BY 1
+        UNION ALL SELECT 'pair:month=' || strftime(o_orderdate, '%Y-%m'), count(*) FROM orders GROUP BY 1""",
+    "o32_density": _pages("SELECT ceil(log2(e - b + 1))::BIGINT AS magnitude, count(*)::BIGINT AS n, sum(e - b)::BIGINT AS inner FROM nodes WHERE tag = 'p' GROUP BY 1").replace("AS inner", 'AS "inner"'),
+    "o34_attribute_maps": "SELECT doc_id, coalesce(lang, '') AS lang, 2 AS n, coalesce(source, '') AS source FROM documents",
+    "o37_predicates": _pages(f"SELECT a.page_id, a.b AS a_begin, d.b AS d_begin FROM nodes a JOIN nodes d ON {_inside('a', 'd')} AND d.level = a.level + 1 WHERE a.tag = 'ul' AND d.tag = 'li'"),
+    "o41_sliding": """SELECT user_id, strftime(s, '%Y-%m-%d') AS start, count(*)::BIGINT AS n
+        FROM (SELECT user_id, unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS s FROM events) GROUP BY ALL""",
+    "o41_session_windows": """WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 1 DAY THEN 0 ELSE 1 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
+        s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g)
+        SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*)::BIGINT AS n FROM s GROUP BY user_id, k""",
+    "o44_stream_static": "SELECT event_id, user_id, c_mktsegment AS segment FROM events JOIN customer ON c_custkey = user_id",
 }

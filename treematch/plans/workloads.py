@@ -4,14 +4,15 @@ from __future__ import annotations
 
 from collections.abc import Callable, Sequence
 from functools import reduce
+from uuid import uuid4
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from treematch.operators import TreeIndex, match_moves, twig_exists, twig_match
 from treematch.parse import parse_path
+from treematch.runtime import ensure_checkpoint_dir
 from treematch.sources import corpus
-from treematch.sources.corpora import chain_tree
 from treematch.tree import QueryTree
 
 #: (corpus, pattern, returned nodes) of each workload.
@@ -25,6 +26,8 @@ PATTERNS: dict[str, tuple[str, str, tuple[str, ...]]] = {
     "w04_levels4": ("nation", "//nation//customer//order//item", ("nation", "customer", "order", "item")),
     "w05_keywords2_prose": ("prose", '//doc//line["the" and "of"]', ("line",)),
     "w05_keywords2_pages": ("page", '//article//p["the" and "of"]', ("p",)),
+    "w05_mid2_pages": ("page", '//article//p["is" and "for"]', ("p",)),
+    "w06_mid5_pages": ("page", '//html//body//article//p//b["is" and "for" and "with" and "by" and "he"]', ("b",)),
     "w06_keywords5_pages": ("page", '//html//body//article//p//b["the" and "of" and "and" and "to" and "in"]', ("b",)),
     "w06_keywords5_dialog": ("dialog", '//conv//turn//line["the" and "of" and "and" and "to" and "in"]', ("line",)),
     "w07_extract4": ("nation", "//nation//customer//order//item", ("nation", "customer", "order", "item")),
@@ -37,6 +40,11 @@ PATTERNS: dict[str, tuple[str, str, tuple[str, ...]]] = {
     "w08_exists_trade": ("trade", "//order[.//item]", ("order",)),
     "w08_pair_events": ("session", '//user//event[event_type = "purchase" and k = "69"]', ("event",)),
     "w08_exists_events": ("session", '//user[.//event[event_type = "purchase" and k = "69"]]', ("user",)),
+    "w12_child_trade": ("trade", '//order[priority = "1-URGENT" and item/returnflag = "R"]', ("order",)),
+    "w12_child_prose": ("prose", '//doc[@lang = "en"]/line["the"]', ("doc", "line")),
+    "w12_child_dialog": ("dialog", '//conv/turn[@role = "user" and line["of"]]', ("turn",)),
+    "w12_child_session": ("session", '//user/day/event[event_type = "click"]', ("user", "day", "event")),
+    "w12_child_pages": ("page", "//ul/li/a", ("ul", "a")),
     "w09_and_or_dialog": ("dialog", '//conv[(turn[@role = "user" and "the"] or turn[@role = "assistant" and "of"]) and turn[@role = "system"]]', ("conv",)),
 }
 
@@ -64,7 +72,14 @@ def _flat(name: str, found: DataFrame) -> DataFrame:
         "w04_levels4": [nation, customer, *item],
         "w05_keywords2_prose": [doc, _key("line").alias("line_no")],
         "w05_keywords2_pages": [doc.alias("page_id"), F.col("p.begin").alias("p_begin")],
+        "w05_mid2_pages": [doc.alias("page_id"), F.col("p.begin").alias("p_begin")],
+        "w06_mid5_pages": [doc.alias("page_id"), F.col("b.begin").alias("b_begin")],
         "w06_keywords5_pages": [doc.alias("page_id"), F.col("b.begin").alias("b_begin")],
+        "w12_child_trade": [order],
+        "w12_child_prose": [_key("doc").alias("doc_id"), _key("line").alias("line_no")],
+        "w12_child_dialog": [doc.alias("conv_id"), _key("turn").alias("turn")],
+        "w12_child_session": [_key("user").alias("user_id"), _key("day").alias("day"), _key("event").alias("event_id")],
+        "w12_child_pages": [doc.alias("page_id"), F.col("ul.begin").alias("ul_begin"), F.col("a.begin").alias("a_begin")],
         "w06_keywords5_dialog": [doc.alias("conv_id"), _part("line", 1).alias("turn"), _part("line", 2).alias("line_no")],
         "w07_extract4": [nation, customer, *item],
         "w07_extract3": [nation, customer, order],
@@ -86,8 +101,17 @@ def pattern(name: str) -> tuple[str, QueryTree]:
     return source, parse_path(path, names)
 
 
+_STORED: dict[tuple[str, str, str], TreeIndex] = {}
+
+
 def index_of(spark: SparkSession, sf_dir: str, source: str) -> TreeIndex:
-    return TreeIndex(corpus(spark, sf_dir, source))
+    """The corpus's index, encoded and written once for each application, in the shared folder, bucketed by document."""
+    key = (spark.sparkContext.applicationId, sf_dir, source)
+    if key not in _STORED:
+        ensure_checkpoint_dir(spark)
+        buckets = min(int(spark.conf.get("spark.sql.shuffle.partitions")), 2 * spark.sparkContext.defaultParallelism)
+        _STORED[key] = TreeIndex(corpus(spark, sf_dir, source)).store(f"{spark.sparkContext.getCheckpointDir()}/index-{source}-{uuid4().hex}", buckets)
+    return _STORED[key]
 
 
 def run_pattern(spark: SparkSession, sf_dir: str, name: str, **options) -> DataFrame:
@@ -104,9 +128,10 @@ def w10_recursive_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 MOVE_QUERIES = (
-    "w04_levels2", "w04_levels3", "w04_levels4", "w02_twig_trade", "w03_chain_trade", "w05_keywords2_prose", "w05_keywords2_pages", "w06_keywords5_pages", "w06_keywords5_dialog",
+    "w04_levels2", "w04_levels3", "w04_levels4", "w02_twig_trade", "w03_chain_trade", "w05_keywords2_prose", "w05_keywords2_pages", "w05_mid2_pages", "w06_keywords5_pages",
+    "w06_mid5_pages", "w06_keywords5_dialog",
 )
-ALGOS = ("virtual", "edge_repair", "local_seek", "local_step")
+ALGOS = ("virtual", "edge_repair", "pair_repair", "local_seek", "local_step")
 COUNTS = ("physical", "virtual", "opens", "back", "skipped")
 
 
@@ -125,7 +150,7 @@ def c01_moves_by_algo(spark: SparkSession, sf_dir: str, algos: Sequence[str] = A
         source, tree = pattern(name)
         parts.append(moves_of(index_of(spark, sf_dir, source), name, tree, algos=algos))
     for flat in (False, True):  # the generated set, with and without tags nested in themselves
-        idx = TreeIndex(chain_tree(spark, recursion=not flat))
+        idx = index_of(spark, sf_dir, "chain_flat" if flat else "chain")
         for path in ("//a//b", "//a//b//c", "//a//b//c//d"):
             parts.append(moves_of(idx, f"generated{' flat' if flat else ''} {path}", parse_path(path), algos=algos))
     return reduce(DataFrame.unionByName, parts)
@@ -137,7 +162,7 @@ def c05_moves_by_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     for k in (4, 3, 2, 1):
         source, tree = pattern(f"w07_extract{k}")
         parts.append(moves_of(index_of(spark, sf_dir, source), f"w07_extract{k}", tree, None))
-    generated, tree = TreeIndex(chain_tree(spark)), parse_path("//a//b//c//d", "all")
+    generated, tree = index_of(spark, sf_dir, "chain"), parse_path("//a//b//c//d", "all")
     names = [f.name for f in tree.nodes]
     parts += [moves_of(generated, f"generated {k} returned", tree, names[:k]) for k in (4, 3, 2, 1)]
     for name in ("w08_pair_pages", "w08_exists_pages", "w08_pair_trade", "w08_exists_trade"):
@@ -147,9 +172,45 @@ def c05_moves_by_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def c04_saving(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """1 - virtual/edge repair of physical moves, for each query."""
-    wide = c01_moves_by_algo(spark, sf_dir, ("virtual", "edge_repair")).groupBy("query").pivot("algo", ["virtual", "edge_repair"]).agg(F.sum("physical"))
-    return wide.select("query", F.col("virtual").alias("virtual_moves"), F.col("edge_repair").alias("repair_moves"), F.round(1 - F.col("virtual") / F.col("edge_repair"), 4).alias("saving"))
+    """1 - virtual/repair of physical moves, for each query: against edge repair that looks at all children of a parent, and by pairs alone."""
+    algos = ("virtual", "edge_repair", "pair_repair")
+    wide = c01_moves_by_algo(spark, sf_dir, algos).groupBy("query").pivot("algo", list(algos)).agg(F.sum("physical"))
+    saved = [F.when(F.col(a) > 0, F.round(1 - F.col("virtual") / F.col(a), 4)).otherwise(0.0).alias(n) for a, n in (("edge_repair", "saving"), ("pair_repair", "pair_saving"))]
+    return wide.select("query", F.col("virtual").alias("virtual_moves"), F.col("edge_repair").alias("repair_moves"), F.col("pair_repair").alias("pair_moves"), *saved)
+
+
+def c04_claims(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the experiments claim of moves, each with whether it holds on these tables."""
+    rows = c04_saving(spark, sf_dir)
+    one = {
+        "two levels cost the same": (F.col("query").isin("w04_levels2", "generated //a//b", "generated flat //a//b"), F.col("virtual_moves") == F.col("repair_moves")),
+        "never more than repair by pairs": (F.lit(True), F.col("virtual_moves") <= F.col("pair_moves")),
+        "ten nodes save a third and more": (F.col("query") == "w06_mid5_pages", F.col("pair_saving") >= 0.33),
+        "a sparse chain saves a half and more": (F.col("query") == "w03_chain_trade", F.col("pair_saving") >= 0.5),
+    }
+    wide = rows.agg(*[F.bool_and(F.when(which, what)).alias(n) for n, (which, what) in one.items()])
+    return wide.select(F.explode(F.map_from_arrays(F.array(*[F.lit(n) for n in one]), F.array(*[F.col(n) for n in one]))).alias("claim", "holds"))
+
+
+def c05_claims(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Whether moves fall with every node that is not returned any more, and for an existence test below its pair."""
+    moves = c05_moves_by_extraction(spark, sf_dir).select("query", "physical")
+    family = F.when(F.col("query").startswith("w07"), "w07").when(F.col("query").startswith("generated"), "generated").otherwise(F.regexp_replace("query", "pair_|exists_", ""))
+    order = F.when(F.col("query").contains("exists"), 1).when(F.col("query").contains("pair"), 2).otherwise(F.regexp_extract("query", "(\\d)( returned)?$", 1).cast("int"))
+    before = F.lag("physical").over(Window.partitionBy("family").orderBy("k"))
+    steps = moves.withColumns({"family": family, "k": order}).withColumn("falls", before.isNull() | (before < F.col("physical")))
+    return steps.groupBy("family").agg(F.bool_and("falls").alias("falls"))
+
+
+def c09_dominance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per query the documents in which the virtual-move join makes more seeks than edge repair by pairs under the same policy: none."""
+    parts = []
+    for name in MOVE_QUERIES:
+        source, tree = pattern(name)
+        each = match_moves(index_of(spark, sf_dir, source), tree, extract="all", algos=("virtual", "pair_repair"))
+        by_doc = each.groupBy("doc_id").agg(*[F.sum(F.when(F.col("algo") == a, F.col("physical"))).alias(a) for a in ("virtual", "pair_repair")])
+        parts.append(by_doc.agg(F.count_if(F.col("virtual") > F.col("pair_repair")).alias("worse")).select(F.lit(name).alias("query"), "worse"))
+    return reduce(DataFrame.unionByName, parts)
 
 
 def c06_policies(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -171,6 +232,9 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "w10_recursive_pages": w10_recursive_pages,
     "c01_moves_by_algo": c01_moves_by_algo,
     "c04_saving": c04_saving,
+    "c04_claims": c04_claims,
+    "c05_claims": c05_claims,
+    "c09_dominance": c09_dominance,
     "c05_moves_by_extraction": c05_moves_by_extraction,
     "c06_policies": c06_policies,
     "v02_boolean_exists": v02_boolean_exists,
