@@ -7,6 +7,7 @@ import gzip
 import hashlib
 import itertools
 import re
+import zlib
 from collections import Counter, defaultdict
 from random import Random
 
@@ -114,9 +115,8 @@ def test_masks_hit_every_window_with_two_substitutions():
         assert any(not {o + p for p in m} & set(subs) for m in decontaminate.MASKS for o in range(decontaminate.WINDOW - m[-1]))
     for length in range(5, 13):
         allowed = length * decontaminate.SUBSTITUTIONS // decontaminate.WINDOW
-        size = decontaminate.short_seed(length)
         for subs in itertools.combinations(range(length), allowed):
-            assert any(not set(range(o, o + size)) & set(subs) for o in range(0, length - size + 1, size))
+            assert any(not {start + p for p in m} & set(subs) for start, m in decontaminate.short_masks(length))
 
 
 def brute_pairs(docs, bench):
@@ -162,8 +162,19 @@ def test_decontamination_equals_brute_force(spark):
     wanted = brute_pairs(docs, bench)
     for options in ({}, {"wave": 40}):
         assert {(r.doc_id, r.item_id) for r in decontaminate.contaminated_pairs(d, b, **options).collect()} == wanted
-    kept = {r.doc_id for r in decontaminate.decontaminate(d, b).collect()}
-    assert kept == {i for i, _ in docs} - {i for i, _ in wanted}
+    for options in ({}, {"broadcast_rows": 0}):
+        kept = {r.doc_id for r in decontaminate.decontaminate(d, b, **options).collect()}
+        assert kept == {i for i, _ in docs} - {i for i, _ in wanted}
+
+
+def test_decontamination_of_very_long_items(spark):
+    """An item of 20,000 tokens, one that repeats a word as often, and a document that holds stretches of both."""
+    long = [f"t{i * i % 19997}" for i in range(20000)]
+    bench = [(1, " ".join(long)), (2, "same " * 20000), (3, " ".join(f"t{i}" for i in range(12)))]
+    docs = [(1, " ".join(["x"] * 50 + long[15000:15040] + ["y"] * 50)), (2, "same " * 3000), (3, "same " * 9 + "x " * 20), (4, " ".join(long)), (5, " ".join(f"q{i}" for i in range(30000)))]
+    d, b = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(bench, "item_id long, text string")
+    found = {(r.doc_id, r.item_id): (r.matched, r.item_tokens) for r in decontaminate.contamination_report(d, b).collect()}
+    assert found == {(1, 1): (13, 20000), (2, 2): (13, 20000), (4, 1): (13, 20000)}
 
 
 def test_decontamination_odd_rows(spark, odd, empty):
@@ -196,6 +207,85 @@ def test_shards(spark, docs, odd, empty):
     assert "shard" in sharding.shard_documents(empty).columns
 
 
+def reference_place(rows, shards, fine, draws):
+    """Ranges and packing in plain Python, from (size, key, row) of each row: shard and slot by row number."""
+    total, ranges, top = sum(s for s, _, _ in rows), shards * fine, (1 << 63) - 1
+
+    def picks(size, key, row):
+        h = xxhash_of(17, key, row)
+        return int(size * (float(ranges * draws) / total) + ((h & (2**64 - 1)) >> 11) / float(1 << 53))
+
+    drawn = Counter()
+    for size, key, row in rows:
+        if n := picks(size, key, row):
+            drawn[key] += n
+    held, done, last, cuts = sum(drawn.values()) / ranges, 0, 0, set()
+    for key in sorted(drawn):
+        done += drawn[key]
+        if drawn[key] > 2 * held:
+            cuts |= {key, min(key + 1, top)}
+        elif int(done / held) > last:
+            cuts.add(min(key + 1, top))
+        last = int(done / held)
+    cuts = sorted(cuts)
+    of = [sum(c <= key for c in cuts) for _, key, _ in rows]
+    size_of, keys_of = Counter(), defaultdict(list)
+    for (size, key, _), r in zip(rows, of, strict=True):
+        size_of[r] += size
+        keys_of[r].append(key)
+
+    def piece(r, key, row):
+        n = max(1, round(size_of[r] * ranges / total)) if size_of[r] * ranges > 2 * total else 1
+        low, high = float(min(keys_of[r])), float(max(keys_of[r]))
+        cut = (float(key) - low) / (high - low) if low < high else ((xxhash_of(19, row) & (2**64 - 1)) >> 11) / float(1 << 53)
+        return r, min(n - 1, int(cut * n))
+
+    pieces = defaultdict(list)
+    for i, ((_, key, row), r) in enumerate(zip(rows, of, strict=True)):
+        pieces[piece(r, key, row)].append(i)
+    out, used, seen = {}, Counter(), 0
+    for name in sorted(pieces):
+        own = sum(rows[i][0] for i in pieces[name])
+        seen += own
+        shard = min(shards - 1, sum(total * k / shards <= seen - own / 2 for k in range(1, shards)))
+        for i in sorted(pieces[name], key=lambda i: rows[i][1:]):
+            out[i] = (shard, used[shard])
+            used[shard] += 1
+    return out
+
+
+def xxhash_of(*values):
+    """Spark's xxhash64 of ints (the first, 32 bits) and longs."""
+    import xxhash
+
+    h = 42
+    for n, v in enumerate(values):
+        h = xxhash.xxh64(int(v).to_bytes(8 if n else 4, "little", signed=True), seed=h).intdigest()
+    return h - (1 << 64) if h >= 1 << 63 else h
+
+
+def test_shards_equal_plain_ranges(spark):
+    rng = Random(8)
+    texts = ["copy " * 40] * 300 + ["x" * rng.randint(0, 200) + str(i) for i in range(900)] + ["y" * 40_000]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    rows = df.select("doc_id", *[c.alias(k) for k, c in sharding.keyed(df).items()]).collect()
+    rows = sorted((r["doc_id"], (r["__size"], r["__key"], r["__row"])) for r in rows)
+    wanted = reference_place([r for _, r in rows], 4, 16, 4)
+    out = sharding.place(df.withColumns(sharding.keyed(df)), 4, 16, 4).collect()
+    assert {r.doc_id: (r.shard, r.slot) for r in out} == wanted
+
+
+def test_shards_follow_the_order_of_files(spark, tmp_path):
+    path = str(tmp_path / "rows")
+    spark.range(5000).select(F.col("id").alias("doc_id"), F.repeat(F.lit("z"), F.pmod(F.xxhash64("id"), F.lit(90)).cast("int")).alias("text")).orderBy(F.xxhash64("doc_id")).write.parquet(path)
+    docs = spark.read.parquet(path)
+    out = pandas(sharding.shard_documents(docs, in_order=True).withColumn("h", F.xxhash64("doc_id"))).sort_values(["shard", "slot"])
+    assert out.h.is_monotonic_increasing
+    assert out.shard.nunique() == 16
+    size = (out.text.str.len() + 1).groupby(out.shard).sum()
+    assert size.max() / size.mean() < 1.1
+
+
 def test_hot_group_is_cut(spark):
     rows = spark.range(3000).select(F.col("id").alias("doc_id"), F.when(F.col("id") % 3 == 0, "copy").otherwise(F.concat(F.lit("t"), "id")).alias("text"))
     out = pandas(sharding.shard_documents(rows))
@@ -235,6 +325,20 @@ def test_archives(spark, tmp_path):
     assert warc.read_archives(spark, none).count() == 0
 
 
+def test_archives_and_top_k_ignore_clashing_columns(spark, tmp_path):
+    clash = {c: F.lit("q") for c in ("digest", "size", "payload", "refers", "first", "original", "n", "da", "member", "at")}
+    pages = spark.createDataFrame([(1, "u", "a"), (2, None, "a"), (3, "u", None)], "page_id long, url string, html string")
+    for name, df in (("plain", pages), ("clash", pages.withColumns(clash))):
+        warc.archive(df, str(tmp_path / name))
+    kept = ["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"]
+    plain, other = (sorted(map(tuple, warc.read_archives(spark, str(tmp_path / n)).select(*kept).collect()), key=str) for n in ("plain", "clash"))
+    assert plain == other
+    assert [(r[0], r[3], r[4]) for r in plain] == [(1, "revisit", 2), (2, "response", None), (3, "response", None)]
+    vectors = spark.createDataFrame([(i, [float(i), 1.0]) for i in range(30)], "vec_id long, embedding array<float>")
+    more = vectors.withColumns({c: F.lit("q") for c in ("v", "group", "query_row", "query_id", "score", "rank", "branch", "best")})
+    assert topk.top_k(more, F.col("vec_id") % 10 == 0).collect() == topk.top_k(vectors, F.col("vec_id") % 10 == 0).collect()
+
+
 def test_member_of_any_size_ends_in_zero():
     for n in (0, 1, 1 << 24, (1 << 24) + 5):
         data = bytes(n)
@@ -275,6 +379,60 @@ def labelled(spark, label):
     return docs, labels, labels.select("doc_id", F.col(label).alias("y")).filter("y is not null")
 
 
+def test_marginals_from_log_odds():
+    rng = np.random.default_rng(6)
+    first = np.array([0, 1, 4, 9, 9 + 5000])
+    unary, pair = rng.normal(0, 3, first[-1]), rng.normal(0, 2, (2, 2))
+    wanted = quality.forward_backward(unary, first, pair)[0]
+    assert np.abs(quality.marginals(unary, first, pair) - wanted).max() < 1e-9
+
+
+def plain_features(text):
+    """Own, neighbour and edge features of each line of one text, line by line."""
+    lines, seen, own = text.split("\n"), set(), []
+    for line in lines:
+        raw, words = line.encode(), line.split()
+        shares = [sum(chr(b) in c for b in raw if b < 128) / max(1, len(raw)) for c in quality.CLASSES] + [sum(b >= 128 for b in raw) / max(1, len(raw))]
+        unique = len(set(words)) / len(words) if words else 1.0
+        own.append([*shares, *[x**0.5 for x in shares], *[x > 0.15 for x in shares], np.log1p(len(raw)), np.log1p(len(words)), not raw, unique, 1 - unique if len(words) >= 8 else 0, len(words) >= 8 and unique < 0.5, bool(words) and line in seen, len(raw) / max(1, len(words)) / 10])
+        if words:
+            seen.add(line)
+    none, last = [0.0] * len(own[0]), len(own) - 1
+    rows = [[*x, *(own[i - 1] if i else none), *(own[i + 1] if i < last else none), i == 0, i == last, 1] for i, x in enumerate(own)]
+    return np.array(rows, dtype=float), np.array([len(x.encode()) + 1 for x in lines], dtype=float)
+
+
+def test_quality_equals_plain_lines(docs):
+    rows = [r.text for r in docs.limit(60).collect()] + ["", "é|é !\n\n x\n x\n x", "\t\n \n\t", "a a a a a a a a a\nb"]
+    model = quality.learn(rows, [i % 2 for i in range(len(rows))], rounds=5, passes=1)
+    for text, score in zip(rows, model.score(rows), strict=True):
+        x, size = plain_features(text)
+        unary = ((x - model.mean) / model.spread) @ model.weights
+        bad = quality.forward_backward(unary, np.array([0, len(unary)]), model.pair)[0]
+        good = float(np.clip(((1 - bad) * size).sum() / size.sum(), 1e-6, 1 - 1e-6))
+        z = np.log(quality.CUT / (1 - quality.CUT)) + model.slope * (np.log(good / (1 - good)) - model.middle)
+        assert abs(1 / (1 + np.exp(-z)) - score) < 1e-9
+
+
+def test_quality_of_a_million_lines():
+    import resource
+
+    model = quality.learn(["a good line of words\nand another", "!!! 000"] * 4, [1, 0] * 4, rounds=5, passes=1)
+    before = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss
+    score = model.score(["x\n" * 1_000_000])
+    assert 0 <= score[0] <= 1
+    assert resource.getrusage(resource.RUSAGE_SELF).ru_maxrss - before < 700_000  # KB
+
+
+def test_sample_is_bounded_in_bytes(spark):
+    docs = spark.createDataFrame([(i % 40, "x" * (100 if i % 40 else 5000)) for i in range(80)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(40)], "doc_id long, toxic int")
+    rows = toxicity.labelled_sample(docs, labels, "toxic", 5, 0, 100, sample_bytes=1000)
+    assert len(rows) == 10
+    assert {len(t) for t, _ in rows} == {100}
+    assert len(toxicity.labelled_sample(docs, labels, "toxic", 5, 0, 100)) == sum(zlib.crc32(str(i).encode()) % 5 != 0 for i in range(40))
+
+
 def test_quality_held_out(spark, odd, empty):
     docs, labels, truth = labelled(spark, "quality")
     model = quality.train(docs, labels)
@@ -313,6 +471,16 @@ def test_counts_equal_the_library(vocabulary):
     assert own.merged_long(long.encode()) == int(own.merged([long.encode()])[0])
 
 
+def test_a_pre_token_without_a_break(vocabulary):
+    from tokenizers import Tokenizer
+
+    own, lib = tokencount.BytePairCounter(vocabulary), Tokenizer.from_file(vocabulary)
+    rng = Random(12)
+    texts = ["".join(rng.choices(letters, k=k)) for letters, k in (("abcdefghijklmnopqrstuvwxyz", 60_000), ("aab", 20_001), ("é中", 9000), ("!", 5001), ("theandofing", 30_000))]
+    assert own.counts(texts) == [len(e.ids) for e in lib.encode_batch(texts, add_special_tokens=False)]
+    assert own.merged_long(bytes(rng.choices(b"abcdefghij", k=2_000_000))) > 500_000
+
+
 def test_counts_odd_rows(odd, empty, vocabulary):
     out = tokencount.count_tokens(odd, vocabulary).collect()
     assert len(out) == odd.count()
@@ -334,6 +502,15 @@ def brute_lines(rows, least):
     return sorted((str(doc), len((text or "").split("\n")), "\n".join(x for x in (text or "").split("\n") if key(x) not in gone)) for doc, text in rows)
 
 
+def test_lines_of_a_very_long_text(spark):
+    text = "\n".join("common" if i % 3 == 0 else f"own {i % 50_000}" for i in range(160_000))
+    df = spark.createDataFrame([(0, text), *((i, "common\nx") for i in range(1, 9)), *[(9, "Common")] * 5], "doc_id long, text string")
+    out = {r.doc_id: (r.n_lines, r.n_dropped) for r in linededup.dedup_lines(df).drop("kept_text").collect()}
+    assert out[0] == (160_000, 53_334)
+    assert out[1] == (2, 1)
+    assert out[9] == (1, 1)
+
+
 def test_lines_equal_brute_force(spark, docs, odd, empty):
     rng = Random(2)
     pool = ["Footer", " footer\t", "FOOTER", "É", "é", "", " ", "unique", "x\r", "\x0bx"]
@@ -363,7 +540,7 @@ def test_top_k_equals_brute_force(spark):
     rows = [(i, [rng.choice([-1.0, 0.0, 0.5, 1.0]) for _ in range(4)]) for i in range(300)]
     rows += [(301, None), (302, [1.0, None, 1.0, 1.0]), (303, [float("nan")] * 4), (304, []), (310, [1.0, 2.0]), (311, [3.0, -1.0]), (320, [7.0]), (None, [1.0] * 4)]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
-    for options in ({}, {"wave_rows": 8}):
+    for options in ({}, {"group_rows": 20}, {"group_rows": 2}):
         out = topk.top_k(df, F.col("vec_id") % 10 == 0, **options).collect()
         assert {(r.query_id, r.rank, r.vec_id, r.score) for r in out} == brute_top(rows, 10)
         assert len(out) == len(brute_top(rows, 10))
@@ -373,7 +550,7 @@ def test_top_k_equals_brute_force(spark):
 def test_tiles_of_integers_beyond_doubles():
     rng = np.random.default_rng(1)
     ids, vectors = np.arange(500), rng.integers(-(2**30), 2**30, size=(500, 4))
-    search = topk.WaveSearch(ids[:3], vectors[:3], 5)
+    search = topk.BlockSearch(ids[:3], vectors[:3], 5)
     for at in range(0, 500, 100):
         search.shard(ids[at : at + 100], vectors[at : at + 100])
     q, found, scores = search.rows()
@@ -426,10 +603,27 @@ def test_near_duplicates_equal_brute_force(spark, odd, chunk, monkeypatch):
     df = spark.createDataFrame(rows, "doc_id long, text string")
     out = jaccard.near_duplicates(df).collect()
     assert sorted((str(r.doc_id), str(r.class_id), r.links) for r in out) == brute_classes(rows)
+    shuffled = jaccard.near_duplicates(df, broadcast_rows=0).collect()
+    assert sorted(map(str, shuffled)) == sorted(map(str, out))
     kept = jaccard.keep_one(df).collect()
     assert len(kept) == len({c for _, c, _ in brute_classes(rows)})
 
 
+def test_a_text_of_very_many_copies_joins_by_its_representative(spark):
+    near = "a b c d e f g h i j k l m n o p q r s t u v w x y z"
+    rows = spark.range(20000).select(F.col("id").alias("doc_id"), F.lit(near).alias("text")).union(spark.createDataFrame([(50000, near + " end"), (50001, "other words that stand alone here")], "doc_id long, text string"))
+    out = jaccard.near_duplicates(rows, broadcast_rows=0)
+    assert {tuple(r) for r in out.groupBy("class_id", "copies", "links").count().collect()} == {(0, 20000, 1, 20000), (0, 1, 1, 1), (50001, 1, 0, 1)}
+
+
+def test_long_near_copies_are_dealt_by_tokens(spark, monkeypatch):
+    monkeypatch.setattr(jaccard, "TOKENS", 50_000)
+    base = [f"w{i}" for i in range(40_000)]
+    rows = [(i, " ".join([*base[: 100 * i], f"x{i}", *base[100 * i :]])) for i in range(6)] + [(9, " ".join(base[:20_000]))]
+    out = jaccard.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted((r.doc_id, r.class_id, r.links) for r in out) == [*((i, 0, 5) for i in range(6)), (9, 9, 0)]
+
+
 def test_classes_without_an_id_of_their_own_stay_apart(spark):
     rng = Random(5)
     texts = [" ".join(rng.choices([f"w{i}" for i in range(500)], k=60)) for _ in range(5)]
@@ -472,6 +666,36 @@ def test_folding():
     assert toxicity.fold("Ünïcode réeux") == " ünïcode réeux "
 
 
+def plain_hits(model, text):
+    """Words of the folded text with their heaviest entry, exceptions left out, by looking at every word and entry."""
+    words, out = text.split(), []
+    for i, w in enumerate(words):
+        weights = [x for e, x in model.weights.items() if (e[-1] == " " and w == e[:-1]) or (e[-1] != " " and w.startswith(e) and w != e)]
+        around = {" ".join(words[i - 1 : i + 1]) if i else f" {w}", " ".join(words[i : i + 2]) if i + 1 < len(words) else f"{w} "}
+        if weights and not around & model.exceptions:
+            out.append((w, max(weights)))
+    return out
+
+
+def test_matcher_equals_a_naive_scan(docs):
+    rng = Random(6)
+    texts = [toxicity.fold(r.text) for r in docs.limit(80).collect()]
+    words = sorted({w for t in texts for w in t.split()})
+    weights = {}
+    for w in rng.sample(words, 150):
+        weights |= {e: rng.random() * 6 for e in rng.sample(toxicity.entries_of(w), 1)}
+    pairs = [" ".join(t.split()[i : i + 2]) for t in texts for i in range(0, len(t.split()) - 1, 3)]
+    model = toxicity.ToxicityModel(weights, frozenset(rng.sample(pairs, 200)), (0.0, 0.1, 0.2, 0.3))
+    matcher = model.matcher()
+    assert sum(len(plain_hits(model, t)) for t in texts) > 100
+    for text in [*texts, toxicity.fold(""), toxicity.fold("one")]:
+        found = plain_hits(model, text)
+        assert Counter(model.hits(text, matcher)) == Counter(found)
+        total, n = sum(x for _, x in found), max(1, len(text.split()))
+        z = 0.1 * 100 * total / (n + 20) + 0.2 * np.log1p(total) + 0.3 * (max((x for _, x in found), default=0) >= toxicity.CERTAIN)
+        assert abs(model.score(text, matcher) - 1 / (1 + np.exp(-z))) < 1e-9
+
+
 def test_exception_phrases_clear_a_match():
     clean = [f"the guinea pig number{i} ran home quietly with friends" for i in range(40)] + [f"plain words about topic{i} and more" for i in range(160)]
     toxic = [f"you pig are vile thing{i} and more of it" for i in range(60)]
