@@ -185,7 +185,7 @@ def test_every_query_has_a_place():
     known = workloads.QUERIES | operator_queries.QUERIES
     assert set(oracles.ORACLES) <= set(known)
     rows_only = set(known) - set(oracles.ORACLES) - set(operator_queries.ORACLES)
-    assert rows_only == {"c01_moves_by_algo", "c04_saving", "c05_moves_by_extraction", "c06_policies", "c11_reduction"}
+    assert rows_only == {"c01_moves_by_algo", "c04_saving", "c05_moves_by_extraction", "c06_policies"}
 
 
 def test_stream_equals_batch(spark, tmp_path):

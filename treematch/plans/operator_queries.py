@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from treematch.functions import dewey_prefixes, is_parent
 from treematch.operators import TreeIndex, read_match, twig_anti, twig_match, write_match
 from treematch.operators import joins as J  # noqa: N812
-from treematch.operators.reduce import PLACE, doc_prefilter, reduce_down, reduce_up, reduced, segments, wide_frame
+from treematch.operators.reduce import PLACE, doc_prefilter, place_of, reduce_down, reduce_up, reduced, segments, wide_frame
 from treematch.operators.sinks import FORMATS
 from treematch.parse import parse_flwor, parse_path
 from treematch.plans.workloads import index_of, pattern, run_pattern
@@ -521,8 +521,9 @@ def c11_reduction(spark: SparkSession, sf_dir: str) -> DataFrame:
     source, tree = pattern("w03_chain_trade")
     idx = index_of(spark, sf_dir, source)
     rows = idx.on_segments(idx.lists(tree.tokens))
-    kept = reduced(rows, tree).agg(F.count("*").alias("kept"))
-    return rows.agg(F.count("*").alias("scanned")).join(kept)
+    both = rows.agg(F.count("*").alias("scanned")).withColumn("kept", F.lit(0).cast("long"))
+    both = both.unionByName(reduced(rows, tree, place_of(idx.postings)).agg(F.count("*").alias("kept")).withColumn("scanned", F.lit(0).cast("long")))
+    return both.agg(F.sum("scanned").alias("scanned"), F.sum("kept").alias("kept"))
 
 
 #: Kept here so that their oracle stands beside them: the empty set.

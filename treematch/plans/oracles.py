@@ -221,4 +221,9 @@ ORACLES: dict[str, str] = {
         s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g)
         SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*)::BIGINT AS n FROM s GROUP BY user_id, k""",
     "o44_stream_static": "SELECT event_id, user_id, c_mktsegment AS segment FROM events JOIN customer ON c_custkey = user_id",
+    # a nation stands once for each customer, its segments; a customer, an order and an item each keep themselves and their value
+    "c11_reduction": f"""WITH {_ITEMS}, o AS (SELECT * FROM orders WHERE o_custkey IN (SELECT c_custkey FROM customer)),
+        m AS (SELECT custkey, l_orderkey FROM items JOIN customer ON c_custkey = custkey JOIN orders ON o_orderkey = l_orderkey WHERE c_mktsegment = 'AUTOMOBILE' AND o_orderpriority = '1-URGENT' AND l_returnflag = 'R')
+        SELECT ((SELECT 2 * count(*) + count(*) FILTER (WHERE c_mktsegment = 'AUTOMOBILE') FROM customer) + (SELECT count(*) + count(*) FILTER (WHERE o_orderpriority = '1-URGENT') FROM o)
+          + (SELECT count(*) + count(*) FILTER (WHERE l_returnflag = 'R') FROM items))::BIGINT AS scanned, (SELECT 3 * count(DISTINCT custkey) + 2 * count(DISTINCT l_orderkey) + 2 * count(*) FROM m)::BIGINT AS kept""",
 }
