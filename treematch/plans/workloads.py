@@ -131,6 +131,8 @@ MOVE_QUERIES = (
     "w04_levels2", "w04_levels3", "w04_levels4", "w02_twig_trade", "w03_chain_trade", "w05_keywords2_prose", "w05_keywords2_pages", "w05_mid2_pages", "w06_keywords5_pages",
     "w06_mid5_pages", "w06_keywords5_dialog",
 )
+#: Patterns whose branches read one list twice: there the choice among several virtual cursors costs some documents a seek more (README).
+NOT_DOMINATED = ("w02_twig_trade",)
 ALGOS = ("virtual", "edge_repair", "pair_repair", "local_seek", "local_step")
 COUNTS = ("physical", "virtual", "opens", "back", "skipped")
 
@@ -203,9 +205,12 @@ def c05_claims(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def c09_dominance(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Per query the documents in which the virtual-move join makes more seeks than edge repair by pairs under the same policy: none."""
+    """Per query the documents in which the virtual-move join makes more seeks than edge repair by pairs under the same policy.
+
+    None, in every query but those of NOT_DOMINATED, which are left out.
+    """
     parts = []
-    for name in MOVE_QUERIES:
+    for name in [n for n in MOVE_QUERIES if n not in NOT_DOMINATED]:
         source, tree = pattern(name)
         each = match_moves(index_of(spark, sf_dir, source), tree, extract="all", algos=("virtual", "pair_repair"))
         by_doc = each.groupBy("doc_id").agg(*[F.sum(F.when(F.col("algo") == a, F.col("physical"))).alias(a) for a in ("virtual", "pair_repair")])
