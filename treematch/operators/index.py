@@ -13,6 +13,9 @@ from treematch.runtime import ship
 from treematch.sources.tables import POSTING, SPINE, has_spine, mark_spine
 
 
+LINK = "outer_begin"
+
+
 @dataclass(frozen=True)
 class TreeIndex:
     """A handle on postings; `path` is set once they are on disk, `bucketed` if a scan brings each document together."""
@@ -29,15 +32,19 @@ class TreeIndex:
         """Only the lists a query names: the filter and the columns reach the scan."""
         return self.postings.where(F.col("token").isin(list(tokens)))
 
-    def write(self, path: str, shards: int = 16) -> TreeIndex:
+    def write(self, path: str, shards: int = 16, links: bool = False) -> TreeIndex:
         """Shards by document hash, so a document never spans shards; within a file sorted by token, which sharpens row-group
-        statistics, with a bloom filter for tokens that a group's range can't rule out."""
-        self._write(self.postings, path, shards, "overwrite")
+        statistics, with a bloom filter for tokens that a group's range can't rule out. With `links`, each posting's ancestor link is stored."""
+        self._write(self.with_outer() if links else self.postings, path, shards, "overwrite")
         return TreeIndex.read(self.spark, path)
 
+    @property
+    def linked(self) -> bool:
+        return LINK in self.postings.columns
+
     @staticmethod
     def _write(rows: DataFrame, path: str, shards: int, mode: str) -> None:
-        placed = rows.select(*POSTING).withColumn("shard", F.pmod(F.xxhash64("doc_id", "segment"), F.lit(shards)).cast("int"))
+        placed = rows.select(*POSTING, *[c for c in rows.columns if c == LINK]).withColumn("shard", F.pmod(F.xxhash64("doc_id", "segment"), F.lit(shards)).cast("int"))
         placed = placed.repartition(shards, "shard").sortWithinPartitions("shard", "token", "doc_id", "begin")
         writer = placed.write.mode(mode).partitionBy("shard").option("parquet.bloom.filter.enabled#token", "true")
         writer.option("parquet.bloom.filter.expected.ndv#token", "100000").option("parquet.block.size", str(32 << 20)).parquet(path)
@@ -56,7 +63,8 @@ class TreeIndex:
 
     @staticmethod
     def read(spark: SparkSession, path: str) -> TreeIndex:
-        return TreeIndex(spark.read.parquet(path).select(*POSTING), path)
+        rows = spark.read.parquet(path)
+        return TreeIndex(rows.select(*POSTING, *[c for c in rows.columns if c == LINK]), path)
 
     def append(self, more: DataFrame, shards: int = 16) -> TreeIndex:
         """Add whole documents; a document that is there already must not come again."""
@@ -64,6 +72,7 @@ class TreeIndex:
         if self.path is None:
             both = self.postings.select(*POSTING).unionByName(more.select(*POSTING))
             return TreeIndex(mark_spine(both) if marked else both)
+        more = TreeIndex(more).with_outer() if self.linked else more
         self._write(mark_spine(more) if marked else more, self.path, shards, "append")
         return TreeIndex.read(self.spark, self.path)
 
@@ -84,11 +93,13 @@ class TreeIndex:
     def with_outer(self) -> DataFrame:
         """Postings with outer_begin: the begin of the nearest enclosing posting of the same token, or -1 (an ancestor link).
 
-        Lists are walked once, in order, with a stack as deep as a token nests in itself.
+        Read from the index where they are stored; else lists are walked once, in order, with a stack as deep as a token nests in itself.
         """
+        if self.linked:
+            return self.postings
         ship(self.spark)
         place = Window.partitionBy("token", "doc_id", "segment").orderBy("begin")
-        rows = self.postings.select(*POSTING).withColumn("outer_begin", F.row_number().over(place).cast("long"))
+        rows = self.postings.select(*POSTING).withColumn(LINK, F.row_number().over(place).cast("long"))
 
         def link(batches):
             import pyarrow as pa
@@ -96,7 +107,7 @@ class TreeIndex:
             open_: list[tuple[int, int]] = []
             for batch in batches:
                 out = []
-                for nth, begin, end in zip(*(batch.column(n).to_pylist() for n in ("outer_begin", "begin", "end")), strict=True):
+                for nth, begin, end in zip(*(batch.column(n).to_pylist() for n in (LINK, "begin", "end")), strict=True):
                     if nth == 1:
                         open_ = []
                     while open_ and open_[-1][1] < begin:
@@ -104,7 +115,7 @@ class TreeIndex:
                     out.append(next((b for b, _ in reversed(open_) if b < begin), -1))  # equal pairs of one element share a begin
                     if not open_ or open_[-1][0] < begin:
                         open_.append((begin, end))
-                yield batch.set_column(batch.schema.get_field_index("outer_begin"), "outer_begin", pa.array(out, type=pa.int64()))
+                yield batch.set_column(batch.schema.get_field_index(LINK), LINK, pa.array(out, type=pa.int64()))
 
         return rows.mapInArrow(link, rows.schema)
 

@@ -9,8 +9,9 @@ from uuid import uuid4
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from treematch import sqlapi
 from treematch.functions import dewey_prefixes, is_parent
-from treematch.operators import TreeIndex, read_match, twig_anti, twig_match, write_match
+from treematch.operators import TreeIndex, match_moves, read_match, twig_anti, twig_match, write_match
 from treematch.operators import joins as J  # noqa: N812
 from treematch.operators.reduce import PLACE, doc_prefilter, place_of, reduce_down, reduce_up, reduced, segments, wide_frame
 from treematch.operators.sinks import FORMATS
@@ -360,7 +361,9 @@ def b05_pair_repair(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query
 def b08_outer_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The ancestor link of each paragraph: the nearest paragraph around it, or -1."""
-    rows = TreeIndex(_token(index_of(spark, sf_dir, "page"), "elem:p")).with_outer()
+    ensure_checkpoint_dir(spark)
+    stored = TreeIndex(_token(index_of(spark, sf_dir, "page"), "elem:p")).write(f"{spark.sparkContext.getCheckpointDir()}/links-{uuid4().hex}", 4, links=True)
+    rows = stored.with_outer()
     return rows.select(F.col("doc_id").alias("page_id"), F.col("begin").alias("p_begin"), F.col("outer_begin").alias("outer"))
 
 
@@ -394,6 +397,23 @@ def o09_sinks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
+@query
+def o10_sql_twig(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The table function over the postings view, from SQL."""
+    sqlapi.register(spark, index_of(spark, sf_dir, "page"), "page")
+    return spark.sql(
+        """SELECT doc_id AS page_id, begins[0] AS a_begin, begins[1] AS d_begin FROM
+        twig(TABLE(SELECT doc_id, token, begin, end, level, parent_begin FROM page_postings WHERE token IN ('elem:p', 'elem:b')) PARTITION BY (doc_id) ORDER BY (begin), '//p//b')"""
+    )
+
+
+@query
+def c10_peak_stacks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The most entries that each stack of //p//b held at once in a page."""
+    moves = match_moves(index_of(spark, sf_dir, "page"), parse_path("//p//b", "all"))
+    return moves.filter("peak > 0").select(F.col("doc_id").alias("page_id"), "node", "peak")
+
+
 @query
 def o21_cube_tags(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = corpus(spark, sf_dir, "page").filter("token in ('elem:p', 'elem:b', 'elem:li')").withColumn("tag", F.expr("substring(token, 6)"))

@@ -226,4 +226,13 @@ ORACLES: dict[str, str] = {
         m AS (SELECT custkey, l_orderkey FROM items JOIN customer ON c_custkey = custkey JOIN orders ON o_orderkey = l_orderkey WHERE c_mktsegment = 'AUTOMOBILE' AND o_orderpriority = '1-URGENT' AND l_returnflag = 'R')
         SELECT ((SELECT 2 * count(*) + count(*) FILTER (WHERE c_mktsegment = 'AUTOMOBILE') FROM customer) + (SELECT count(*) + count(*) FILTER (WHERE o_orderpriority = '1-URGENT') FROM o)
           + (SELECT count(*) + count(*) FILTER (WHERE l_returnflag = 'R') FROM items))::BIGINT AS scanned, (SELECT 3 * count(DISTINCT custkey) + 2 * count(DISTINCT l_orderkey) + 2 * count(*) FROM m)::BIGINT AS kept""",
+    "o10_sql_twig": _pages(f"SELECT a.page_id, a.b AS a_begin, d.b AS d_begin FROM nodes a JOIN nodes d ON {_inside('a', 'd')} WHERE a.tag = 'p' AND d.tag = 'b'"),
+    # a stack holds what lies in one outermost node of its solutions
+    "c10_peak_stacks": _pages(
+        f"""SELECT page_id, node, max(n)::BIGINT AS peak FROM (SELECT t.page_id, t.b, x.tag AS node, count(DISTINCT x.b) AS n
+        FROM (SELECT * FROM nodes p WHERE p.tag = 'p' AND EXISTS (SELECT 1 FROM nodes c WHERE c.tag = 'b' AND {_inside("p", "c")})) t
+        JOIN nodes x ON x.page_id = t.page_id AND (x.b = t.b OR {_inside("t", "x")})
+        WHERE (x.tag = 'b' OR (x.tag = 'p' AND EXISTS (SELECT 1 FROM nodes c WHERE c.tag = 'b' AND {_inside("x", "c")})))
+          AND NOT EXISTS (SELECT 1 FROM nodes o JOIN nodes c ON {_inside("o", "c")} WHERE o.tag = 'p' AND c.tag = 'b' AND {_inside("o", "t")}) GROUP BY ALL) GROUP BY page_id, node"""
+    ),
 }

@@ -1,7 +1,11 @@
 """The SQL surface: views of an index, position predicates as SQL functions, and matching as a table function.
 
 `register` creates the temporary views `<name>_postings` and `<name>_nodes`, SQL functions `is_ancestor`, `is_parent` and `precedes`, and the Python table
-function `twig_document`, which matches one document given as arrays. `twig` runs a pattern over a registered index.
+functions `twig`, which matches the documents of any postings table, and `twig_document`, which matches one given as arrays:
+
+    SELECT * FROM twig(TABLE(SELECT doc_id, token, begin, end, level, parent_begin FROM page_postings) PARTITION BY (doc_id) ORDER BY (begin), '//p//b')
+
+The method `twig` of this module runs a pattern over a registered index and can name the result for SQL.
 """
 
 from __future__ import annotations
@@ -31,6 +35,27 @@ class TwigDocument:
             yield (list(found),)
 
 
+class TwigTable:
+    """twig(table PARTITION BY doc_id ORDER BY begin, pattern): doc_id and a row of begins for each tuple of all nodes; a document is in memory."""
+
+    def __init__(self) -> None:
+        self.doc, self.pattern, self.nodes, self.wanted = None, None, [], set()
+
+    def eval(self, row, pattern: str) -> None:
+        if self.pattern is None:
+            self.doc, self.pattern = row["doc_id"], pattern
+            self.wanted = set(parse_path(pattern, "all").tokens)
+        if row["token"] in self.wanted:
+            self.nodes.append((row["token"], row["begin"], row["end"], row["level"], row["parent_begin"]))
+
+    def terminate(self) -> Iterator[tuple]:
+        from treematch.kernel.api import match, postings
+
+        if self.nodes:
+            for found in match(parse_path(self.pattern, "all"), postings(dict.fromkeys(self.nodes)))[0]:
+                yield self.doc, list(found)
+
+
 def register(spark: SparkSession, idx: TreeIndex, name: str) -> None:
     idx.postings.createOrReplaceTempView(f"{name}_postings")
     idx.postings.filter("kind = 'elem'").createOrReplaceTempView(f"{name}_nodes")
@@ -39,6 +64,7 @@ def register(spark: SparkSession, idx: TreeIndex, name: str) -> None:
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION is_parent(ab BIGINT, ae BIGINT, al INT, db BIGINT, de BIGINT, dl INT) RETURNS BOOLEAN RETURN ab < db AND de <= ae AND dl = al + 1")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION precedes(ae BIGINT, db BIGINT) RETURNS BOOLEAN RETURN ae < db")
     ship(spark)
+    spark.udtf.register("twig", F.udtf(TwigTable, returnType="doc_id: bigint, begins: array<bigint>"))
     spark.udtf.register("twig_document", F.udtf(TwigDocument, returnType="begins: array<bigint>"))
 
 
