@@ -93,7 +93,8 @@ def test_strategies_agree_over_many_partitions(spread, name, path, extract):
     assert kernel or name == "page"
 
 
-def test_random_patterns_equal_brute_force_over_many_partitions(spread):
+def test_random_patterns_equal_brute_force_over_many_partitions(spread, monkeypatch):
+    monkeypatch.setattr("treematch.operators.reduce.STRETCH_ROWS", 3)  # documents are cut between islands
     rng = Random(77)
     docs = [random_document(rng, "abc", rng.randint(2, 6)) for _ in range(60)]
     rows = [(t, "elem", d, 0, *x, str(x[0])) for d, lists in enumerate(docs) for t, p in lists.items() for x in zip(p.begin, p.end, p.level, p.parent, strict=True)]

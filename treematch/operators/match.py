@@ -22,8 +22,8 @@ from treematch.kernel.api import ALGORITHMS, match
 from treematch.kernel.cursor import Postings
 from treematch.operators.index import TreeIndex
 from treematch.operators.joins import twig_by_leaf, with_paths, within_blocks
-from treematch.operators.reduce import core_of, doc_prefilter, islands, place_of, reduced, settled
-from treematch.runtime import runs, ship
+from treematch.operators.reduce import core_of, doc_prefilter, place_of, reduced, settled, stretches
+from treematch.runtime import ship
 from treematch.sources.tables import has_spine
 from treematch.tree import CHILD, PathNode, QueryTree
 
@@ -56,55 +56,86 @@ def _coded(rows: DataFrame, tree: QueryTree, place: list[str]) -> DataFrame:
     return rows.select(*place, number.alias("number"), bit.alias("lists"), *ROW)
 
 
-def _split_lists(run, tree: QueryTree) -> dict[str, Postings]:
-    """Posting lists of one run of rows, in document order."""
-    bits = run.column("lists").to_numpy()
-    columns = [run.column(c).to_numpy() for c in ROW[:4]]
+def _split_lists(columns: Mapping[str, np.ndarray], a: int, b: int, tokens: Sequence[str]) -> dict[str, Postings]:
+    """Posting lists of rows a to b, in document order, with row numbers counted from the start of the columns."""
+    bits, begins = columns["lists"][a:b], columns["begin"][a:b]
     out = {}
-    for i, token in enumerate(tree.tokens):
+    for i, token in enumerate(tokens):
         at = np.flatnonzero(bits >> i & 1)
-        begin = columns[0][at]
-        if len(at) > 1 and (np.diff(begin) <= 0).any():  # equal pairs of one element post once
-            _, first = np.unique(begin, return_index=True)
-            at = at[first]
-        out[token] = Postings(*[c[at].tolist() for c in columns], at.tolist())
+        begin = begins[at]
+        if len(at) > 1 and (begin[1:] <= begin[:-1]).any():  # equal pairs of one element post once
+            at = at[np.unique(begin, return_index=True)[1]]
+        at = at + a
+        out[token] = Postings(*[columns[c][at].tolist() for c in ROW[:4]], at.tolist())
     return out
 
 
+def _runs(batches, keys: int) -> Iterator:
+    """(table, its numeric columns, bounds of the runs in it): a run with equal first `keys` columns is whole in one table."""
+    import pyarrow as pa
+
+    held = None
+
+    def opened(table):
+        columns = {c: table.column(c).to_numpy() for c in (*table.column_names[:keys], "lists", *ROW[:4])}
+        firsts = [columns[c] for c in table.column_names[:keys]]
+        change = np.flatnonzero(np.any([c[1:] != c[:-1] for c in firsts], axis=0)) + 1
+        return columns, [0, *change.tolist()]
+
+    for batch in batches:
+        table = pa.Table.from_batches([batch])
+        table = table if held is None else pa.concat_tables([held, table])
+        held = table
+        if table.num_rows:
+            columns, starts = opened(table)
+            if len(starts) > 1:
+                yield table, columns, list(zip(starts, starts[1:], strict=False))
+            held = table.slice(starts[-1])
+    if held is not None and held.num_rows:
+        columns, starts = opened(held)
+        yield held, columns, [(0, held.num_rows)]
+
+
 def _kernel(rows: DataFrame, tree: QueryTree, algo: str, options: Mapping, count_only: bool, keys: int) -> DataFrame:
     """`rows` has `keys` leading columns that tell runs apart, the document first, then the columns of `_coded`."""
     ship(rows.sparkSession)
-    names = [f.name for f in tree.returned]
+    names, tokens = [f.name for f in tree.returned], tree.tokens
     schema = "doc_id long" + (", matches long" if count_only else "".join(f", `{n}` {NODE}" for n in names))
 
     def run_all(batches) -> Iterator:
         import pyarrow as pa
 
-        for (run,) in runs(batches, keys):
-            doc = run.column(0)[0].as_py()
-            found, _ = match(tree, _split_lists(run, tree), algo, **options)
+        for table, columns, bounds in _runs(batches, keys):
+            docs = columns[table.column_names[0]]
+            found_in: list[int] = []
+            held: list = []
+            for a, b in bounds:
+                found, _ = match(tree, _split_lists(columns, a, b, tokens), algo, **options)
+                if count_only:
+                    found_in.append(a)
+                    held.append(sum(1 for _ in found))
+                    continue
+                for t in found:
+                    found_in.append(a)
+                    held.append(t)
+                    if len(held) == 10000:
+                        yield _emit(pa, table, docs[found_in], names, held)
+                        found_in, held = [], []
             if count_only:
-                yield pa.RecordBatch.from_arrays([pa.array([doc]), pa.array([sum(1 for _ in found)])], names=["doc_id", "matches"])
-                continue
-            held: list[tuple] = []
-            for t in found:
-                held.append(t)
-                if len(held) == 10000:
-                    yield _emit(pa, run, doc, names, held)
-                    held = []
-            if held:
-                yield _emit(pa, run, doc, names, held)
+                yield pa.RecordBatch.from_arrays([pa.array(docs[found_in]), pa.array(held, type=pa.int64())], names=["doc_id", "matches"])
+            elif held:
+                yield _emit(pa, table, docs[found_in], names, held)
 
     out = rows.mapInArrow(run_all, schema)
     return out.filter("matches > 0") if count_only else out
 
 
-def _emit(pa, run, doc: int, names: list[str], found: list[tuple]):
+def _emit(pa, table, docs: np.ndarray, names: list[str], found: list[tuple]):
     """Row numbers back to node structs."""
-    columns = [pa.array([doc] * len(found), type=pa.int64())]
+    columns = [pa.array(docs, type=pa.int64())]
     for i in range(len(names)):
         at = pa.array([t[i] for t in found], type=pa.int64())
-        parts = [run.column(c).combine_chunks().take(at) for c in ("begin", "end", "level", "node_key")]
+        parts = [table.column(c).combine_chunks().take(at) for c in ("begin", "end", "level", "node_key")]
         columns.append(pa.StructArray.from_arrays(parts, names=["begin", "end", "level", "node_key"], mask=at.is_null()))
     return pa.RecordBatch.from_arrays(columns, names=["doc_id", *names])
 
@@ -178,8 +209,8 @@ def _hybrid(rows: DataFrame, tree: QueryTree, place: list[str], algo: str, optio
     own = [F.col(f"r_{names[f.name]}") for f in core.tree.nodes]
     bits = reduce_or([F.when(c, F.lit(1 << i).cast("long")).otherwise(F.lit(0).cast("long")) for i, c in enumerate(own)])
     if tree.returned and not count_only:
-        placed = islands(frame, root, place).withColumn("lists", bits).filter("lists > 0").filter("__in")
-        return _kernel(placed.select(*place, "island", "lists", *ROW), core.tree, algo, options, False, len(place) + 1)
+        placed = stretches(frame, root, place).withColumn("lists", bits).filter("lists > 0")
+        return _kernel(placed.select(*place, "stretch", "lists", *ROW), core.tree, algo, options, False, len(place) + 1)
     number = F.row_number().over(Window.partitionBy(*place).orderBy("begin"))
     placed = frame.withColumn("lists", bits).filter("lists > 0").select(*place, number.alias("number"), "lists", *ROW)
     return _kernel(placed, core.tree, algo, options, count_only, len(place))
@@ -260,14 +291,15 @@ def match_moves(idx: TreeIndex, q: QueryTree, *, extract: str | Sequence[str] |
         import pyarrow as pa
 
         schema = pa.schema([("doc_id", pa.int64()), ("algo", pa.string()), ("node", pa.string()), *[(k, pa.int64()) for k in MOVES]])
-        for (run,) in runs(batches, len(place)):
-            doc, lists = run.column(0)[0].as_py(), _split_lists(run, tree)
+        for _, columns, bounds in _runs(batches, len(place)):
             rows = []
-            for algo in algos:
-                found, state = match(tree, lists, algo, **options, **({"ancestor_seek": ancestor_seek} if algo == "virtual" else {}))
-                for _ in found:
-                    pass
-                rows += [{"doc_id": doc, "algo": algo, "node": n} | {k: getattr(m, k) for k in MOVES} for n, m in state.moves().items()]
+            for a, b in bounds:
+                doc, lists = int(columns["doc_id"][a]), _split_lists(columns, a, b, tree.tokens)
+                for algo in algos:
+                    found, state = match(tree, lists, algo, **options, **({"ancestor_seek": ancestor_seek} if algo == "virtual" else {}))
+                    for _ in found:
+                        pass
+                    rows += [{"doc_id": doc, "algo": algo, "node": n} | {k: getattr(m, k) for k in MOVES} for n, m in state.moves().items()]
             yield pa.RecordBatch.from_pylist(rows, schema=schema)
 
     return _coded(rows, tree, place).mapInArrow(count, "doc_id long, algo string, node string, " + ", ".join(f"{k} long" for k in MOVES))

@@ -221,16 +221,28 @@ def doc_prefilter(rows: DataFrame, tree: QueryTree) -> DataFrame:
     return flags.filter(formula(0)).select(*place)
 
 
-def islands(rows: DataFrame, root: Column, place: list[str]) -> DataFrame:
-    """`rows` (one a position) with `island`, a number for each stretch of a document in which some root is open, and `__in`: whether one is.
+#: Rows after which a document's next island starts a new stretch.
+STRETCH_ROWS = 8192
 
-    A root that begins after all earlier ones have ended starts an island. No match crosses islands.
+
+def _starts(rows: DataFrame, root: Column, place: list[str]) -> tuple[DataFrame, Column, Column]:
+    """`rows` with `__open` (how far earlier roots reach), and whether a row starts an island and whether it is in one.
+
+    An island is a stretch of a document in which some root is open: a root that begins after all earlier ones have ended starts one. No
+    match crosses islands.
     """
     before = _window(place).rowsBetween(Window.unboundedPreceding, -1)
     out = rows.withColumn("__open", F.max(F.when(root, F.col("end"))).over(before))
     starts = root & (F.col("__open").isNull() | (F.col("__open") < F.col("begin")))
-    out = out.withColumn("island", F.sum(starts.cast("int")).over(_window(place).rowsBetween(Window.unboundedPreceding, 0)))
-    return out.withColumn("__in", root | F.coalesce(F.col("__open") >= F.col("begin"), F.lit(False))).drop("__open")
+    return out, starts, root | F.coalesce(F.col("__open") >= F.col("begin"), F.lit(False))
+
+
+def stretches(rows: DataFrame, root: Column, place: list[str]) -> DataFrame:
+    """Rows (one a position) in islands, with `stretch`: whole islands of a document together until they are about STRETCH_ROWS rows."""
+    out, starts, inside = _starts(rows.withColumn("__number", F.row_number().over(_window(place))), root, place)
+    upto = _window(place).rowsBetween(Window.unboundedPreceding, 0)
+    out = out.withColumn("stretch", F.max(F.when(starts, F.floor(F.col("__number") / STRETCH_ROWS))).over(upto).cast("long"))
+    return out.filter(inside).drop("__open", "__number")
 
 
 def segments(rows: DataFrame, tree: QueryTree) -> DataFrame:
@@ -239,5 +251,6 @@ def segments(rows: DataFrame, tree: QueryTree) -> DataFrame:
     each = [c for c in rows.columns if c not in (*place, "begin", "end")]
     whole = rows.groupBy(*place, "begin").agg(F.max("end").alias("end"), F.collect_list(F.struct(*each)).alias("__own"))
     root = F.exists("__own", lambda x: x["token"] == tree.flat[0].token)
-    out = islands(whole.withColumn("__root", root), F.col("__root"), place).filter("__in").drop("__in", "__root")
-    return out.select(*[c for c in out.columns if c != "__own"], F.inline("__own")).select(*rows.columns, "island")
+    out, starts, inside = _starts(whole.withColumn("__root", root), F.col("__root"), place)
+    out = out.withColumn("island", F.sum(starts.cast("int")).over(_window(place).rowsBetween(Window.unboundedPreceding, 0))).filter(inside)
+    return out.select(*place, "begin", "end", "island", F.inline("__own")).select(*rows.columns, "island")
