@@ -186,7 +186,7 @@ def test_every_query_has_a_place():
     known = workloads.QUERIES | operator_queries.QUERIES
     assert set(oracles.ORACLES) <= set(known)
     rows_only = set(known) - set(oracles.ORACLES) - set(operator_queries.ORACLES)
-    assert rows_only == {"c01_moves_by_algo", "c04_saving", "c05_moves_by_extraction", "c06_policies"}
+    assert rows_only == {"c01_moves_by_algo", "c04_saving", "c05_moves_by_extraction", "c06_policies", "c11_plan_costs"}
 
 
 def test_stream_equals_batch(spark, tmp_path):
@@ -208,3 +208,19 @@ def test_cost_tables_compare_every_level_and_keyword_workload():
     from treematch.plans import workloads
 
     assert {n for n in workloads.PATTERNS if n.startswith(("w04", "w05", "w06"))} <= set(workloads.MOVE_QUERIES)
+
+
+def test_plan_costs_are_those_of_the_run(spark, tmp_path):
+    from treematch.operators import plan_costs, task_skew
+
+    postings = corpus(spark, SF, "prose")
+    idx, tree = TreeIndex(postings).store(str(tmp_path / "index"), 4), parse_path('//doc[line and "the"]', ("doc",))
+    bucketed = plan_costs(twig_match(idx, tree))
+    assert bucketed.exchanges == 0 and bucketed.shuffled_bytes == 0
+    assert bucketed.rows == twig_match(idx, tree).count() > 0
+    assert bucketed.kept_rows == idx.lists(tree.tokens).count() <= bucketed.scanned_rows <= idx.postings.count()
+    shuffled = plan_costs(idx.postings.groupBy("token").count())
+    assert shuffled.exchanges == 1 and shuffled.shuffled_bytes > 0 and shuffled.kept_rows == shuffled.scanned_rows == idx.postings.count()
+    assert plan_costs(idx.postings.filter("token = 'no such token'")).rows == 0
+    skew = task_skew(idx.postings).first()
+    assert skew["tasks"] <= 4 and skew["median"] <= skew["fullest"] <= idx.postings.count()

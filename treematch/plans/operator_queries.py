@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from treematch import sqlapi
 from treematch.functions import dewey_prefixes, is_parent
-from treematch.operators import TreeIndex, match_moves, read_match, twig_anti, twig_match, write_match
+from treematch.operators import TreeIndex, match_moves, plan_costs, read_match, task_skew, twig_anti, twig_match, write_match
 from treematch.operators import joins as J  # noqa: N812
 from treematch.operators.reduce import PLACE, doc_prefilter, place_of, reduce_down, reduce_up, reduced, segments, wide_frame
 from treematch.operators.sinks import FORMATS
@@ -546,8 +546,63 @@ def c11_reduction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return both.agg(F.sum("scanned").alias("scanned"), F.sum("kept").alias("kept"))
 
 
-#: Kept here so that their oracle stands beside them: the empty set.
+#: Workloads on indexes whose documents lie whole in a bucket.
+PLANNED = ("w02_twig_trade", "w04_levels3", "w12_child_trade", "w12_child_session", "w05_keywords2_prose", "w05_mid2_pages", "w06_keywords5_pages", "w09_and_or_dialog")
+
+
+@query
+def c11_plan_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What each workload costs Spark on its stored index, and how evenly the index lies in tasks; runs the workloads."""
+    rows = []
+    for name in (*PLANNED, "w03_chain_trade", "w07_extract1"):
+        source, tree = pattern(name)
+        idx = index_of(spark, sf_dir, source)
+        costs, skew = plan_costs(twig_match(idx, tree)), task_skew(idx.postings).first()
+        rows.append((name, *vars(costs).values(), skew["fullest"], float(skew["median"])))
+    names = [f"{n} long" for n in vars(costs)]
+    return spark.createDataFrame(rows, f"query string, {', '.join(names)}, fullest_task long, median_task double")
+
+
+@query
+def c11_claims(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Matching exchanges nothing over an index bucketed by document, and of the rows it scans only the named lists pass."""
+    rows = []
+    for name in PLANNED:
+        source, tree = pattern(name)
+        idx = index_of(spark, sf_dir, source)
+        costs = plan_costs(twig_match(idx, tree))
+        rows.append((name, costs.exchanges, costs.kept_rows == idx.lists(tree.tokens).count()))
+    return spark.createDataFrame(rows, "query string, exchanges long, lists_only boolean")
+
+
+@query
+def c06_claims(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per policy the tuples that only it or only the top-down choice finds, over whole lists: none."""
+    def found(policy: str) -> DataFrame:
+        return run_pattern(spark, sf_dir, "w06_mid5_pages", strategy="kernel", policy=policy).select(F.to_json(F.struct("*")).alias("tuple"))
+
+    base, parts = found("top_down"), []
+    for policy in ("bottom_up", "max_gap", "random"):
+        odd = base.unionAll(found(policy)).groupBy("tuple").count().agg(F.count_if(F.col("count") != 2).alias("differing"))
+        parts.append(odd.select(F.lit(policy).alias("policy"), "differing"))
+    return reduce(DataFrame.unionByName, parts)
+
+
+@query
+def o22_sketches(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Distinct words as sketches of each dialog, merged: are within a tenth of the exact number."""
+    words = corpus(spark, sf_dir, "dialog").filter("kind = 'word'")
+    each = words.groupBy("doc_id").agg(F.hll_sketch_agg("token").alias("sketch"))
+    merged = each.agg(F.hll_sketch_estimate(F.hll_union_agg("sketch")).alias("n")).withColumn("how", F.lit("sketch"))
+    exact = words.agg(F.count_distinct("token").alias("n")).withColumn("how", F.lit("exact"))
+    both = merged.unionByName(exact).groupBy().pivot("how", ["exact", "sketch"]).agg(F.max("n"))
+    return both.select("exact", (F.abs(F.col("sketch") - F.col("exact")) <= F.col("exact") / 10).alias("close"))
+
+
+#: Kept here so that their oracle stands beside them: the empty set, and claims.
 ORACLES = {
+    "c11_claims": f"SELECT query, 0::BIGINT AS exchanges, true AS lists_only FROM (VALUES {', '.join(f'({n!r})' for n in PLANNED)}) t(query)",
+    "c06_claims": "SELECT policy, 0::BIGINT AS differing FROM (VALUES ('bottom_up'), ('max_gap'), ('random')) t(policy)",
     "c08_strategies_agree": "SELECT '' AS query, '' AS tuple, 0::BIGINT AS count WHERE false",
     "o39_laminar": "SELECT '' AS corpus, 0::BIGINT AS doc_id WHERE false",
 }

@@ -162,6 +162,7 @@ ORACLES: dict[str, str] = {
         JOIN (SELECT page_id, unnest(generate_series(0, max(e), 100)) AS s FROM nodes WHERE tag = 'p' GROUP BY page_id) s ON s.page_id = p.page_id AND p.b <= s.s + 99 AND s.s <= p.e WHERE p.tag = 'p'"""
     ),
     "o22_approx_tokens": f"WITH {_DIALOG} SELECT count(DISTINCT w)::BIGINT AS exact, true AS close FROM (SELECT unnest(ws) AS w FROM p)",
+    "o22_sketches": f"WITH {_DIALOG} SELECT count(DISTINCT w)::BIGINT AS exact, true AS close FROM (SELECT unnest(ws) AS w FROM p)",
     "o42_incremental_encoding": """SELECT user_id, CAST(CAST(ts AS DATE) AS VARCHAR) AS day, event_id,
         (2 + 4 * (row_number() OVER (PARTITION BY user_id, CAST(ts AS DATE) ORDER BY ts, event_id) - 1))::BIGINT AS "begin" FROM events""",
     "o41_session_docs": "WITH x AS (SELECT max(ts) AS latest FROM events) SELECT user_id, CAST(CAST(ts AS DATE) AS VARCHAR) AS day, count(*)::BIGINT AS n_events, (2 + 4 * count(*))::BIGINT AS \"end\" FROM events, x GROUP BY user_id, CAST(ts AS DATE), latest HAVING CAST(CAST(ts AS DATE) AS TIMESTAMP) + INTERVAL 1 DAY <= latest - INTERVAL 1 HOUR",
