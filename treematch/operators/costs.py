@@ -45,7 +45,7 @@ def _metric(plan, name: str) -> int:
 def plan_costs(df: DataFrame) -> PlanCosts:
     """Run `df` to its end, keep no row, and read the figures off the plan that ran.
 
-    `scanned_rows` are those of the row groups that the scan could not rule out by statistics and bloom filters; `kept_rows` pass
+    `scanned_rows` are those of the row groups and pages that the scan could not rule out by their statistics and bloom filters; `kept_rows` pass
     the filters right above the scans.
     """
     execution = df._jdf.queryExecution()
