@@ -1,10 +1,11 @@
 from __future__ import annotations
 
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
 from treematch.streaming import closed_days, encode_incrementally, late_rows
-from treematch.streaming.incremental import incremental_documents
+from treematch.streaming.incremental import BUCKETS, incremental_documents
 from treematch.streaming.sessions import backfill, event_stream, session_documents
 
 SF = "/root/testdata/sf0.001"
@@ -42,6 +43,28 @@ def test_incremental_encoding(spark, tmp_path):
         assert d.end == own.end.max() + 1
 
 
+def test_incremental_state_is_kept_by_bucket(spark, tmp_path):
+    """Python is called for a bucket of documents, over several batches, and rows without a user are a document of their day like others."""
+    days = [f"2024-01-{d:02}" for d in range(1, 5)]
+    rows = pd.DataFrame({"event_id": range(4000)})
+    rows["user_id"] = (rows.event_id % 400).astype("Int64").replace(0, pd.NA)
+    rows["ts"] = pd.to_datetime([days[e // 1000] for e in rows.event_id]) + pd.to_timedelta(rows.event_id % 1000, unit="s")
+    (tmp_path / "in").mkdir()
+    for i in range(4):
+        rows.iloc[1000 * i : 1000 * (i + 1)].to_parquet(tmp_path / "in" / f"{i}.parquet", coerce_timestamps="us", allow_truncated_timestamps=True)
+    stream = spark.readStream.schema("user_id long, ts timestamp, event_id long").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    run = drain(encode_incrementally(stream), str(tmp_path / "out"), str(tmp_path / "mark"))
+    assert max(s["numRowsTotal"] for p in run.recentProgress for s in p["stateOperators"]) <= BUCKETS
+    out = spark.read.parquet(str(tmp_path / "out"))
+    events = out.filter("token = 'elem:event'")
+    assert events.count() == events.select("node_key").distinct().count() == 4000
+    by = {(r.user_id, str(r.day)): (r.n, r.last) for r in events.groupBy("user_id", "day").agg(F.count("*").alias("n"), F.max("end").alias("last")).collect()}
+    assert len(by) == 1600 and (None, days[0]) in by and all(last == 4 * n + 1 for n, last in by.values())
+    closed = out.filter("token = 'elem:day'").collect()
+    assert len(closed) == len({(r.user_id, r.day) for r in closed}) >= 800
+    assert all(r.end == by[r.user_id, str(r.day)][1] + 1 and r.node_key == str(r.day) for r in closed)
+
+
 def test_late_events_are_dropped_and_counted(spark, tmp_path):
     run = drain(closed_days(shuffled(spark, tmp_path / "in", F.col("ts").desc())), str(tmp_path / "out"), str(tmp_path / "mark"))
     assert late_rows(run) > 0
